@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from tilegraph.llm import exact_dedup, secrets, simhash
+from tilegraph.llm import exact_dedup, mixing, packing, quality, secrets, simhash
 
 
 def queries() -> dict:
     return {
+        "op2_quality_classifier": quality.op2_quality_classifier,
+        "op5_mixing": mixing.op5_mixing,
+        "op6_packing": packing.op6_packing,
         "op7_exact_dedup": exact_dedup.op7_exact_dedup,
         "op8_simhash_near_dedup": simhash.op8_simhash_near_dedup,
         "op10_secret_scan": secrets.op10_secret_scan,
@@ -14,4 +17,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_exact_dedup": exact_dedup.OP7_SQL}
+    return {"op5_mixing": mixing.OP5_SQL, "op7_exact_dedup": exact_dedup.OP7_SQL}
