@@ -2,19 +2,22 @@
 
 from __future__ import annotations
 
-from tilegraph.llm import exact_dedup, mixing, packing, quality, secrets, simhash
+from tilegraph.llm import embedding_dedup, exact_dedup, html_text, mixing, packing, quality, secrets, simhash, token_counts
 
 
 def queries() -> dict:
     return {
+        "op1_embedding_near_dedup": embedding_dedup.op1_embedding_near_dedup,
         "op2_quality_classifier": quality.op2_quality_classifier,
+        "op4_html_text": html_text.op4_html_text,
         "op5_mixing": mixing.op5_mixing,
         "op6_packing": packing.op6_packing,
         "op7_exact_dedup": exact_dedup.op7_exact_dedup,
         "op8_simhash_near_dedup": simhash.op8_simhash_near_dedup,
+        "op9_token_counts": token_counts.op9_token_counts,
         "op10_secret_scan": secrets.op10_secret_scan,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_mixing": mixing.OP5_SQL, "op7_exact_dedup": exact_dedup.OP7_SQL}
+    return {"op1_embedding_near_dedup": embedding_dedup.OP1_SQL, "op5_mixing": mixing.OP5_SQL, "op7_exact_dedup": exact_dedup.OP7_SQL}
