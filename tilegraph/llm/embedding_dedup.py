@@ -284,8 +284,8 @@ def op1_embedding_near_dedup(spark, sf_dir: str) -> DataFrame:
 
 
 OP1_SQL = """
-with recursive v as (select vec_id, label, list_transform(embedding, x -> x::double) as e from embeddings
-  where label is not null and embedding is not null and len(list_filter(embedding, x -> x is null or not isfinite(x))) = 0 and len(list_filter(embedding, x -> x <> 0)) > 0),
+with recursive v as (select vec_id, label, list_transform(embedding, lambda x: x::double) as e from embeddings
+  where label is not null and embedding is not null and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0 and len(list_filter(embedding, lambda x: x <> 0)) > 0),
 links as (select a.vec_id as a, b.vec_id as b from v a join v b on a.label = b.label and len(a.e) = len(b.e) and a.vec_id <> b.vec_id
   where list_cosine_similarity(a.e, b.e) >= 0.93),
 reach(id, node) as (select vec_id, vec_id from v union select r.id, l.b from reach r join links l on r.node = l.a),
