@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -398,26 +399,21 @@ def knn_edges(s, d):
 
 def op_udtf(s, d):
     """Packed tiles expanded by a lateral table function."""
-    from pyspark.sql.functions import arrow_udtf
-    import pyarrow as pa
 
-    @arrow_udtf(returnType="ls int, lt int")
     class TileEdges:
-        def eval(self, enc: pa.Array, src: pa.Array, tgt: pa.Array, cnt: pa.Array):
+        def eval(self, enc: str, src: bytes, tgt: bytes, cnt: bytes):
             from tilegraph.tiling.encode import unpack_arrays
 
-            for e, a, b, c in zip(enc.to_pylist(), src.to_pylist(), tgt.to_pylist(), cnt.to_pylist(), strict=True):
-                ls, lt, _ = unpack_arrays(e, a, b, c, None, len(a) // 2)
-                yield pa.table({"ls": pa.array(ls, pa.int32()), "lt": pa.array(lt, pa.int32())})
+            ls, lt, _ = unpack_arrays(enc, bytes(src), bytes(tgt), cnt and bytes(cnt), None, len(src) // 2)
+            yield from zip(ls.tolist(), lt.tolist(), strict=True)
 
-    s.udtf.register("tile_edges", TileEdges)
+    s.udtf.register("tile_edges", F.udtf(TileEdges, returnType="ls int, lt int", useArrow=False))
     pack(_tiles(s, d).edges).createOrReplaceTempView("packed_tiles")
     return s.sql("select t.tile_id, count(*) as n from packed_tiles t, lateral tile_edges(t.enc, t.src, t.tgt, t.cnt) e group by t.tile_id")
 
 
 def op_pandas_agg(s, d):
-    """A user's own merge as a grouped Arrow function: the median weight of a target."""
-    import pandas as pd
+    """A user's own merge as a grouped function: the median weight of a target."""
 
     @F.pandas_udf("double")
     def median(w: pd.Series) -> float:

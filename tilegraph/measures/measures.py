@@ -108,7 +108,7 @@ def lru_miss(tile_edges: DataFrame, lines: int, ids_per_line: int, first_tiles:
         return pd.DataFrame({"accesses": [total], "misses": [misses]})
 
     part = tile_edges.where(F.col("tile_id") < first_tiles).select("tile_id", "seq", "src", "dst")
-    return part.groupBy(F.lit(1)).applyInPandas(replay, "accesses long, misses long")
+    return part.withColumn("all", F.lit(1)).groupBy("all").applyInPandas(replay, "accesses long, misses long")
 
 
 def bytes_scanned(catalog: DataFrame, active_tiles: DataFrame | None = None) -> int:

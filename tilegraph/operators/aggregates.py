@@ -41,7 +41,7 @@ def rollup(spark: SparkSession, d: str) -> DataFrame:
 
 def pivot(spark: SparkSession, d: str) -> DataFrame:
     ev = t(spark, d, "events").withColumn("day", F.date_format("ts", "yyyy-MM-dd"))
-    return ev.groupBy("day").pivot("event_type", ["click", "purchase", "view"]).agg(F.count("*")).na.fill(0)
+    return ev.groupBy("day").pivot("event_type", ["click", "purchase", "view"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
 def having(spark: SparkSession, d: str) -> DataFrame:

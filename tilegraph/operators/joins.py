@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tilegraph.sources.derive import part_chain
+from tilegraph.sources.tables import micros
 from tilegraph.sources.tables import table as t
 
 
@@ -62,8 +63,8 @@ def theta_join(spark: SparkSession, d: str) -> DataFrame:
 def range_join(spark: SparkSession, d: str) -> DataFrame:
     """Purchases within the ten minutes after a click of the same user."""
     ev = t(spark, d, "events")
-    click = ev.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click"), F.unix_micros("ts").alias("c"))
-    buy = ev.where("event_type = 'purchase'").select(F.col("user_id").alias("u2"), F.col("event_id").alias("purchase"), F.unix_micros("ts").alias("p"))
+    click = ev.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click"), micros("ts").alias("c"))
+    buy = ev.where("event_type = 'purchase'").select(F.col("user_id").alias("u2"), F.col("event_id").alias("purchase"), micros("ts").alias("p"))
     span = 600_000_000
     left = click.withColumn("slot", F.expr(f"c div {span}"))
     right = buy.withColumn("slot2", F.explode(F.array(F.expr(f"p div {span}"), F.expr(f"p div {span} - 1"))))
@@ -73,7 +74,7 @@ def range_join(spark: SparkSession, d: str) -> DataFrame:
 
 def as_of_join(spark: SparkSession, d: str) -> DataFrame:
     """For each click, the same user's latest purchase at or before it (ties: larger event_id)."""
-    ev = t(spark, d, "events").where("event_type in ('click', 'purchase')").select("event_id", "user_id", "event_type", F.unix_micros("ts").alias("us"))
+    ev = t(spark, d, "events").where("event_type in ('click', 'purchase')").select("event_id", "user_id", "event_type", micros("ts").alias("us"))
     before = Window.partitionBy("user_id").orderBy("us", F.when(F.col("event_type") == "purchase", 0).otherwise(1), "event_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     last = F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(before)
     return ev.withColumn("purchase", last).where("event_type = 'click'").select(F.col("event_id").alias("click"), "purchase")
@@ -87,17 +88,18 @@ def nearest_vectors(emb: DataFrame, k: int, block: int = 4096) -> DataFrame:
     """
     n = emb.count()
     blocks = max(1, -(-n // block))
-    rows = emb.select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("v"), F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).alias("b"))
+    rows = emb.select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("v"), F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int").alias("b"))
     others = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
-    left, right = rows.select("id", "v", F.col("b").alias("p"), others.alias("q")), rows.select("id", "v", others.alias("p"), F.col("b").alias("q"))
+    left = rows.select("id", "v", F.col("b").alias("p"), others.alias("q"))
+    right = rows.select(F.col("id").alias("id2"), F.col("v").alias("v2"), others.alias("p2"), F.col("b").cast("int").alias("q2"))
 
     def best(a, b):
         import pandas as pd
 
         if a.empty or b.empty:
             return pd.DataFrame({"src": [], "dst": [], "distance": []}).astype({"src": "int64", "dst": "int64"})
-        x, y = np.stack(a["v"]), np.stack(b["v"])
-        ids, others = a["id"].to_numpy(), b["id"].to_numpy()
+        x, y = np.stack(a["v"]), np.stack(b["v2"])
+        ids, others = a["id"].to_numpy(), b["id2"].to_numpy()
         d2 = np.maximum((x * x).sum(1)[:, None] - 2 * x @ y.T + (y * y).sum(1)[None, :], 0)
         d2[ids[:, None] == others[None, :]] = np.inf
         m = min(k + 1, d2.shape[1])
@@ -105,7 +107,7 @@ def nearest_vectors(emb: DataFrame, k: int, block: int = 4096) -> DataFrame:
         out = pd.DataFrame({"src": np.repeat(ids, m), "dst": others[near].ravel(), "distance": np.sqrt(np.take_along_axis(d2, near, 1)).ravel()})
         return out[np.isfinite(out["distance"])]
 
-    pairs = left.groupBy("p", "q").cogroup(right.groupBy("p", "q")).applyInPandas(best, "src long, dst long, distance double")
+    pairs = left.groupBy("p", "q").cogroup(right.groupBy("p2", "q2")).applyInPandas(best, "src long, dst long, distance double")
     rank = F.row_number().over(Window.partitionBy("src").orderBy(F.round("distance", 9), "dst"))
     return pairs.withColumn("r", rank).where(F.col("r") <= k).drop("r")
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from tilegraph.sources.tables import micros
 from tilegraph.sources.tables import table as t
 
 _BY_CUSTOMER = Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
@@ -30,7 +31,7 @@ def frame_rows(spark: SparkSession, d: str) -> DataFrame:
 
 
 def frame_range(spark: SparkSession, d: str) -> DataFrame:
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-3_600_000_000, 0)
+    w = Window.partitionBy("user_id").orderBy(micros("ts")).rangeBetween(-3_600_000_000, 0)
     return t(spark, d, "events").select("event_id", F.count("*").over(w).alias("n_hour"))
 
 
@@ -54,7 +55,7 @@ def tumbling(spark: SparkSession, d: str) -> DataFrame:
 def windowed(events: DataFrame, width: str, slide: str | None = None) -> DataFrame:
     """Counts by event-time window and type; the same call serves batch and stream."""
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
-    return events.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.unix_micros("w.start").alias("start_us"), "event_type", "n")
+    return events.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(micros("w.start").alias("start_us"), "event_type", "n")
 
 
 def sliding(spark: SparkSession, d: str) -> DataFrame:
@@ -63,4 +64,4 @@ def sliding(spark: SparkSession, d: str) -> DataFrame:
 
 def session(spark: SparkSession, d: str) -> DataFrame:
     g = t(spark, d, "events").groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count("*").alias("n"))
-    return g.select("user_id", F.unix_micros("w.start").alias("start_us"), "n")
+    return g.select("user_id", micros("w.start").alias("start_us"), "n")

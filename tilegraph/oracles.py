@@ -62,7 +62,7 @@ _SSSP = f"""{_with("part_chain", True)}, c(id, dist) using key (id) as (select i
 union select e.dst, min(c.dist + e.w) from c join e on e.src = c.id join recurring.c as r on r.id = e.dst where c.dist + e.w < coalesce(r.dist, 9000000000000000000) group by e.dst) select id, dist from c"""
 
 _WIDEST = f"""{_with("part_chain", True)}, c(id, width) using key (id) as (select id, case when id = 0 then 4611686018427387904 end::bigint from v
-union select e.dst, max(least(c.width, e.w)) from c join e on e.src = c.id join recurring.c as r on r.id = e.dst where least(c.width, e.w) > coalesce(r.width, 0) group by e.dst) select id, width from c"""
+union select e.dst, max(least(c.width, e.w)) from c join e on e.src = c.id join recurring.c as r on r.id = e.dst where c.width is not null and least(c.width, e.w) > coalesce(r.width, 0) group by e.dst) select id, width from c"""
 
 _U = "u as materialized (select distinct least(src, dst) as a, greatest(src, dst) as b from e where src <> dst), n as materialized (select a, b from u union all select b, a from u)"
 _TRIANGLES = "found as (select x.a, x.b, y.b as c from u x join u y on x.b = y.a join u z on z.a = x.a and z.b = y.b)"
@@ -100,34 +100,30 @@ def _z(order: int) -> str:
     return " + ".join(f"(((bi >> {i}) & 1) << {2 * i + 1}) + (((bj >> {i}) & 1) << {2 * i})" for i in range(order))
 
 
-def _fill(walk: str) -> str:
+def _fill(walk: str, graph: str = "page_link", side: int = 64, most: int = 128, compact: bool = True) -> str:
     """One edge a step; the open tile is a list in order of first appearance."""
-    d = {"row": "bi * side + bj", "column": "bj * side + bi"}
-    order = 6
-    hilbert = f"hil as (select distinct bi, bj, d from ({_chain_sql(order, 'select distinct bi, bj from placed')}))"
-    placed = f"""{_with("page_link", True)}, ids as (select id, row_number() over (order by id) - 1 as n from v), placed as (select a.n as src, b.n as dst, a.n // 64 as bi, b.n // 64 as bj
-        from e join ids a on a.id = e.src join ids b on b.id = e.dst), lv as (select greatest(1, length(rtrim(bin((max(greatest(src, dst)) // 64)::bigint), ' '))) as lv from placed)"""
+    d = {"row": "bi * (1 << lv) + bj", "column": "bj * (1 << lv) + bi", "z": f"({_z(8)})"}
+    ids = "row_number() over (order by id) - 1" if compact else "id"
+    placed = f"""{_with(graph, True)}, ids as (select id, {ids} as n from v), placed as (select a.n as src, b.n as dst, a.n // {side} as bi, b.n // {side} as bj
+        from e join ids a on a.id = e.src join ids b on b.id = e.dst), lv as (select greatest(1, length(bin((max(greatest(src, dst)) // {side})::bigint))) as lv from placed)"""
     if walk == "hilbert":
-        at = "hil"
-        middle = f", {_levels_sql()}"
-        pos = "o as materialized (select row_number() over (order by d, dst, src) as n, src, dst, d from placed join hil using (bi, bj))"
+        placed += f", {_levels_sql()}"
+        edges = "select * from placed join hil using (bi, bj)"
     else:
-        del hilbert
-        middle, at = "", ""
-        pos = f"o as materialized (select row_number() over (order by d, dst, src) as n, src, dst, d from (select *, {d[walk].replace('side', '(1 << lv)')} as d from placed cross join lv))"
-    del at
-    step = """walk(n, tile, seq, src, dst, open) as (select 0::bigint, 0::bigint, -1::bigint, null::bigint, null::bigint, []::bigint[]
-    union all select o.n, case when fits then tile else tile + 1 end, case when fits then seq + 1 else 0 end, o.src, o.dst,
-      case when fits then list_concat(open, fresh) else case when o.src = o.dst then [o.src] else [o.src, o.dst] end end
-      from (select w.n, w.tile, w.seq, w.open, o.n as on_, list_filter(case when o.src = o.dst then [o.src] else [o.src, o.dst] end, lambda x: not list_contains(w.open, x)) as fresh,
-        len(w.open) + len(list_filter(case when o.src = o.dst then [o.src] else [o.src, o.dst] end, lambda x: not list_contains(w.open, x))) <= 128 as fits from walk w join o on o.n = w.n + 1) j join o on o.n = j.on_)"""
-    return f"""{placed}{middle}, {pos}, {step} select tile as tile_id, seq, src, dst, list_position(open, src) - 1 as ls, list_position(open, dst) - 1 as lt from walk where n > 0"""
+        edges = f"select *, {d[walk]} as d from placed cross join lv"
+    ends = "case when o.src = o.dst then [o.src] else [o.src, o.dst] end"
+    fresh = f"list_filter({ends}, lambda x: not list_contains(w.open, x))"
+    step = f"""walk(n, tile, seq, src, dst, open) as (select 0::bigint, 0::bigint, -1::bigint, null::bigint, null::bigint, []::bigint[]
+    union all select n, case when fits then tile else tile + 1 end, case when fits then seq + 1 else 0 end, src, dst, case when fits then list_concat(open, fresh) else ends end
+      from (select o.n, o.src, o.dst, w.tile, w.seq, w.open, {ends} as ends, {fresh} as fresh, len(w.open) + len({fresh}) <= {most} as fits from walk w join o on o.n = w.n + 1))"""
+    order = "o as materialized (select row_number() over (order by d, dst, src) as n, src, dst from (" + edges + "))"
+    return f"{placed}, {order}, {step} select tile as tile_id, seq, src, dst, (list_position(open, src) - 1)::bigint as ls, (list_position(open, dst) - 1)::bigint as lt from walk where n > 0"
 
 
 def _levels_sql() -> str:
-    """Hilbert positions for whatever order the ids need, up to 8 levels."""
+    """Hilbert positions for whatever order the ids need, up to 12 levels."""
     parts = []
-    for order in range(1, 9):
+    for order in range(1, 13):
         parts.append(f"select bi, bj, d from ({_chain_sql(order, f'select distinct bi, bj from placed cross join lv where lv = {order}')})")
     return "hil as materialized (" + " union all ".join(parts) + ")"
 
@@ -193,6 +189,7 @@ def oracle_sql() -> dict[str, str]:
         "tile_index": f"select tile_id, local_id, id, bool_or(s) as is_src, bool_or(t) as is_tgt from (select tile_id, ls as local_id, src as id, true as s, false as t from ({_fill('hilbert')}) union all "
         f"select tile_id, lt, dst, false, true from ({_fill('hilbert')})) group by 1, 2, 3",
         "tile_roundtrip": EDGES["part_chain"], "contention": f"{_with()} select dst % 8 as bucket, count(*) as updates from e group by 1",
+        **_tile_measures(),
         "rmat_edges": _rmat(*RMAT), "rmat_degrees": f"select n, count(*) as vertices from (select src, count(*) as n from ({_rmat(*RMAT)}) group by src) group by n",
         "op_udtf": None, "op_pandas_agg": f"{_with()} select dst, median(w)::double as median_w from e group by dst",
     }
@@ -200,6 +197,43 @@ def oracle_sql() -> dict[str, str]:
     return {k: q for k, q in out.items() if q}
 
 
+def _catalog(walk: str = "hilbert", graph: str = "part_chain", side: int = 256, most: int = 512) -> str:
+    """Tiles t, their index x and their sizes c."""
+    return f"""with recursive t as materialized ({_fill(walk, graph, side, most, False)}),
+x as materialized (select tile_id, id, bool_or(s) as is_src, bool_or(t) as is_tgt from (select tile_id, src as id, true as s, false as t from t union all select tile_id, dst, false, true from t) group by 1, 2),
+c as materialized (select *, case when n_edges > 2 * n_targets then 'rows' else 'list' end as enc, 8 * n_vertices + least(4 * n_edges, 2 * n_edges + 4 * n_targets) as bytes
+  from (select tile_id, count(*) as n_edges, count(distinct lt) as n_targets, greatest(max(ls), max(lt)) + 1 as n_vertices from t group by 1))"""
+
+
+def _tile_measures() -> dict[str, str]:
+    cat, web = _catalog(), _catalog("hilbert", "supply_web", 4096, 512)
+    sizes = "count(*) as tiles, sum(n_edges)::bigint as edges, sum(n_vertices)::bigint as mirrors, sum(bytes)::bigint as bytes"
+    level = f"lvl as materialized ({_bfs('supply_web', '0', 6)})"
+    best = 100 / 50e6 * 64 / 61 * 100e6
+    parts = f"p as (select tile_id, n_edges, least(greatest(1, ceil(n_edges / {best!r}::double)::bigint), n_edges) as n from c)"
+    policies = " union all ".join(f"select '{n}' as policy, count(*) as tiles, sum({q})::bigint as parts from c" for n, q in (
+        ("one", "1"), ("formula", "least(greatest(1, ceil(n_edges / 209.8::double)::bigint), n_edges)"), ("ten_fold", "least(greatest(1, ceil(n_edges / 209.8::double)::bigint * 10), n_edges)")))
+    walks = " union all ".join(f"select '{w}' as walk, tiles, bytes, mirrors from ({_catalog(w)} select {sizes} from c)" for w in ("hilbert", "row", "column", "z"))
+    return {
+        "tile_sizes": f"{cat} select * from c",
+        "size_report": f"{cat}, s as (select {sizes} from c) select *, 8 * edges as raw_bytes, 10000 * (8 * edges - bytes) // (8 * edges) as reduction, 1000 * bytes // edges as bytes_per_edge from s",
+        "walk_sizes": walks, "tile_encoding_choice": f"{cat} select tile_id, true as same_enc, true as same_bytes from c",
+        "split_parts": f"{cat}, {parts} select tile_id, part, part * n_edges // n as from_edge, (part + 1) * n_edges // n as to_edge from p, lateral (select unnest(range(n)) as part)",
+        "split_policies": f"{cat} {policies}",
+        "round_robin_load": f"{cat} select tile_id % 4 as worker, count(*) as tiles, sum(bytes)::bigint as bytes, sum(n_edges)::bigint as edges from c group by 1",
+        "stripe_load": f"{cat} select (id // 16) % 4 as owner, count(*) as updates from x where is_tgt group by 1", "range_load": f"{cat} select id // 500 as owner, count(*) as updates from x where is_tgt group by 1",
+        "neighbour_overlap": f"{cat}, n as (select tile_id, count(*) as n from x group by 1), sh as (select a.tile_id, count(*) as shared from x a join x b on b.tile_id = a.tile_id + 1 and a.id = b.id group by 1) "
+        "select a.tile_id, coalesce(shared, 0) as shared, a.n + b.n - coalesce(shared, 0) as all_ids from n a join n b on b.tile_id = a.tile_id + 1 left join sh on sh.tile_id = a.tile_id",
+        "burst": f"{cat}, per as (select tile_id, (id // 16) % 4 as owner, count(*) as n from x where is_tgt group by 1, 2) select owner, max(s)::bigint as most from "
+        "(select owner, sum(n) over (partition by owner order by tile_id range between 3 preceding and current row) as s from per) group by owner",
+        "traffic": f"{cat} select sum(n_vertices)::bigint as mirrors, sum(n_targets)::bigint as partials, sum(n_edges)::bigint as edges from c",
+        "tile_histogram": f"{cat} select bytes // 1024 as bucket, count(*) as tiles, sum(bytes)::bigint as bytes from c group by 1",
+        "active_tiles_bfs": f"{web}, {level} select level::integer as step, count(distinct tile_id) as tiles from x join lvl using (id) where is_src and level in (0, 1) group by 1",
+        "io_saved_bfs": f"{web}, {level}, hit as (select distinct level as step, tile_id from x join lvl using (id) where is_src and level is not null) "
+        "select step, count(*) as tiles, sum(bytes)::bigint as bytes, (select sum(bytes) from c)::bigint as all_bytes from hit join c using (tile_id) group by step",
+    }
+
+
 def _operators() -> dict[str, str]:
     a_r = {"a": "select l_partkey as src, l_suppkey as dst from lineitem where l_returnflag = 'A'", "r": "select l_partkey as src, l_suppkey as dst from lineitem where l_returnflag = 'R'"}
     customers = "customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey"

@@ -2,7 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+
+def micros(column: str) -> Column:
+    """Microseconds since 1970 of a timestamp of either kind, read as wall time."""
+    return F.expr(f"timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', cast({column} as timestamp_ntz))")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

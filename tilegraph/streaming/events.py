@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from tilegraph.graph import checkpointed
 from tilegraph.operators.windows import windowed
+from tilegraph.sources.tables import micros
 
 SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -23,7 +24,7 @@ def shared_folder(spark: SparkSession, name: str) -> str:
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events table as a file stream."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{sf_dir}/events.parquet*")
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{sf_dir}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
@@ -57,7 +58,7 @@ def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
 def late_rows(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> DataFrame:
     """Windowed counts that close once the watermark has passed them; later rows are dropped."""
     s = event_stream(spark, sf_dir).withWatermark("ts", delay)
-    return drained(s.groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n")).select(F.unix_micros("w.start").alias("start_us"), "n"))
+    return drained(s.groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n")).select(micros("w.start").alias("start_us"), "n"))
 
 
 def enriched(spark: SparkSession, sf_dir: str) -> DataFrame:
