@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 BITS = 18
-FIT_ROWS = 6000
+FIT_ROWS = 12_000
 _TOKEN = re.compile(r"\w+|[^\w\s]+")
 
 
@@ -61,7 +61,7 @@ class OrdinalModel:
         return 1 / (1 + np.exp(np.clip(self.cuts[None, :] - np.asarray(score)[:, None], -40, 40)))
 
 
-def fit(rows: list[np.ndarray], grades: np.ndarray, bits: int = BITS, passes: int = 30, rate: float = 0.2, decay: float = 1e-5, least_z: float = 5.0) -> OrdinalModel:
+def fit(rows: list[np.ndarray], grades: np.ndarray, bits: int = BITS, passes: int = 60, rate: float = 0.2, decay: float = 1e-5, least_z: float = 5.0) -> OrdinalModel:
     """Maximum likelihood of the cumulative-link model by adaptive gradients.
 
     Only buckets whose presence shifts some tail share by ``least_z`` standard
@@ -195,4 +195,4 @@ def keep_rated(docs: DataFrame, labels: DataFrame, keep_at: float = 0.5, fit_row
 
 def op2_quality_classifier(spark, sf_dir: str) -> DataFrame:
     docs, labels = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "labels"))
-    return rated(docs, labels)
+    return rated(docs, labels).withColumnRenamed("selected", "kept")
