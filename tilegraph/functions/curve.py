@@ -28,6 +28,7 @@ def _tables() -> tuple[list[int], list[int], list[int]]:
 
 
 DIGIT, AFTER, INVERSE = _tables()
+UNROLLED = 8
 
 
 def _pick(values: list[int], at: Column) -> Column:
@@ -42,8 +43,11 @@ def start_state(order: int, first_move: str = "target") -> int:
 def hilbert_index(bi: Column, bj: Column, order: int, first_move: str = "target") -> Column:
     """Position of block (source row bi, target column bj) on the curve of ``2**order`` blocks a side.
 
-    One table lookup a level; the expression grows with the square of the order.
+    One table lookup a level. Up to ``UNROLLED`` levels it is a flat expression,
+    whose size grows with the square of the order; beyond that a fold over the levels.
     """
+    if order > UNROLLED:
+        return _folded(bi, bj, order, int(start_state(order, first_move)))
     state, d = F.lit(int(start_state(order, first_move))), F.lit(0).cast("long")
     for level in range(order - 1, -1, -1):
         at = state * 4 + F.shiftright(bi, level).bitwiseAND(1) * 2 + F.shiftright(bj, level).bitwiseAND(1)
@@ -52,6 +56,17 @@ def hilbert_index(bi: Column, bj: Column, order: int, first_move: str = "target"
     return d
 
 
+def _folded(bi: Column, bj: Column, order: int, start: int) -> Column:
+    def step(at, level):
+        bit = lambda v: F.call_function("shiftright", v, level).bitwiseAND(1)
+        entry = (at["s"] * 4 + bit(bi) * 2 + bit(bj)).cast("int")
+        digit = F.call_function("shiftleft", _pick(DIGIT, entry).cast("long"), level * 2)
+        return F.struct((at["d"] + digit).alias("d"), _pick(AFTER, entry).alias("s"))
+
+    levels = F.sequence(F.lit(order - 1), F.lit(0), F.lit(-1))
+    return F.aggregate(levels, F.struct(F.lit(0).cast("long").alias("d"), F.lit(start).alias("s")), step, lambda at: at["d"])
+
+
 def hilbert_point(d: Column, order: int, first_move: str = "target") -> Column:
     """struct(bi, bj) of a curve position."""
     state, bi, bj = F.lit(int(start_state(order, first_move))), F.lit(0).cast("long"), F.lit(0).cast("long")
