@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from tilegraph.llm.common import ascii_words
 
 WINDOW, GRAM = 13, 4
-BLOCK_BYTES, SHARD_BYTES, MOST_SHARDS = 8 << 20, 16 << 20, 16_384
+BLOCK_BYTES, SHARD_BYTES, MOST_SHARDS = 4 << 20, 16 << 20, 16_384
 
 _ODD = [int(xxhash.xxh64_intdigest(b"multiplier %d" % i)) | 1 for i in range(64)]
 
@@ -36,7 +36,7 @@ _ODD = [int(xxhash.xxh64_intdigest(b"multiplier %d" % i)) | 1 for i in range(64)
 class _WordHashes(dict):
     def __missing__(self, word: bytes) -> int:
         h = xxhash.xxh64_intdigest(word, 1)
-        if len(self) > 1_000_000:
+        if len(self) > 400_000:
             self.clear()
         self[word] = h
         return h
