@@ -14,7 +14,7 @@ from tilegraph.algorithms import belief, core, triangles
 from tilegraph.engine import balance
 from tilegraph.engine.run import restrict
 from tilegraph.functions.curve import hilbert_index, hilbert_point, walk_position
-from tilegraph.graph import Graph, canonical_undirected, compact_ids, degrees, neighbours, subgraph, symmetrise, vertex_meta
+from tilegraph.graph import Graph, canonical_undirected, checkpointed, compact_ids, degrees, neighbours, subgraph, symmetrise, vertex_meta
 from tilegraph.operators import aggregates, joins, scalars, windows
 from tilegraph.sources import derive
 from tilegraph.sources.rmat import rmat
@@ -31,7 +31,8 @@ Query = Callable[[SparkSession, str], DataFrame]
 
 
 def _graph(spark: SparkSession, d: str, name: str = "part_chain") -> Graph:
-    return Graph.of(derive.GRAPHS[name](spark, d))
+    edges = checkpointed(derive.GRAPHS[name](spark, d))
+    return Graph(edges, checkpointed(vertex_meta(edges)))
 
 
 def _cur(state: DataFrame, name: str) -> DataFrame:
@@ -159,7 +160,7 @@ def pagerank_tiles(s, d):
 
 def pagerank_packed(s, d):
     g, tiles = _graph(s, d), _tiles(s, d)
-    return _cur(core.pagerank_exact(g, 10, tiles=tiles, packed_tiles=pack(tiles.edges).cache(), engine="packed").state, "rank")
+    return _cur(core.pagerank_exact(g, 10, tiles=tiles, packed_tiles=checkpointed(pack(tiles.edges)), engine="packed").state, "rank")
 
 
 def pagerank_small(s, d):
@@ -244,7 +245,7 @@ def sssp_dist(s, d):
 
 def sssp_packed(s, d):
     g, tiles = _graph(s, d), _tiles(s, d)
-    return _cur(core.sssp(g, 0, tiles=tiles, packed_tiles=pack(tiles.edges, weight="f64").cache(), engine="packed", selective=False).state, "dist")
+    return _cur(core.sssp(g, 0, tiles=tiles, packed_tiles=checkpointed(pack(tiles.edges, weight="f64")), engine="packed", selective=False).state, "dist")
 
 
 def widest(s, d):

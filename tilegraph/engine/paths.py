@@ -54,13 +54,15 @@ def _kernel(program_merge: str, emit_array, both: bool, real: bool):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for r in b.to_pylist():
-                ls, lt, w = unpack_arrays(r["enc"], r["src"], r["tgt"], r["cnt"], r["wt"], r["n_edges"])
-                index = np.array(r["index"], np.int64)
+            bodies = [b.column(b.schema.get_field_index(c)).to_pylist() for c in ("enc", "src", "tgt", "cnt", "wt", "n_edges")]
+            index_of, locals_of, xs_of = (b.column(b.schema.get_field_index(c)) for c in ("index", "locals", "xs"))
+            for k, body in enumerate(zip(*bodies, strict=True)):
+                ls, lt, w = unpack_arrays(*body)
+                index = index_of[k].values.to_numpy()
                 x = np.zeros(len(index), np.float64 if real else np.int64)
                 known = np.zeros(len(index), bool)
-                for at, value in zip(r["locals"], r["xs"], strict=True):
-                    x[at], known[at] = value, True
+                at = locals_of[k].values.to_numpy()
+                x[at], known[at] = xs_of[k].values.to_numpy(), True
                 w = w if real else w.astype(np.int64)
                 ways = [(ls, lt)] + ([(lt, ls)] if both else [])
                 src, tgt = (np.concatenate(c) for c in zip(*ways, strict=True))

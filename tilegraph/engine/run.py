@@ -51,7 +51,8 @@ def run(
     first = resume[1] if resume else 0
     if engine == "small" and not paths.broadcast_fits(state.count()):
         engine = "flat"
-    index = build_index(tiles.edges) if tiles is not None else None
+    needs_index = tiles is not None and (engine == "packed" or selective and not program.always_active and waves == 1)
+    index = checkpointed(build_index(tiles.edges)) if needs_index else None
     edges = tiles.edges.select("tile_id", "src", "dst", "w") if tiles is not None else graph.edges.select("src", "dst", "w")
     metrics, step = [], first
     while step < max_steps:

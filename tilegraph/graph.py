@@ -28,6 +28,10 @@ class Graph:
     def of(cls, edges: DataFrame, vertices: DataFrame | None = None) -> Graph:
         return cls(edges, vertex_meta(edges, vertices))
 
+    def stored(self) -> Graph:
+        """Both tables written once to the checkpoint folder, so no superstep derives them again."""
+        return Graph(checkpointed(self.edges), checkpointed(self.vertices))
+
 
 def check_schema(df: DataFrame, needed: dict[str, str]) -> DataFrame:
     have = dict(df.dtypes)

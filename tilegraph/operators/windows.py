@@ -8,16 +8,18 @@ from pyspark.sql import functions as F
 from tilegraph.sources.tables import micros
 from tilegraph.sources.tables import table as t
 
-_BY_CUSTOMER = Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+
+def _by_customer():
+    return Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
 
 
 def rank(spark: SparkSession, d: str) -> DataFrame:
-    o = t(spark, d, "orders").withColumn("r", F.row_number().over(_BY_CUSTOMER)).withColumn("k", F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderstatus")))
+    o = t(spark, d, "orders").withColumn("r", F.row_number().over(_by_customer())).withColumn("k", F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderstatus")))
     return o.select("o_orderkey", "r", "k")
 
 
 def ntile(spark: SparkSession, d: str) -> DataFrame:
-    return t(spark, d, "orders").select("o_orderkey", F.ntile(4).over(_BY_CUSTOMER).alias("quarter"))
+    return t(spark, d, "orders").select("o_orderkey", F.ntile(4).over(_by_customer()).alias("quarter"))
 
 
 def lag_lead(spark: SparkSession, d: str) -> DataFrame:
