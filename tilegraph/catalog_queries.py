@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tilegraph import baselines as bl
+from tilegraph import catalog_variants
 from tilegraph import measures as ms
 from tilegraph.algorithms import belief, core, triangles
 from tilegraph.engine import balance
@@ -456,4 +457,4 @@ def queries() -> dict[str, Query]:
     }
     for module, names in ops.items():
         out |= {f"op_{key or name}": getattr(module, name) for name, key in names.items()}
-    return out
+    return out | catalog_variants.queries()

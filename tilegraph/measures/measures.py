@@ -8,7 +8,7 @@ from collections import OrderedDict
 from collections.abc import Callable
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
@@ -69,8 +69,8 @@ def stripe_load(index: DataFrame, stripe_len: int, owners: int) -> DataFrame:
 def burst(index: DataFrame, owner, window: int) -> DataFrame:
     """(owner, most): most updates an owner gets from ``window`` consecutive tiles."""
     per = index.where("is_tgt").groupBy("tile_id", owner.alias("owner")).agg(F.count("*").alias("n"))
-    run = Window.partitionBy("owner").orderBy("tile_id").rangeBetween(-(window - 1), 0)
-    return per.withColumn("s", F.sum("n").over(run)).groupBy("owner").agg(F.max("s").alias("most"))
+    seen = per.select("owner", "n", F.explode(F.sequence(F.col("tile_id"), F.col("tile_id") + (window - 1))).alias("last"))
+    return seen.groupBy("owner", "last").agg(F.sum("n").alias("s")).groupBy("owner").agg(F.max("s").alias("most"))
 
 
 def neighbour_overlap(index: DataFrame) -> DataFrame:

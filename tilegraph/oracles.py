@@ -142,6 +142,7 @@ _STAGED = {
 
 
 def oracle_sql() -> dict[str, str]:
+    from tilegraph import oracles_variants
     from tilegraph.catalog_queries import ORDER, RMAT
 
     out = {f"edges_{n}": q for n, q in EDGES.items()}
@@ -193,7 +194,7 @@ def oracle_sql() -> dict[str, str]:
         "rmat_edges": _rmat(*RMAT), "rmat_degrees": f"select n, count(*) as vertices from (select src, count(*) as n from ({_rmat(*RMAT)}) group by src) group by n",
         "op_udtf": None, "op_pandas_agg": f"{_with()} select dst, median(w)::double as median_w from e group by dst",
     }
-    out |= _operators()
+    out |= _operators() | oracles_variants.oracle_sql()
     return {k: q for k, q in out.items() if q}
 
 

@@ -158,12 +158,12 @@ def fill_tiles(
     ddl = f"shard int, tile long, seq long, src long, dst long, w {kind}, ls int, lt int"
     filled = checkpointed(ordered.mapInArrow(_kernel(most, close, pa.float64() if kind == "double" else pa.int64()), ddl))
     counts = {r["shard"]: r["n"] for r in filled.groupBy("shard").agg((F.max("tile") + 1).alias("n")).collect()}
-    offsets, total = [], 0
+    firsts, total = [], 0
     for s in sorted(counts):
-        offsets += [F.lit(s), F.lit(total).cast("long")]
+        firsts.append((s, total))
         total += counts[s]
-    base = F.create_map(*offsets)[F.col("shard")] if offsets else F.lit(0).cast("long")
-    return Tiles(filled.select((base + F.col("tile")).alias("tile_id"), "seq", "src", "dst", "w", "ls", "lt"), total)
+    base = F.broadcast(edges.sparkSession.createDataFrame(firsts, "shard int, first long"))  # one row a shard
+    return Tiles(filled.join(base, "shard").select((F.col("first") + F.col("tile")).alias("tile_id"), "seq", "src", "dst", "w", "ls", "lt"), total)
 
 
 def build_index(tile_edges: DataFrame, local_ids: str = "first_seen") -> DataFrame:
