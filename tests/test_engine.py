@@ -118,6 +118,12 @@ def test_components_and_ranks_equal_on_every_engine(medium):
     assert {i: int(single[dense[i]]) for i in dense} == exact
 
 
+def test_components_of_wide_ids_do_not_overflow(spark):
+    top = 1 << 60
+    rows = [(k, top - k, 1) for k in range(40)]
+    assert state(core.wcc(graph_of(spark, rows))) == {v: k for k, t, _ in rows for v in (k, t)}
+
+
 def test_strategies_equal_the_engine(medium):
     _, g = medium
     program = core.bfs_program([0])

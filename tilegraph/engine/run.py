@@ -75,7 +75,7 @@ def run(
             merged = paths.salted_merge(sent, program, n_locks) if n_locks else sent.groupBy("id").agg(program.merged("val").alias("msg"))
             met = state.join(merged, "id", "left").withColumn("new", program.finish.cast(program.kind))
             changed = ~F.col("new").eqNullSafe(F.col("cur"))
-            after = met.select("id", "out_deg", "in_deg", F.col("new").alias("cur"), (changed if waves == 1 else changed | F.col("active") & F.lit(wave > 0)).alias("active"), F.abs(F.coalesce("new", F.lit(0)) - F.coalesce("cur", F.lit(0))).alias("delta"))
+            after = met.select("id", "out_deg", "in_deg", F.col("new").alias("cur"), (changed if waves == 1 else changed | F.col("active") & F.lit(wave > 0)).alias("active"), F.abs(F.coalesce("new", F.lit(0)).cast("double") - F.coalesce("cur", F.lit(0)).cast("double")).alias("delta"))
             if checkpoint_every and (step + 1) % checkpoint_every == 0 or waves > 1 or until != "fixed":
                 after = checkpointed(after)
             state = after.drop("delta")
