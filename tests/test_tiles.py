@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pandas as pd
 import pytest
 from hypothesis import given, settings
@@ -11,7 +12,7 @@ from tilegraph import measures as ms
 from tilegraph.functions.curve import AFTER, DIGIT, hilbert_index, hilbert_point, start_state
 from tilegraph.tiling import build_index, decode, fill_tiles, pack, read_tiles, tile_catalog, write_tiles
 from tilegraph.tiling.encode import _pack_one, unpack_arrays
-from tilegraph.tiling.fill import fill_rows
+from tilegraph.tiling.fill import PrefixFiller, fill_rows
 
 TINY9 = [(1, 1, 2), (2, 1, 5), (3, 4, 5), (4, 5, 4), (5, 4, 6), (6, 5, 6), (7, 4, 3), (8, 5, 3), (9, 6, 3)]
 
@@ -81,6 +82,25 @@ def test_filling_keeps_edges_and_limit(rows, most, close):
         assert all(len(seen[k].keys() | firsts[k + 1]) > most for k in range(len(seen) - 1))
 
 
+@settings(max_examples=200, deadline=None)
+@given(edges, st.integers(2, 8), st.integers(1, 20), st.integers(1, 9))
+def test_filling_by_arrays_equals_filling_by_rows(rows, most, batch, step):
+    rows = sorted(rows)
+    filler, out = PrefixFiller(most), []
+    filler.step = step
+    for at in range(0, len(rows), batch):
+        part = rows[at : at + batch]
+        s, t = np.array([r[1] for r in part], np.int64), np.array([r[2] for r in part], np.int64)
+        for lo, hi, tile, seq, ls, lt in filler.take(s, t):
+            out += [(tile, seq + k, *part[lo + k][1:], int(ls[k]), int(lt[k])) for k in range(hi - lo)]
+    assert out == list(fill_rows(iter(rows), most, "prefix"))
+
+
+def test_edges_without_an_end_are_in_no_tile(spark):
+    df = spark.createDataFrame([(1, 2, 1), (None, 2, 1), (3, None, 1)], "src long, dst long, w long")
+    assert [(r["src"], r["dst"]) for r in fill_tiles(df, 4, 4).edges.collect()] == [(1, 2)]
+
+
 def test_a_tile_needs_two_places():
     with pytest.raises(ValueError):
         list(fill_rows(iter([(0, 1, 2, 1)]), 1, "prefix"))

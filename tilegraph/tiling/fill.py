@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -117,6 +118,49 @@ def fill_rows(rows: Iterator[tuple], most: int, close: str) -> Iterator[tuple]:
                     tile.close()
 
 
+class PrefixFiller:
+    """The prefix rule over arrays: the same tiles as ``fill_rows``, many edges a step.
+
+    Holds only the open tile's vertex set, sorted, with their local numbers.
+    """
+
+    def __init__(self, most: int):
+        if most < 2:
+            raise ValueError("a tile needs room for two vertices")
+        self.most, self.step, self.tile, self.seq = most, max(256, 2 * most), 0, 0
+        self.known, self.local = np.zeros(0, np.int64), np.zeros(0, np.int32)
+
+    def take(self, src: np.ndarray, dst: np.ndarray) -> Iterator[tuple[int, int, int, int, np.ndarray, np.ndarray]]:
+        """Runs (first edge, end edge, tile, first seq, local sources, local targets) that cover the arrays."""
+        at = 0
+        while at < len(src):
+            ends = np.stack([src[at : at + self.step], dst[at : at + self.step]], axis=1).ravel()
+            ids, first, inverse = np.unique(ends, return_index=True, return_inverse=True)
+            pos = np.searchsorted(self.known, ids)
+            old = np.zeros(len(ids), bool)
+            if len(self.known):
+                old = self.known[np.minimum(pos, len(self.known) - 1)] == ids
+            fresh = np.flatnonzero(~old)
+            fresh = fresh[np.argsort(first[fresh])]
+            room = self.most - len(self.known)
+            n = len(ends) // 2 if len(fresh) <= room else int(first[fresh[room]]) // 2
+            number = np.full(len(ids), -1, np.int32)
+            number[old] = self.local[pos[old]]
+            number[fresh] = np.arange(len(self.known), len(self.known) + len(fresh), dtype=np.int32)
+            if n:
+                of = number[inverse[: 2 * n]]
+                yield at, at + n, self.tile, self.seq, of[0::2], of[1::2]
+            if 2 * n < len(ends):
+                self.tile, self.seq = self.tile + bool(self.seq + n), 0
+                self.known, self.local = self.known[:0], self.local[:0]
+            else:
+                new = ~old
+                self.local = np.insert(self.local, pos[new], number[new])
+                self.known = np.insert(self.known, pos[new], ids[new])
+                self.seq += n
+            at += n
+
+
 def _kernel(most: int, close: str, weight_type: pa.DataType):
     schema = pa.schema(
         [("shard", pa.int32()), ("tile", pa.int64()), ("seq", pa.int64()), ("src", pa.int64()), ("dst", pa.int64()), ("w", weight_type), ("ls", pa.int32()), ("lt", pa.int32())]
@@ -126,6 +170,16 @@ def _kernel(most: int, close: str, weight_type: pa.DataType):
         from pyspark import TaskContext
 
         shard = TaskContext.get().partitionId()
+        if close == "prefix":
+            filler = PrefixFiller(most)
+            for b in batches:
+                src, dst = b.column(1), b.column(2)
+                for lo, hi, tile, seq, ls, lt in filler.take(src.to_numpy(), dst.to_numpy()):
+                    n = hi - lo
+                    numbers = [np.full(n, shard, np.int32), np.full(n, tile), np.arange(seq, seq + n)]
+                    columns = [*map(pa.array, numbers), src.slice(lo, n), dst.slice(lo, n), b.column(3).slice(lo, n).cast(weight_type), pa.array(ls), pa.array(lt)]
+                    yield pa.RecordBatch.from_arrays(columns, schema=schema)
+            return
 
         def rows():
             for b in batches:
@@ -148,12 +202,13 @@ def fill_tiles(
 ) -> Tiles:
     """Cut ``edges(src, dst, w)`` into tiles of at most ``most`` distinct vertices.
 
+    An edge without a source or a target carries no message and is in no tile.
     Shards are filled independently; one number a shard goes to the driver to make
     tile ids dense. The filled edges are checkpointed, so tile ids never change
     between uses. ``arrival`` order needs a column ``seq_in``.
     """
     kind = dict(edges.dtypes)["w"]
-    blocks = assign_blocks(edges, side, walk, order, first_id)
+    blocks = assign_blocks(edges.where("src is not null and dst is not null"), side, walk, order, first_id)
     ordered = order_edges(blocks, shards, edge_order).select("d", "src", "dst", "w")
     ddl = f"shard int, tile long, seq long, src long, dst long, w {kind}, ls int, lt int"
     filled = checkpointed(ordered.mapInArrow(_kernel(most, close, pa.float64() if kind == "double" else pa.int64()), ddl))
