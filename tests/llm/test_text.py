@@ -95,6 +95,13 @@ def test_template_text_is_left_out_where_pages_have_no_landmark():
     assert html_text.extract(pages[2], w) == f"{('story 2 ' * 20).strip()}\n{('more 2 ' * 20).strip()}"
 
 
+def test_template_text_is_left_out_inside_an_article():
+    page = "<body><nav>Menu</nav><article><h1>Head {0}</h1><div><p>Pass this on to your friends</p></div><p>{1}</p><p>{2}</p></article></body>"
+    pages = [page.format(i, f"story {i} " * 20, f"more {i} " * 20) for i in range(4)]
+    w = html_text.induce(pages)
+    assert html_text.extract(pages[2], w) == f"Head 2\n{('story 2 ' * 20).strip()}\n{('more 2 ' * 20).strip()}"
+
+
 def test_pages_table(spark):
     rows = [(1, "http://a.example/x", PAGE), (2, "http://a.example/y", PAGE), (2, "http://a.example/y", PAGE), (3, None, None), (4, "nonsense", ""), (None, "http://b.example", "<p>hi</p>")]
     df = spark.createDataFrame([(*r, "z", "w") for r in rows], "page_id long, url string, html string, host string, wrapper string")

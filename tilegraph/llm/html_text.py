@@ -257,7 +257,7 @@ def induce(pages: list[str | None]) -> dict:
                 same[id(a)][2] += text_of(a) == text_of(b)
     fixed = [a for a, n, eq in same.values() if n == len(trees) - 1 and eq == n] if len(trees) >= 3 else []
     path = content_path(seed, frozenset(id(a) for a in fixed))
-    texts = [] if path[:1] == [("landmark", [])] else sorted({text_of(a) for a in fixed if 0 < len(text_of(a)) <= 200})[:64]
+    texts = sorted({text_of(a) for a in fixed if 0 < len(text_of(a)) <= 200})[:64]
     return {"path": path, "constant": texts}
 
 
