@@ -102,6 +102,35 @@ def test_template_text_is_left_out_inside_an_article():
     assert html_text.extract(pages[2], w) == f"Head 2\n{('story 2 ' * 20).strip()}\n{('more 2 ' * 20).strip()}"
 
 
+def test_templates_are_counted_over_all_pages(spark):
+    long_notice = "Pass this on to your friends. " * 10
+    page = "<body><article class='{0}'><h1>Head {1}</h1>{2}<p>{3}</p><div><p>{4}</p></div><p>{5}</p></article></body>"
+
+    def one(i, layout, notice):
+        early, late = ("", f"<p>{i} extra</p>") if i % 2 else (f"<p>{i} extra</p>", "")
+        return page.format(layout, i, early + f"<p>{notice}</p>" + late, f"story {i} " * 20, f"more {i} " * 20, f"end {i} " * 20)
+
+    rows = [(i, "http://two.example/x", one(i, "a", long_notice)) for i in (1, 2)]
+    rows += [(10 + i, "http://odd.example/x", h) for i, h in enumerate([None, "", "<p>hm</p>", *(one(i, "a", "Left notice") for i in range(5)), *(one(i, "b", "Right notice") for i in range(5, 9))])]
+    rows += [(40 + i, "http://copy.example/x", one(1, "a", "Own words") + f"<footer>{i}</footer>") for i in range(3)]
+    got = {r["page_id"]: r["text"] for r in html_text.main_texts(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all("friends" not in got[i] and f"story {i}" in got[i] for i in (1, 2))
+    assert got[10] == got[11] == "" and got[12] == "hm"
+    assert not any("notice" in t for t in got.values())
+    assert all(f"Head {i}" in got[13 + i] and f"{i} extra" in got[13 + i] and f"end {i}" in got[13 + i] for i in range(9))
+    assert all("Own words" in got[40 + i] and "story 1" in got[40 + i] for i in range(3))
+
+
+def test_counting_finds_the_aligned_constants():
+    page = "<body><div class='top'><p>Site name here</p></div><div class='text'><p>{}</p><p>Read the rules of this site</p><p>{}</p></div></body>"
+    pages = [page.format(f"story {i} " * 20, f"more {i} " * 20) for i in range(4)]
+    shared = set.intersection(*(set(html_text.profile(p)[2]) for p in pages))
+    fixed = html_text.induce(pages)["constant"]
+    keys = dict(zip(html_text._keyed(html_text.slots(html_text.parse(pages[0]), ())), html_text.blocks(html_text.parse(pages[0])), strict=True))
+    assert set(fixed) == {keys[k] for k in shared}
+    assert html_text.read_page(pages[2], {None: (frozenset(shared), frozenset())}) == html_text.extract(pages[2], html_text.induce(pages))
+
+
 def test_pages_table(spark):
     rows = [(1, "http://a.example/x", PAGE), (2, "http://a.example/y", PAGE), (2, "http://a.example/y", PAGE), (3, None, None), (4, "nonsense", ""), (None, "http://b.example", "<p>hi</p>")]
     df = spark.createDataFrame([(*r, "z", "w") for r in rows], "page_id long, url string, html string, host string, wrapper string")

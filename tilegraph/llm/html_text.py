@@ -1,27 +1,27 @@
 """Main-text extraction by wrapper induction.
 
-For each host a few pages are aligned by simple tree matching: equal tags match,
-children are matched in order, and the matching with the most nodes wins. Nodes
-whose text is the same on all aligned pages are template; the others are slots.
-The wrapper is the path to the container that holds the slot text, and the texts
-that are constant around it. A page is read by following its host's wrapper;
-where it does not fit, or a host has one page only, the same choice is made on
-the page alone.
+A slot is a text block at a path of block tags. Simple tree matching pairs only
+nodes whose ancestors are paired too, so paired blocks always have the same path;
+counting (path, text) over all pages of a host thus finds every constant that
+aligning any of its pages would, wherever the block moves among its siblings. A
+slot text is template if at least half of the pages of its host, or of a layout
+(the way to the container of the text) of that host, carry it. Pages with the
+same own text count once. Each page is then read from its own container, chosen
+with the template texts left out. ``induce`` aligns a handful of pages in memory.
 """
 
 from __future__ import annotations
 
 import html
-import json
 import re
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-PAGES_PER_HOST = 4
-MOST_BROADCAST_HOSTS = 20_000
+MOST_BROADCAST_SLOTS = 200_000
 
 _TAG = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>", re.S)
 _ATTR = re.compile(r"""(?:^|\s)(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
@@ -131,12 +131,17 @@ def _imply_ends(stack: list[Node], tag: str):
 
 def blocks(node: Node, skip=lambda n: n.out) -> list[str]:
     """Texts of the blocks below ``node`` in page order, white space made single."""
-    done, run = [], []
+    return [text for _, text in slots(node, (), skip)]
+
+
+def slots(node: Node, above: tuple[str, ...], skip=lambda n: n.out) -> list[tuple[tuple[str, ...], str]]:
+    """(path of block tags, text) of the blocks below ``node``, whose own path is ``above``."""
+    done, run, path = [], [], list(above)
 
     def flush():
         text = " ".join("".join(run).split())
         if text:
-            done.append(text)
+            done.append((tuple(path), text))
         run.clear()
 
     todo = [iter(node.kids)]
@@ -147,6 +152,7 @@ def blocks(node: Node, skip=lambda n: n.out) -> list[str]:
             todo.pop()
             if ends.pop():
                 flush()
+                path.pop()
         elif isinstance(kid, str):
             run.append(kid)
         elif skip(kid):
@@ -157,6 +163,7 @@ def blocks(node: Node, skip=lambda n: n.out) -> list[str]:
         else:
             if kid.tag in BLOCK:
                 flush()
+                path.append(kid.tag)
             todo.append(iter(kid.kids))
             ends.append(kid.tag in BLOCK)
     flush()
@@ -257,8 +264,7 @@ def induce(pages: list[str | None]) -> dict:
                 same[id(a)][2] += text_of(a) == text_of(b)
     fixed = [a for a, n, eq in same.values() if n == len(trees) - 1 and eq == n] if len(trees) >= 3 else []
     path = content_path(seed, frozenset(id(a) for a in fixed))
-    texts = sorted({text_of(a) for a in fixed if 0 < len(text_of(a)) <= 200})[:64]
-    return {"path": path, "constant": texts}
+    return {"path": path, "constant": sorted({text_of(a) for a in fixed if text_of(a)})}
 
 
 def extract(page: str | None, wrapper: dict | None = None) -> str:
@@ -266,12 +272,99 @@ def extract(page: str | None, wrapper: dict | None = None) -> str:
     root = parse(page)
     node, constant = None, set()
     if wrapper is not None:
-        node, constant = _follow(root, wrapper["path"]), set(wrapper["constant"])
+        node, constant = _follow(root, wrapper["path"]) if wrapper["path"] else None, set(wrapper["constant"])
     if node is None:
         node = _follow(root, content_path(root))
+    return "\n".join(b for b in blocks(node, _left_out(node)) if b not in constant)
+
+
+def _left_out(node: Node):
+    """What is skipped below the container ``node``: an article keeps its own header."""
     inside = node.tag in ("article", "main")
-    found = blocks(node, lambda n: n.out and not (inside and n.tag == "header"))
-    return "\n".join(b for b in found if b not in constant)
+    return lambda n: n.out and not (inside and n.tag == "header")
+
+
+def _hash(*parts: str) -> int:
+    return int.from_bytes(blake2b("\0".join(parts).encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little", signed=True)
+
+
+def _way(root: Node, node: Node) -> list[Node]:
+    """The elements from below ``root`` down to ``node``."""
+    todo = [(root, None)]
+    while todo:
+        at, before = todo.pop()
+        if at is node:
+            way = []
+            while before is not None:
+                way.append(at)
+                at, before = before
+            return way[::-1]
+        todo += [(k, (at, before)) for k in elements(at)]
+    return []
+
+
+def _tags(way: list[Node]) -> tuple[str, ...]:
+    return tuple(n.tag for n in way if n.tag in BLOCK)
+
+
+def _keyed(found) -> list[int]:
+    return [_hash(*path, text) for path, text in found]
+
+
+def profile(page: str | None) -> tuple[int, int, list[int]] | None:
+    """(layout, key of the page's own text, distinct keys of its slots); None where the page has no text."""
+    root = parse(page)
+    node = _follow(root, content_path(root))
+    way = _way(root, node)
+    inside = slots(node, _tags(way), _left_out(node))
+    keys = set(_keyed(inside)) | set(_keyed(slots(root, ())))
+    if not keys:
+        return None
+    return layout_of(way), _hash(*(text for _, text in inside)), sorted(keys)
+
+
+def layout_of(way: list[Node]) -> int:
+    return _hash(*(" ".join((n.tag, *sorted(n.names))) for n in way))
+
+
+def _constant_nodes(root: Node, template) -> set[int]:
+    """Elements without elements in them, all of whose blocks are template."""
+    found, todo = set(), [(root, ())]
+    while todo:
+        at, path = todo.pop()
+        for k in elements(at):
+            below = (*path, k.tag) if k.tag in BLOCK else path
+            if k.tag in LEAF or not elements(k):
+                keys = _keyed(slots(k, below))
+                if keys and all(x in template for x in keys):
+                    found.add(id(k))
+            else:
+                todo.append((k, below))
+    return found
+
+
+def read_page(page: str | None, learnt: dict[int | None, tuple[frozenset[int], frozenset[int]]] | None) -> str:
+    """Main text of one page without the template texts of its host.
+
+    ``learnt`` gives for each layout, and under None for the whole host, the keys
+    seen on at least three pages and those seen on two. Two pages may be near
+    copies, so the latter go only if that leaves at least half of the text.
+    """
+    if not learnt:
+        return extract(page)
+    root = parse(page)
+    own = layout_of(_way(root, _follow(root, content_path(root))))
+    groups = [learnt[x] for x in (None, own) if x in learnt]
+    strong = frozenset().union(*(g[0] for g in groups))
+    weak = frozenset().union(*(g[1] for g in groups)) - strong
+    constant = _constant_nodes(root, strong | weak) if strong or weak else frozenset()
+    node = _follow(root, content_path(root, constant))
+    found = slots(node, _tags(_way(root, node)), _left_out(node))
+    kept = [(k, text) for k, (_, text) in zip(_keyed(found), found, strict=True) if k not in strong]
+    without = [text for k, text in kept if k not in weak]
+    if 2 * sum(map(len, without)) < sum(len(text) for _, text in kept):
+        without = [text for _, text in kept]
+    return "\n".join(without)
 
 
 def _follow(root: Node, path) -> Node | None:
@@ -291,54 +384,63 @@ def host_column():
     return F.coalesce(F.lower(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
 
 
-def wrappers(pages: DataFrame, pages_per_host: int = PAGES_PER_HOST) -> DataFrame:
-    """(host, wrapper json), learnt from at most ``pages_per_host`` pages of each host.
+def _profiles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        rows = [(i, h, *p) for i, h, page in zip(*(c.to_pylist() for c in b.columns), strict=True) if (p := profile(page)) is not None]
+        columns = list(zip(*rows, strict=True)) or [()] * 5
+        types = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.list_(pa.int64()))
+        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["page_id", "host", "layout", "own", "slots"])
 
-    The page ids are the smallest of as many hash classes of a host, so a common
-    host gathers no more than a rare one.
-    """
-    keyed = pages.select(F.col("page_id").cast("long").alias("page_id"), host_column().alias("host"), "html").where("page_id is not null")
-    picked = keyed.groupBy("host", F.pmod(F.xxhash64("page_id"), F.lit(pages_per_host)).alias("class")).agg(F.min("page_id").alias("pick"))
-    picked = picked.select(F.col("host").alias("of"), "pick")
-    if picked.count() <= MOST_BROADCAST_HOSTS * pages_per_host:
-        picked = F.broadcast(picked)
-    seeds = keyed.join(picked, (keyed.page_id == picked.pick) & (keyed.host == picked.of), "left_semi").dropDuplicates(["host", "page_id"])
 
-    def learn(rows):
-        rows = rows.sort_values("page_id")
-        return rows.iloc[:1][["host"]].assign(wrapper=json.dumps(induce(rows["html"].tolist())))
+def templates(pages: DataFrame) -> DataFrame:
+    """(host, learnt array of (layout, strong, weak)), counted over all pages with text.
 
-    return seeds.groupBy("host").applyInPandas(learn, "host string, wrapper string")
+    ``layout`` is null for the whole host. Pages with the same own text are one.
+    """
+    keyed = pages.select(F.col("page_id").cast("long").alias("page_id"), host_column().alias("host"), "html").where("html <> ''")
+    each = keyed.mapInArrow(_profiles, "page_id long, host string, layout long, own long, slots array<long>")
+    each = each.groupBy("host", "own").agg(F.min(F.struct("page_id", "layout", "slots")).alias("p")).select("host", "p.layout", "p.slots")
+    # One element a group: the host (null) and the layout; slot null counts the group's pages.
+    groups = each.select("host", F.explode(F.array(F.lit(None).cast("long"), "layout")).alias("layout"), "slots")
+    counts = groups.select("host", "layout", F.explode(F.concat(F.array(F.lit(None).cast("long")), "slots")).alias("slot")).groupBy("host", "layout", "slot").count().where("count > 1")
+    pages_of = counts.where("slot is null").select(F.col("host").alias("of"), F.col("layout").alias("in"), F.col("count").alias("n"))
+    texts = counts.where("slot is not null")
+    texts = texts.join(pages_of, (texts.host == pages_of.of) & texts.layout.eqNullSafe(pages_of["in"])).where("2 * count >= n")
+    texts = texts.groupBy("host", "layout").agg(
+        F.collect_set(F.when(F.col("count") > 2, F.col("slot"))).alias("strong"), F.collect_set(F.when(F.col("count") == 2, F.col("slot"))).alias("weak")
+    )
+    return texts.groupBy("host").agg(F.collect_list(F.struct("layout", "strong", "weak")).alias("learnt"))
 
 
 def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     known: dict[str, dict] = {}
     for b in batches:
         texts = []
-        for page, wrapper in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
-            if wrapper is not None and wrapper not in known:
+        learnt = b.column(4)
+        for i, (page, host) in enumerate(zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)):
+            if host not in known:
                 if len(known) > 1000:
                     known.clear()
-                known[wrapper] = json.loads(wrapper)
-            texts.append(extract(page, known.get(wrapper)))
+                known[host] = {g["layout"]: (frozenset(g["strong"]), frozenset(g["weak"])) for g in learnt[i].as_py() or ()}
+            texts.append(read_page(page, known[host]))
         yield pa.RecordBatch.from_arrays(
             [b.column(0), b.column(1), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())], names=["page_id", "url", "text", "n_chars"]
         )
 
 
-def main_texts(pages: DataFrame, pages_per_host: int = PAGES_PER_HOST) -> DataFrame:
+def main_texts(pages: DataFrame) -> DataFrame:
     """(page_id, url, text, n_chars) of every row of ``pages(page_id, url, html)``.
 
     Null or empty html gives an empty text. A null url, or one without a host,
     belongs to the host "". Repeated rows are read each; further columns are
     ignored; an empty table gives an empty result.
     """
-    learnt = wrappers(pages, pages_per_host)
-    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", host_column().alias("host"))
-    learnt = learnt.withColumnRenamed("host", "of")
-    if pages.select(host_column().alias("host")).distinct().count() <= MOST_BROADCAST_HOSTS:
+    learnt = templates(pages).withColumnRenamed("host", "of").persist()
+    size = learnt.agg(F.sum(F.expr("1 + aggregate(learnt, 0, (a, g) -> a + size(g.strong) + size(g.weak))")).alias("n")).first()["n"] or 0
+    if size <= MOST_BROADCAST_SLOTS:
         learnt = F.broadcast(learnt)
-    return rows.join(learnt, rows.host == learnt.of, "left").select("page_id", "url", "html", "wrapper").mapInArrow(
+    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", host_column().alias("host"))
+    return rows.join(learnt, rows.host == learnt.of, "left").select("page_id", "url", "html", "host", "learnt").mapInArrow(
         _read, "page_id long, url string, text string, n_chars long"
     )
 
