@@ -300,3 +300,30 @@ def test_secret_base_and_propagation(spark):
 @pytest.mark.parametrize("name,low,high", [("db_password", 3, 9), ("apiKey", 2, 9), ("count", 0, 0), ("monkey", 0, 0)])
 def test_name_scores(name, low, high):
     assert low <= secrets.name_score(name) <= high
+
+
+def literals(text):
+    return [text[a:b] for _, a, b in secrets.assigned_literals(text)]
+
+
+def test_config_values_are_literals_to_their_end():
+    for line, value in (
+        ("db_pwd=hunter2abc", "hunter2abc"), ("private_key: Zx81kQpl0abc", "Zx81kQpl0abc"), ("client_credential = abcdefgh", "abcdefgh"), ("  - export db_pwd=/a+b!c@d  # x", "/a+b!c@d"),
+        ("db_pwd = +abc!def", "+abc!def"), ("db_pwd: !abcdef,", "!abcdef"), ("db_pwd: @abcdef", "@abcdef"), ("passphrase: correct horse battery", "correct horse battery"), ("run --db_pwd=12ab!cd now", "12ab!cd"),
+        ("db_pwd = 12ab!cd", "12ab!cd"), ("cmd: db_pwd=hunter2abc", "hunter2abc"),
+    ):
+        assert literals(f"[main]\nuser = me\n{line}\nother: 1") == [value], line
+    for line in ("password = getpass.getpass()", "db_pwd = os.environ['X']", "token = config.token", "db_pwd: string;", "db_pwd=${DB_PWD}", "Secret: this is a sentence.", "f(a, db_pwd=abcdefgh, c)", "db_pwd = one_name + two_name"):
+        assert literals(line) == [], line
+
+
+def test_typed_subscripted_and_parenthesised_literals():
+    for line in ('db_pwd: str = "hunter2hunter2"', 'const pwd: string = "hunter2hunter2";', 'db_pwd: Optional[str] = "hunter2hunter2"', 'creds["pwd"] = "hunter2hunter2"', "pwd = ('hunter2hunter2')", "pwd = (\n  'hunter2hunter2'\n)", "pwd = b'hunter2hunter2'", 'note: token = "hunter2hunter2"'):
+        assert literals(line) == ["hunter2hunter2"], line
+    assert literals("pwd = ('hunter2'\n  'hunter3')") == ["hunter2", "hunter3"]
+    assert literals('a["x"] = "hunter2hunter2"\npwd = a["x"]\nb = c["x"]') == ["hunter2hunter2"]
+
+
+def test_all_literals_are_carried_through_names():
+    text = "v0 = 'abcdefg'\n" + "".join(f"v{i} = v{i - 1} + 'abcdefg'\n" for i in range(1, 3000)) + "".join(f"pwd{i}_token = v2999\n" for i in range(3000))
+    assert len(literals(text)) == 3000

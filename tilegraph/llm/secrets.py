@@ -23,12 +23,31 @@ _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{24,}")
 
+_STRING = r"""(?:[bBfFrRuU]{1,2}(?=["']))?(?:"(?:[^"\\\n]|\\.)*+"|'(?:[^'\\\n]|\\.)*+')"""
+_NAME = r"""[A-Za-z_$][\w$.]*+(?:\[["'][^"'\]\n]*+["']\])?"""
+_VALUE = rf"""(?:{_STRING}|{_NAME}|[0-9][\w.-]*+)"""
+_TYPE = r"""[A-Za-z_&*][\w.&*]*+(?:\[[^\]\n=]*+\]|<[^>\n=]*+>+)?(?:[ \t]*\|[ \t]*[\w.]++)*+\??"""
 _PAIR = re.compile(
-    r"""(?P<q>["']?)(?P<name>[A-Za-z_$][\w$.-]{0,80})(?P=q)[ \t]*(?:=>|:=|=(?!=)|:(?![:/]))[ \t]*"""
-    r"""(?P<value>(?:"(?:[^"\\\n]|\\.)*"|'(?:[^'\\\n]|\\.)*'|[A-Za-z_$][\w$.]*|[0-9][\w.-]*)(?:[ \t]*\+[ \t]*(?:"(?:[^"\\\n]|\\.)*"|'(?:[^'\\\n]|\\.)*'|[A-Za-z_$][\w$.]*))*)""",
+    r"""(?:(?P<base>[A-Za-z_$][\w$.]{0,80}+)\[)?(?P<q>["']?)(?P<name>[A-Za-z_$][\w$.-]{0,80})(?P=q)[ \t]*+(?:\][ \t]*+)?"""
+    rf"""(?P<op>\??:[ \t]*(?P<type>{_TYPE})(?:[ \t]+=(?![=>])|=(?=["']))|=>|:=|=(?!=)|:(?![:/]))[ \t]*"""
+    rf"""(?P<value>(?:\(\s*)++{_VALUE}(?:\s*+(?:\+\s*+)?{_VALUE})*+|{_VALUE}(?:[ \t]*\+[ \t]*{_VALUE})*+)?""",
     re.A,
 )
-_TERM = re.compile(r""""((?:[^"\\\n]|\\.)*)"|'((?:[^'\\\n]|\\.)*)'|([A-Za-z_$][\w$.]*)|([0-9][\w.-]*)""", re.A)
+_TERM = re.compile(
+    r"""(?:[bBfFrRuU]{1,2}(?=["']))?(?:"((?:[^"\\\n]|\\.)*)"|'((?:[^'\\\n]|\\.)*)')|([A-Za-z_$][\w$.]*)(?:\[["']([^"'\]\n]*)["']\])?|([0-9][\w.-]*)""", re.A
+)
+#: What may stand before a name on a line of a configuration file.
+_LEAD = re.compile(r"[ \t]*(?:[-*][ \t]+)?(?:(?:export|set|env|arg)[ \t]+)?", re.I)
+_COMMENT = re.compile(r"[ \t][#;].*|[ \t]//.*")
+_WORD = re.compile(r"""[^\s"'(),\[\]{}<>;&]+(?!\S)""")
+#: Values that are code, references, types or empty constants rather than literals.
+_CODE = re.compile(
+    r"""["'([{|>].*|[A-Za-z_$][\w$.]*[ \t]*[(\[].*|\$\{.*|\$\(.*|\$[A-Za-z_]\w*|\{\{.*|%\w+%|none|null|nil|true|false|undefined|"""
+    r"""str|string|int|integer|number|bool|boolean|bytes|object|secretstr""",
+    re.I,
+)
+_REFERENCE = re.compile(r"[a-z_]+(?:\.[a-z_]+)+")
+_SENTENCE = re.compile(r"\s*\S+\s.*[.?!]")
 #: Parts of target names and their weights.
 SENSITIVE = {
     "password": 3, "passwd": 3, "pwd": 2, "passphrase": 3, "secret": 3, "token": 3, "apikey": 3, "credential": 2, "credentials": 2,
@@ -42,24 +61,86 @@ def name_score(name: str) -> int:
     return sum(SENSITIVE.get(p, 0) for p in {x.lower() for x in _PARTS.findall(name)})
 
 
+class _Bound:
+    """What a name holds: literal spans of its own and what other names held."""
+
+    __slots__ = ("spans", "parts", "reported")
+
+    def __init__(self, spans: list[tuple[int, int]], parts: list[_Bound]):
+        self.spans, self.parts, self.reported = spans, parts, False
+
+    def reaches(self, least: int) -> bool:
+        """Whether the literals have ``least`` characters together."""
+        seen, spans, total, todo = set(), set(), 0, [self]
+        while todo and total < least:
+            at = todo.pop()
+            if id(at) not in seen:
+                seen.add(id(at))
+                total += sum(b - a for a, b in set(at.spans) - spans)
+                spans.update(at.spans)
+                todo += at.parts
+        return total >= least
+
+    def report(self) -> Iterator[tuple[int, int]]:
+        """Spans not reported before; each is walked once a text, however names share them."""
+        todo = [self]
+        while todo:
+            at = todo.pop()
+            if not at.reported:
+                at.reported = True
+                yield from at.spans
+                todo += at.parts
+
+
+def _unquoted(text: str, m: re.Match) -> tuple[int, int] | None:
+    """Span of an unquoted value as configuration files write it, to the end of the value."""
+    if m["op"] not in (":", "=") or m["base"]:
+        return None
+    start = m.end("op")
+    if _LEAD.fullmatch(text, text.rfind("\n", 0, m.start()) + 1, m.start()):
+        end = text.find("\n", start)
+        value = _COMMENT.sub("", text[start : len(text) if end < 0 else end], count=1).rstrip().rstrip(",;").rstrip()
+        if _SENTENCE.fullmatch(value):
+            return None
+        start += len(value) - len(value.lstrip())
+        value = value.lstrip()
+    elif m["op"] == "=" and text[m.start() - 1 : m.start()] in ("", " ", "\t", "\n", "\r", "-") and (word := _WORD.match(text, start)):
+        value = word[0]
+    else:
+        return None
+    return (start, start + len(value)) if value and not _CODE.fullmatch(value) and not _REFERENCE.fullmatch(value) else None
+
+
 def assigned_literals(text: str, least_score: int = 2, least_length: int = 6) -> list[tuple[str, int, int]]:
-    """Spans of literals that end up bound to a sensitive name, as ("literal", start, end)."""
-    bound: dict[str, list[tuple[int, int]]] = {}
-    found = set()
-    for m in _PAIR.finditer(text):
-        spans = []
-        for t in _TERM.finditer(text, m.start("value"), m.end("value")):
-            for g in (1, 2, 4):
+    """Spans of literals that end up bound to a sensitive name, as ("literal", start, end).
+
+    An unquoted value is a literal up to its end where the line is that of a
+    configuration file (or the value is a word tied to ``=``), no part of it is a
+    bound name, and it is neither a sentence nor a call, reference or type.
+    """
+    bound: dict[str, _Bound] = {}
+    found, at = set(), 0
+    while m := _PAIR.search(text, at):
+        spans, parts, names, quoted = [], [], 0, False
+        for t in _TERM.finditer(text, *m.span("value")) if m["value"] else ():
+            for g in (1, 2, 5):
                 if t.group(g) is not None:
                     spans.append(t.span(g))
+                    quoted |= g < 5
             if t.group(3) is not None:
-                spans.extend(bound.get(t.group(3), ()))
-        spans = [s for s in dict.fromkeys(spans) if s[1] > s[0]][:64]
-        if not spans:
+                names += 1
+                held = bound.get(t[3] if t[4] is None else f"{t[3]}[{t[4]}")
+                parts += [held] if held else []
+        at = m.end() if quoted else m.end("op")
+        if not quoted and not parts and names < 2 and (raw := _unquoted(text, m)):
+            spans = [raw]
+        spans = [s for s in dict.fromkeys(spans) if s[1] > s[0]]
+        if not spans and not parts:
             continue
-        bound[m["name"]] = spans
-        if name_score(m["name"]) >= least_score and sum(b - a for a, b in spans) >= least_length:
-            found.update(("literal", a, b) for a, b in spans)
+        held = parts[0] if len(parts) == 1 and not spans else _Bound(spans, parts)
+        bound[f"{m['base']}[{m['name']}" if m["base"] else m["name"]] = held
+        if max(name_score(m["name"]), name_score(m["type"] or "")) >= least_score and held.reaches(least_length):
+            found.update(("literal", a, b) for a, b in held.report())
     return sorted(found, key=lambda s: (s[1], s[2]))
 
 
