@@ -80,10 +80,17 @@ def two_hops(s, d):
 # --- curve and tiles --------------------------------------------------------------------
 
 
+def chain_blocks(s, d) -> tuple[DataFrame, int]:
+    """Blocks of 16 ids of the part chain, and the order of a walk that holds them all, ``ORDER`` at least."""
+    e = derive.part_chain(s, d).select(F.expr("src div 16").alias("bi"), F.expr("dst div 16").alias("bj")).distinct()
+    top = e.agg(F.max(F.greatest("bi", "bj"))).first()[0] or 0
+    return e, max(ORDER, int(top).bit_length())
+
+
 def _blocks(walk: str) -> Query:
     def q(s, d):
-        e = derive.part_chain(s, d).select(F.expr("src div 16").alias("bi"), F.expr("dst div 16").alias("bj")).distinct()
-        return e.withColumn("d", walk_position(walk, F.col("bi"), F.col("bj"), ORDER))
+        e, order = chain_blocks(s, d)
+        return e.withColumn("d", walk_position(walk, F.col("bi"), F.col("bj"), order))
 
     return q
 

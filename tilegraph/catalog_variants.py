@@ -262,8 +262,10 @@ def compact_mapping(s, d):
 
 def curve_by_sql_function(s, d):
     register(s)
-    blocks = derive.part_chain(s, d).select(F.expr("src div 16").alias("bi"), F.expr("dst div 16").alias("bj")).distinct()
-    return blocks.withColumn("d", F.expr("hilbert_index(bi, bj, 8)"))
+    from tilegraph.catalog_queries import chain_blocks
+
+    blocks, order = chain_blocks(s, d)
+    return blocks.withColumn("d", F.expr(f"hilbert_index(bi, bj, {order})"))
 
 
 def queries() -> dict[str, Query]:

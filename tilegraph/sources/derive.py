@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from tilegraph.sources.tables import table
 
-#: Id offsets of the vertex kinds of ``supply_web``.
+#: Least id offsets of the vertex kinds of ``supply_web``.
 PART, SUPPLIER, NATION, REGION = 2_000_000, 4_000_000, 5_000_000, 6_000_000
 
 
@@ -25,15 +25,31 @@ def part_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.where("dst is not null and src <> dst").groupBy("src", "dst").agg(F.sum("q").cast("long").alias("w"))
 
 
+def _offsets(line: DataFrame, orders: DataFrame, supplier: DataFrame, nation: DataFrame) -> tuple[int, int, int, int]:
+    """Offsets of parts, suppliers, nations and regions under which no two kinds share an id."""
+
+    def top(*columns: tuple[DataFrame, str]) -> int:
+        return max(t.agg(F.max(c)).first()[0] or 0 for t, c in columns)
+
+    part = max(PART, top((orders, "o_custkey")) + 1)
+    supply = max(SUPPLIER, part + top((line, "l_partkey")) + 1)
+    country = max(NATION, supply + top((line, "l_suppkey"), (supplier, "s_suppkey")) + 1)
+    return part, supply, country, max(REGION, country + top((supplier, "s_nationkey"), (nation, "n_nationkey")) + 1)
+
+
 def supply_web(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """customer -> part -> supplier -> nation -> region, each edge once with weight 1."""
+    """customer -> part -> supplier -> nation -> region, each edge once with weight 1.
+
+    A kind starts at its offset, or behind the largest id of the kind before if that is larger.
+    """
     line, orders = table(spark, sf_dir, "lineitem"), table(spark, sf_dir, "orders")
     supplier, nation = table(spark, sf_dir, "supplier"), table(spark, sf_dir, "nation")
+    part_at, supplier_at, nation_at, region_at = _offsets(line, orders, supplier, nation)
     pairs = [
-        line.join(orders, line.l_orderkey == orders.o_orderkey).select(F.col("o_custkey").alias("src"), (F.col("l_partkey") + PART).alias("dst")),
-        line.select((F.col("l_partkey") + PART).alias("src"), (F.col("l_suppkey") + SUPPLIER).alias("dst")),
-        supplier.select((F.col("s_suppkey") + SUPPLIER).alias("src"), (F.col("s_nationkey") + NATION).cast("long").alias("dst")),
-        nation.select((F.col("n_nationkey") + NATION).cast("long").alias("src"), (F.col("n_regionkey") + REGION).cast("long").alias("dst")),
+        line.join(orders, line.l_orderkey == orders.o_orderkey).select(F.col("o_custkey").alias("src"), (F.col("l_partkey") + part_at).alias("dst")),
+        line.select((F.col("l_partkey") + part_at).alias("src"), (F.col("l_suppkey") + supplier_at).alias("dst")),
+        supplier.select((F.col("s_suppkey") + supplier_at).alias("src"), (F.col("s_nationkey") + nation_at).cast("long").alias("dst")),
+        nation.select((F.col("n_nationkey") + nation_at).cast("long").alias("src"), (F.col("n_regionkey") + region_at).cast("long").alias("dst")),
     ]
     out = pairs[0]
     for p in pairs[1:]:
