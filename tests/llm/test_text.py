@@ -205,6 +205,18 @@ def test_bulk_ids_equal_the_tokenizer():
     assert [list(map(int, i)) for i in bpe.byte_bpe().encode(texts)] == [e.ids for e in t.encode_batch(texts, add_special_tokens=False)]
 
 
+def test_added_tokens_inside_a_text_get_their_id(spark):
+    from tilegraph import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    texts = ["hello <|endoftext|> world", "<|endoftext|><|endoftext|>", "plain", "<|endoftext", ""]
+    want = [e.ids for e in t.encode_batch(texts, add_special_tokens=False)]
+    assert [list(map(int, i)) for i in bpe.byte_bpe().encode(texts, added=True)] == want
+    rows = packing.packed(docs_of(spark, [(1, texts[0])])).collect()
+    assert want[0] == [31373, 220, 50256, 995] and {r["doc_tokens"] for r in rows} == {5}
+
+
 def test_best_filling_is_best():
     rng = random.Random(7)
     for _ in range(300):

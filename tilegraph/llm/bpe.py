@@ -3,12 +3,15 @@
 A text is cut into an optional space plus a run of non-spaces, and runs of white
 space; no merge of the vocabulary crosses these cuts. New forms of a batch are
 encoded together in one call, known ones come from a table, so the cost of the
-merge loop follows the distinct forms rather than the text.
+merge loop follows the distinct forms rather than the text. Texts with an added
+token of the vocabulary file in them go to the `tokenizers` object instead, if
+asked for.
 """
 
 from __future__ import annotations
 
 import base64
+import json
 import re
 from functools import lru_cache
 
@@ -34,9 +37,14 @@ class _Numbered(dict):
 
 
 class ByteBPE:
-    def __init__(self, ranks_path: str, pattern: str):
+    def __init__(self, ranks_path: str, pattern: str, full_path: str | None = None):
         import tiktoken
 
+        self.full_path, self.full, self.added = full_path, None, None
+        if full_path is not None:
+            with open(full_path, encoding="utf-8") as f:
+                self.added = re.compile("|".join(re.escape(t["content"]) for t in json.load(f)["added_tokens"]) or "(?!)")
+
         with open(ranks_path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self.model = tiktoken.Encoding("bulk", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
@@ -75,8 +83,20 @@ class ByteBPE:
         if parts:
             self._add(np.concatenate(parts), np.fromiter(map(len, parts), np.int64, len(parts)))
 
-    def encode(self, texts: list[str | None]) -> list[np.ndarray]:
-        """uint32 ids of each text; null counts as empty."""
+    def _full(self, text: str) -> np.ndarray:
+        if self.full is None:
+            from tokenizers import Tokenizer
+
+            self.full = Tokenizer.from_file(self.full_path)
+        return np.array(self.full.encode(text, add_special_tokens=False).ids, np.uint32)
+
+    def encode(self, texts: list[str | None], added: bool = False) -> list[np.ndarray]:
+        """uint32 ids of each text; null counts as empty. With ``added``, added tokens inside a text get their own id."""
+        if added and self.added is not None:
+            whole = {i: self._full(t) for i, t in enumerate(texts) if t and self.added.search(t)}
+            if whole:
+                plain = self.encode([None if i in whole else t for i, t in enumerate(texts)])
+                return [whole.get(i, ids) for i, ids in enumerate(plain)]
         if self.n > _MOST_FORMS:
             self._clear()
         number = self.at.__getitem__
@@ -103,4 +123,5 @@ def byte_bpe(ranks_path: str | None = None, pattern: str | None = None) -> ByteB
     """The public 50k byte vocabulary by default; one instance a Python worker."""
     from tilegraph import _tokenizer_assets
 
-    return ByteBPE(ranks_path or _tokenizer_assets.path("byte_bpe_50k.tiktoken"), pattern or _tokenizer_assets.PATTERN)
+    full = _tokenizer_assets.path("byte_bpe_50k.json") if ranks_path is None else None
+    return ByteBPE(ranks_path or _tokenizer_assets.path("byte_bpe_50k.tiktoken"), pattern or _tokenizer_assets.PATTERN, full)

@@ -172,7 +172,7 @@ def _pack(window: int, pool: int, ranks_path: str | None):
                     held += len(texts[end] or "")
                     end += 1
                 rows = []
-                for i, ids in zip(ids_of[at:end], bpe.encode(texts[at:end]), strict=True):
+                for i, ids in zip(ids_of[at:end], bpe.encode(texts[at:end], added=True), strict=True):
                     rows += packer.add(i, np.append(ids, np.uint32(END_ID)))
                 yield from out(rows)
                 at = end
