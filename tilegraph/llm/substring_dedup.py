@@ -1,11 +1,11 @@
-"""Duplicate passages by relative Lempel-Ziv parsing against indexed reference blocks.
+"""Duplicate passages by a global join of window fingerprints over reference blocks.
 
 The corpus is dealt into reference blocks of whole documents. A block's index
 holds the fingerprints of its 13-word windows with the smallest document that has
-them. Documents are parsed greedily, left to right, into factors: the longest
-runs whose every window some block's index knows from a smaller doc_id. A factor
-of at least 13 words is a duplicate span; windows that straddle two factors are
-judged like all others, so nothing is lost at factor boundaries.
+them. A window is marked if some block has it from a smaller doc_id, and runs of
+marked windows, whose references may differ, are merged into duplicate spans.
+This stands in for relative Lempel-Ziv parsing: no document is factored against a
+phrase index, so there are no factor boundaries to test again.
 
 Blocks are not compared pair by pair. Equal windows have the same anchor, the
 smallest of the 4-word hashes inside them, so a first exchange of one hash per
