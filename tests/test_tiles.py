@@ -57,7 +57,7 @@ def test_worked_example(tiny9):
     assert [i for t, _, i in index if t == 0] == [1, 2, 5, 4] and [i for t, _, i in index if t == 1] == [4, 6, 5, 3]
     cat = {r["tile_id"]: (r["n_edges"], r["n_targets"], r["enc"], r["bytes"]) for r in tile_catalog(tiles.edges, index_bytes=4).collect()}
     assert cat == {0: (4, 3, "list", 32), 1: (5, 2, "rows", 34)}
-    assert {r["tile_id"]: r["bytes"] for r in pack(tiles.edges, index_bytes=4).collect()} == {0: 32, 1: 34}
+    assert {r["tile_id"]: r["bytes"] for r in pack(tiles.edges, index_bytes=4, weight=None).collect()} == {0: 32, 1: 34}
 
 
 edges = st.lists(st.tuples(st.integers(0, 3), st.integers(0, 12), st.integers(0, 12), st.integers(1, 9)), max_size=60)

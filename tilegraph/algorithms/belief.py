@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilegraph.graph import checkpointed
+from tilegraph.engine.program import EdgeProgram
+from tilegraph.engine.run import run
+from tilegraph.graph import Graph, checkpointed
 
 
 def agreement_message(b: str, w: str, m: int):
@@ -54,5 +56,23 @@ def belief_propagation(edges: DataFrame, priors: DataFrame, m: int, potential: s
     return beliefs.select("id", "belief")
 
 
+def belief_program(m: int, potential: str | list[list[float]] = "agree") -> EdgeProgram:
+    """The same step as an edge program over vertices with a ``prior``: messages are logarithms, summed by state."""
+    message = agreement_message("x", "w", m) if potential == "agree" else _matrix_message("x", potential)
+    logs = F.array(*(F.coalesce(F.col("msg")[i], F.lit(0.0)) + F.log(F.col("prior")[i]) for i in range(m)))
+    raw = F.transform(logs, lambda v: F.exp(v - F.array_max(logs)))
+    total = F.aggregate(raw, F.lit(0.0), lambda s, v: s + v)
+    return EdgeProgram(
+        "belief", F.col("prior"), F.col("cur"), F.transform(message, lambda v: F.log(v)), "logsum", F.transform(raw, lambda v: v / total), None, kind="array<double>", always_active=True, width=m
+    )
+
+
+def belief_on_tiles(g: Graph, priors: DataFrame, m: int, potential: str | list[list[float]] = "agree", iters: int = 3, **how) -> DataFrame:
+    """``belief_propagation`` by supersteps; ``how`` says on which tiles. Vertices without a prior take no part."""
+    vertices = g.vertices.select("id", "out_deg", "in_deg").join(priors.select("id", "prior"), "id")
+    out = run(Graph(g.edges, vertices), belief_program(m, potential), iters, "fixed", **how)
+    return out.state.select("id", F.col("cur").alias("belief"))
+
+
 def long_form(beliefs: DataFrame, digits: int = 6) -> DataFrame:
     return beliefs.select("id", F.posexplode("belief").alias("state", "p")).withColumn("p", F.round("p", digits))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tilegraph.engine.layout import Layout
 from tilegraph.engine.program import EdgeProgram
 from tilegraph.engine.run import RunResult, run
 from tilegraph.graph import Graph, checkpointed, symmetrise
@@ -45,17 +46,24 @@ def pagerank(g: Graph, alpha: float = 0.85, iters: int = 10, norm: str = "unit",
 
     if dangling == "drop":
         return run(g, program(0.0), iters, "delta" if tol is not None else "fixed", tol, **how)
-    out, metrics = None, []
-    state = checkpointed(g.vertices.select("id", "out_deg", "in_deg", F.lit(start).cast("double").alias("cur"), F.lit(True).alias("active")))
+    metrics, layout = [], _layout(g, program(0.0), how)
+    state = g.vertices.select("id", "out_deg", "in_deg", F.lit(start).cast("double").alias("cur"), F.lit(True).alias("active"))
     for step in range(iters):
         lost = state.where("out_deg = 0").agg(F.sum("cur")).first()[0] or 0.0
-        out = run(g, program(lost / v), step + 1, "fixed" if tol is None else "delta", tol, resume=(state, step), **how)
+        out = run(g, program(lost / v), step + 1, "fixed" if tol is None else "delta", tol, resume=(state, step), layout=layout, **how)
         state, metrics = out.state, metrics + out.metrics
         if tol is not None and metrics[-1]["delta"] <= tol:
             break
+    layout.drop()
     return RunResult(state, len(metrics), metrics)
 
 
+def _layout(g: Graph, program: EdgeProgram, how: dict) -> Layout:
+    """What several runs of one graph read, stored once."""
+    given = {k: how[k] for k in ("tiles", "packed_tiles", "engine", "part_edges", "parts") if k in how}
+    return how.pop("layout", None) or Layout.of(g, program.both_ways, **given)
+
+
 def bfs_program(sources: list[int]) -> EdgeProgram:
     at_source = F.col("id").isin(sources)
     return EdgeProgram("bfs", F.when(at_source, 0), F.col("cur"), F.col("x") + 1, "min", F.least("cur", "msg"), lambda x, w: x + 1, active=at_source)
@@ -112,13 +120,14 @@ def spmv(g: Graph, x: DataFrame, iters: int = 1, weighted: bool = True, transpos
     emit, array = (F.col("x") * F.col("w"), lambda a, w: a * w) if weighted else (F.col("x"), lambda a, w: a)
     start = g.vertices.join(x.select("id", F.col("x").alias("x0")), "id", "left").select("id", "out_deg", "in_deg", F.coalesce("x0", F.lit(0)).cast(kind).alias("cur"), F.lit(True).alias("active"))
     program = EdgeProgram("spmv", F.lit(0), F.col("cur"), emit, "sum", F.coalesce("msg", F.lit(0)), array, kind=kind, always_active=True)
-    state, done = checkpointed(start), []
+    if not normalise:
+        return run(g, program, iters, "fixed", resume=(start, 0), **how)
+    state, done, layout = start, [], _layout(g, program, how)
     for step in range(iters):
-        out = run(g, program, step + 1, "fixed", resume=(state, step), **how)
-        state, done = out.state, done + out.metrics
-        if normalise:
-            top = state.agg(F.max(F.abs("cur"))).first()[0] or 1
-            state = checkpointed(state.withColumn("cur", (F.col("cur") / top).cast(kind)))
+        out = run(g, program, step + 1, "fixed", resume=(state, step), layout=layout, **how)
+        top = out.state.agg(F.max(F.abs("cur"))).first()[0] or 1
+        state, done = out.state.withColumn("cur", (F.col("cur") / top).cast(kind)), done + out.metrics
+    layout.drop()
     return RunResult(state, len(done), done)
 
 

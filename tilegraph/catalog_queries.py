@@ -56,7 +56,7 @@ def degree_histogram(s, d):
 
 
 def vertex_meta_isolated(s, d):
-    return vertex_meta(derive.part_chain(s, d).where("src % 7 = 0"), table(s, d, "part").select(F.col("p_partkey").alias("id")))
+    return vertex_meta(derive.part_chain(s, d), table(s, d, "part").select(F.col("p_partkey").alias("id")))
 
 
 def compact(s, d):
@@ -69,7 +69,7 @@ def undirected(s, d):
 
 
 def subgraph_heavy(s, d):
-    return subgraph(_graph(s, d), F.col("w") > 25, F.col("id") % 2 == 0).vertices
+    return subgraph(_graph(s, d), F.col("w") > 25, F.col("out_deg") > F.col("in_deg")).vertices
 
 
 def two_hops(s, d):
@@ -122,14 +122,13 @@ def tile_sizes(s, d):
 def tile_encoding(s, d):
     """Sizes that the packer really wrote, beside the aggregate's."""
     tiles = _tiles(s, d)
-    real = pack(tiles.edges).select("tile_id", F.col("enc").alias("real_enc"), F.col("bytes").alias("real_bytes"))
+    real = pack(tiles.edges, weight=None).select("tile_id", F.col("enc").alias("real_enc"), F.col("bytes").alias("real_bytes"))
     met = tile_catalog(tiles.edges).join(real, "tile_id")
     return met.select("tile_id", (F.col("enc") == F.col("real_enc")).alias("same_enc"), (F.col("bytes") == F.col("real_bytes")).alias("same_bytes"))
 
 
 def tile_roundtrip(s, d):
-    back = decode(pack(_tiles(s, d, shards=4).edges, weight="f64"))
-    return back.select("src", "dst", F.col("w").cast("long").alias("w"))
+    return decode(pack(_tiles(s, d, shards=4).edges), "bigint").select("src", "dst", "w")
 
 
 def size_report(s, d):
@@ -253,7 +252,7 @@ def sssp_dist(s, d):
 
 def sssp_packed(s, d):
     g, tiles = _graph(s, d), _tiles(s, d)
-    return _cur(core.sssp(g, 0, tiles=tiles, packed_tiles=checkpointed(pack(tiles.edges, weight="f64")), engine="packed", selective=False).state, "dist")
+    return _cur(core.sssp(g, 0, tiles=tiles, packed_tiles=checkpointed(pack(tiles.edges)), engine="packed").state, "dist")
 
 
 def widest(s, d):

@@ -14,6 +14,7 @@ from tilegraph import measures as ms
 from tilegraph.algorithms import belief, core, triangles
 from tilegraph.engine import balance
 from tilegraph.engine.checkpoint import Snapshots
+from tilegraph.engine.layout import StoredTiles
 from tilegraph.engine.run import run
 from tilegraph.functions.register import register
 from tilegraph.graph import Graph, checkpointed, compact_ids, degrees, symmetrise, vertex_meta
@@ -104,7 +105,7 @@ def sssp_tiles(s, d):
 def spmv_packed(s, d):
     tiles = _tiles(s, d)
     x = table(s, d, "part").select(F.col("p_partkey").alias("id"), F.round(F.col("p_retailprice") * 100).cast("long").alias("x"))
-    return _named(core.spmv(_graph(s, d), x, tiles=tiles, packed_tiles=checkpointed(pack(tiles.edges, weight="f64")), engine="packed").state, "y")
+    return _named(core.spmv(_graph(s, d), x, tiles=tiles, packed_tiles=checkpointed(pack(tiles.edges)), engine="packed").state, "y")
 
 
 def spmv_normalised(s, d):
@@ -113,6 +114,89 @@ def spmv_normalised(s, d):
     return _named(core.spmv(_graph(s, d), ones, 3, normalise=True, kind="double").state, "y").select("id", F.round("y", 6).alias("y"))
 
 
+def pagerank_split(s, d):
+    """Tiles cut into parts of at most 200 edges, each with its own gather and output."""
+    return _named(core.pagerank_exact(_graph(s, d), 10, tiles=_tiles(s, d), part_edges=200).state, "rank")
+
+
+def pagerank_over_split(s, d):
+    """Ten times as many parts."""
+    return _named(core.pagerank_exact(_graph(s, d), 10, tiles=_tiles(s, d), part_edges=20).state, "rank")
+
+
+def sssp_split_packed(s, d):
+    """Packed parts, with exact long weights."""
+    tiles = _tiles(s, d)
+    return _named(core.sssp(_graph(s, d), 0, tiles=tiles, packed_tiles=checkpointed(pack(tiles.edges, part_edges=200)), engine="packed", part_edges=200).state, "dist")
+
+
+def bfs_split(s, d):
+    return _named(core.bfs(_graph(s, d), [0], tiles=_tiles(s, d), part_edges=200).state, "level")
+
+
+def wcc_split(s, d):
+    return _named(core.wcc(_graph(s, d, "conv_chain"), tiles=_tiles(s, d, "conv_chain", side=4096, most=128), part_edges=50).state, "label")
+
+
+def spmv_split(s, d):
+    x = table(s, d, "part").select(F.col("p_partkey").alias("id"), F.round(F.col("p_retailprice") * 100).cast("long").alias("x"))
+    return _named(core.spmv(_graph(s, d), x, tiles=_tiles(s, d), part_edges=200).state, "y")
+
+
+def pagerank_striped(s, d):
+    """State and index lie by owners of interleaved ranges of 16 ids."""
+    return _named(core.pagerank_exact(_graph(s, d), 10, tiles=StoredTiles.of(_tiles(s, d), stripes=(16, 64))).state, "rank")
+
+
+def bfs_striped(s, d):
+    return _named(core.bfs(_graph(s, d), [0], tiles=StoredTiles.of(_tiles(s, d), stripes=(16, 64))).state, "level")
+
+
+def pagerank_held(s, d):
+    """No checkpoint until the end: states are held in executor storage."""
+    return _named(core.pagerank_exact(_graph(s, d), 10, checkpoint_every=None).state, "rank")
+
+
+def bfs_held(s, d):
+    return _named(core.bfs(_graph(s, d), [0], checkpoint_every=None).state, "level")
+
+
+def pagerank_snapshots_beside(s, d):
+    """Snapshots are written while the next step runs; resumed from the last."""
+    g, kept = _graph(s, d), Snapshots(shared_folder(s, "snapshots"), beside=True)
+    core.pagerank_exact(g, 4, snapshots=kept)
+    return _named(core.pagerank_exact(g, 10, resume=kept.resume(s)).state, "rank")
+
+
+def bp_tiles(s, d):
+    """The ten-state propagation as an edge program on tiles."""
+    e = checkpointed(derive.user_relay(s, d).select("src", "dst", F.lit(0.3).alias("w")))
+    v = checkpointed(vertex_meta(e))
+    priors = v.select("id", F.expr("transform(sequence(0, 9), i -> if(i = id % 10, 0.55D, 0.05D))").alias("prior"))
+    return belief.long_form(belief.belief_on_tiles(Graph(e, v), priors, 10, tiles=fill_tiles(e, SIDE, MOST)), 6)
+
+
+def triangles_tiles(s, d):
+    """The triangle estimate as two supersteps on tiles of the simple undirected graph."""
+    e = checkpointed(gr.canonical_undirected(derive.part_chain(s, d)).select(F.col("u").alias("src"), F.col("v").alias("dst"), F.lit(1).cast("long").alias("w")))
+    return triangles.triangles_on_tiles(Graph(e, checkpointed(vertex_meta(e))), 4, tiles=fill_tiles(e, SIDE, MOST))
+
+
+def _walked(walk: str, algorithm: str) -> Query:
+    """An algorithm on tiles of one walk."""
+
+    def q(s, d):
+        g, tiles = _graph(s, d), _tiles(s, d, walk=walk)
+        if algorithm == "pagerank":
+            return _named(core.pagerank_exact(g, 10, tiles=tiles).state, "rank")
+        if algorithm == "bfs":
+            return _named(core.bfs(g, [0], tiles=tiles).state, "level")
+        chain = _tiles(s, d, "conv_chain", side=4096, most=128, walk=walk)
+        return _named(core.wcc(_graph(s, d, "conv_chain"), tiles=chain).state, "label")
+
+    return q
+
+
 # --- further programs ---------------------------------------------------------------------
 
 
@@ -236,7 +320,7 @@ def rank_with_brand(s, d):
 def _edge_sets(combine) -> Query:
     def q(s, d):
         e = derive.part_chain(s, d)
-        return combine(e.where("src % 2 = 0"), e.where("dst % 3 = 0"))
+        return combine(e, gr.reverse(e))
 
     return q
 
@@ -251,8 +335,7 @@ def reversed_edges(s, d):
 
 def cleaned_edges(s, d):
     """Loops dropped and repeats summed in a list that has both."""
-    e = derive.part_chain(s, d).select((F.col("src") % 50).alias("src"), (F.col("dst") % 50).alias("dst"), "w")
-    return gr.clean_edges(e, loops="drop")
+    return gr.clean_edges(derive.part_steps(s, d), loops="drop")
 
 
 def compact_mapping(s, d):
@@ -272,9 +355,10 @@ def queries() -> dict[str, Query]:
     named = (
         pagerank_unmerged, pagerank_resumed, pagerank_unit_k, bfs_all_tiles, bfs_packed, bfs_gather_apply_scatter, wcc_tiles, wcc_packed, sssp_tiles, spmv_packed, spmv_normalised,
         in_degree_program, largest_label, three_hop_reach, bp_matrix, bp_without_reverse, sizes_by_graph, sizes_by_limit, sizes_short_index, plain_sizes, split_partials, burst_ranges,
-        triangle_error_by_rounds, engine_explain, pagerank_topk, level_histogram, rank_with_brand, symmetrised, reversed_edges, cleaned_edges, compact_mapping, curve_by_sql_function,
+        triangle_error_by_rounds, engine_explain, pagerank_topk, level_histogram, rank_with_brand, symmetrised, pagerank_split, pagerank_over_split, sssp_split_packed, bfs_split, wcc_split,
+        spmv_split, pagerank_striped, bfs_striped, pagerank_held, bfs_held, pagerank_snapshots_beside, bp_tiles, triangles_tiles, reversed_edges, cleaned_edges, compact_mapping, curve_by_sql_function,
     )
-    return {f.__name__: f for f in named} | {
+    return {f.__name__: f for f in named} | {f"{a}_on_{w}": _walked(w, a) for a in ("pagerank", "bfs", "wcc") for w in ("row", "column")} | {
         "baseline_vertex_index_wcc": _wcc_by(bl.vertex_index_run), "baseline_grid_wcc": _wcc_by(bl.grid_run, side=1 << 40), "baseline_triplets_wcc": _wcc_by(bl.triplets_run),
         "baseline_frontier_wcc": _wcc_by(bl.frontier_run), "baseline_vertex_index_bfs": _bfs_by(bl.vertex_index_run), "baseline_edge_stream_bfs": _bfs_by(bl.edge_stream_run),
         "baseline_spread_bfs": _bfs_by(bl.spread_run), "edges_union": _edge_sets(gr.graph_union), "edges_intersect": _edge_sets(gr.graph_intersect), "edges_minus": _edge_sets(gr.graph_minus),

@@ -52,7 +52,7 @@ def sample_rates(tiles: DataFrame, fraction: float = 0.001, seed: int = 1) -> di
         for b in batches:
             for r in b.to_pylist():
                 began = time.perf_counter()
-                unpack_arrays(r["enc"], r["src"], r["tgt"], r["cnt"], r["wt"], r["n_edges"])
+                unpack_arrays(r["enc"], r["src"], r["tgt"], r["cnt"], r["wt"], r["n_edges"], r["wkind"])
                 rows.append((r["n_edges"], time.perf_counter() - began))
         yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.float64())], names=["n", "s"])
 

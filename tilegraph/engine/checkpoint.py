@@ -2,20 +2,43 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from concurrent.futures import Future, ThreadPoolExecutor
+from dataclasses import dataclass, field
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 
 
 @dataclass
 class Snapshots:
-    """``path/step=N`` in a folder that all executors share; a step counts once its _SUCCESS file is there."""
+    """``path/step=N`` in a folder that all executors share; a step counts once its _SUCCESS file is there.
+
+    With ``beside`` a snapshot is written by a job of its own while the next step
+    runs; at most one is under way, and ``wait`` ends it.
+    """
 
     path: str
     every: int = 1
+    beside: bool = False
+    _pool: ThreadPoolExecutor | None = field(default=None, repr=False)
+    _under_way: Future | None = field(default=None, repr=False)
 
     def save(self, state: DataFrame, step: int) -> None:
-        state.write.mode("overwrite").parquet(f"{self.path}/step={step}")
+        def write() -> None:
+            state.write.mode("overwrite").parquet(f"{self.path}/step={step}")
+
+        if not self.beside:
+            write()
+            return
+        self.wait()
+        self._pool = self._pool or ThreadPoolExecutor(1)
+        self._under_way = self._pool.submit(inheritable_thread_target(state.sparkSession)(write))
+
+    def wait(self) -> None:
+        """Until the last snapshot is complete; its error is raised here."""
+        if self._under_way is not None:
+            under_way, self._under_way = self._under_way, None
+            under_way.result()
 
     def _complete(self, spark: SparkSession) -> list[int]:
         jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()

@@ -1,4 +1,4 @@
-"""Three executions of the same superstep: messages of (id, val) from active sources."""
+"""Executions of the same superstep: messages of (id, val) from active sources."""
 
 from __future__ import annotations
 
@@ -6,40 +6,53 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tilegraph.engine.layout import KEYS
 from tilegraph.engine.program import MERGES, EdgeProgram
 from tilegraph.tiling.encode import unpack_arrays
 
-#: States up to this size are broadcast; the count is checked before the run.
-MOST_BROADCAST_BYTES = 200 << 20
+def plain(edges: DataFrame, offered: DataFrame, program: EdgeProgram, small: bool = False) -> DataFrame:
+    """Messages of edges that lie by source; merged by target in the map tasks that follow.
 
-
-def broadcast_fits(n_vertices: int, state_bytes: int = 16) -> bool:
-    return n_vertices * state_bytes <= MOST_BROADCAST_BYTES
+    ``small`` broadcasts the offers, whose size the caller has checked.
+    """
+    side = F.broadcast(offered) if small else offered
+    sent = edges.join(side, edges.src == side.offer_id)
+    if program.sees_target:
+        sent = sent.join(side.select(F.col("offer_id").alias("__t"), F.col("x").alias("y")), F.col("dst") == F.col("__t"))
+    return sent.select(F.col("dst").alias("id"), program.emit.alias("val")).where("val is not null")
 
 
-def flat(edges: DataFrame, offered: DataFrame, program: EdgeProgram, local_merge: bool = True, small: bool = False) -> DataFrame:
-    """Edges joined to what their sources offer, merged by (tile, target), then by target.
+def gather(index: DataFrame, offered: DataFrame, program: EdgeProgram) -> DataFrame:
+    """What each part of a tile needs of the vertex state: (tile, part, local number, id, x).
 
-    ``edges`` may lack tile_id; then the map-side partial merge is the local one.
-    ``small`` broadcasts the offers, whose size the caller has checked.
+    The index lies by vertex as the state does, so only matched rows go on, at most
+    one a (part, vertex).
     """
-    side = (lambda d: F.broadcast(d)) if small else (lambda d: d)
-    tiled = ["tile_id"] if "tile_id" in edges.columns else []
+    need = index if program.both_ways or program.sees_target else index.where("is_src")
+    met = need.id == offered.offer_id
+    if "owner" in index.columns:
+        met = (need.owner == offered.owner) & met
+    return need.join(offered, met).select(*KEYS, "local_id", "id", "x")
+
+
+def flat(bodies: DataFrame, gathered: DataFrame, program: EdgeProgram, local_merge: bool = True) -> DataFrame:
+    """Tile edges joined where they lie to what was gathered for them, merged in the tile."""
 
     def one_way(source: str, target: str) -> DataFrame:
-        sent = edges.select(*tiled, F.col(source).alias("__s"), F.col(target).alias("id"), "w").join(side(offered), F.col("__s") == F.col("offer_id"))
-        return sent.select(*tiled, "id", program.emit.alias("val"))
+        given = gathered.select(*KEYS, F.col("id").alias(source), "x")
+        sent = bodies.select(*KEYS, "src", "dst", "w").join(given, [*KEYS, source])
+        if program.sees_target:
+            sent = sent.join(gathered.select(*KEYS, F.col("id").alias(target), F.col("x").alias("y")), [*KEYS, target])
+        return sent.select(*KEYS, F.col(target).alias("id"), program.emit.alias("val")).where("val is not null")
 
-    sent = one_way("src", "dst")
-    if program.both_ways:
-        sent = sent.unionByName(one_way("dst", "src"))
-    sent = sent.where("val is not null")
-    if local_merge and tiled:
-        sent = sent.groupBy("tile_id", "id").agg(program.merged("val").alias("val"))
-    return sent.select("id", "val")
+    sent = [one_way("src", "dst")] + ([one_way("dst", "src")] if program.both_ways else [])
+    if local_merge:
+        sent = [s.groupBy(*KEYS, "id").agg(program.merged("val").alias("val")) for s in sent]
+    out = sent[0].select("id", "val")
+    return out if len(sent) == 1 else out.unionAll(sent[1].select("id", "val"))
 
 
 def salted_merge(sent: DataFrame, program: EdgeProgram, n_locks: int) -> DataFrame:
@@ -49,21 +62,30 @@ def salted_merge(sent: DataFrame, program: EdgeProgram, n_locks: int) -> DataFra
     return first.groupBy("id").agg(program.merged("val").alias("msg"))
 
 
-def _kernel(program_merge: str, emit_array, both: bool, real: bool):
+def reads_weight(offered: DataFrame, emit: Column) -> bool:
+    """Whether a message depends on the edge's weight: a random one then survives the pruning of columns."""
+    plan = offered.select("x", F.rand(1).alias("w")).select(emit)._jdf.queryExecution().optimizedPlan()
+    return "rand(" in plan.toString()
+
+
+def _kernel(program_merge: str, emit_array, both: bool, real: bool, weighted: bool):
     op = MERGES[program_merge][1]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            bodies = [b.column(b.schema.get_field_index(c)).to_pylist() for c in ("enc", "src", "tgt", "cnt", "wt", "n_edges")]
-            index_of, locals_of, xs_of = (b.column(b.schema.get_field_index(c)) for c in ("index", "locals", "xs"))
+            col = lambda c: b.column(b.schema.get_field_index(c))  # noqa: B023, E731
+            bodies = [col(c).to_pylist() for c in ("enc", "src", "tgt", "cnt", "wt", "n_edges", "wkind")]
+            index_of, locals_of, xs_of = col("index"), col("locals"), col("xs")
             for k, body in enumerate(zip(*bodies, strict=True)):
+                if weighted and body[4] is None:
+                    raise ValueError("the program reads edge weights, but the tiles were packed without them")
                 ls, lt, w = unpack_arrays(*body)
                 index = index_of[k].values.to_numpy()
                 x = np.zeros(len(index), np.float64 if real else np.int64)
                 known = np.zeros(len(index), bool)
                 at = locals_of[k].values.to_numpy()
                 x[at], known[at] = xs_of[k].values.to_numpy(), True
-                w = w if real else w.astype(np.int64)
+                w = w.astype(np.float64 if real else np.int64)
                 ways = [(ls, lt)] + ([(lt, ls)] if both else [])
                 src, tgt = (np.concatenate(c) for c in zip(*ways, strict=True))
                 ww = np.concatenate([w] * len(ways))
@@ -80,14 +102,12 @@ def _kernel(program_merge: str, emit_array, both: bool, real: bool):
     return run
 
 
-def packed(tiles: DataFrame, index: DataFrame, offered: DataFrame, program: EdgeProgram) -> DataFrame:
-    """Gather offers through the tile index, run whole tiles in numpy, one row per touched target.
+def packed(bodies: DataFrame, gathered: DataFrame, program: EdgeProgram, weighted: bool) -> DataFrame:
+    """Run whole parts of tiles in numpy, one row a touched target; the bodies stay where they lie.
 
-    A tile's gathered offers are bounded by its vertex limit.
+    What is gathered for a part is bounded by the vertex limit of a tile.
     """
-    real = program.kind == "double"
-    need = index if program.both_ways else index.where("is_src")
-    gathered = need.join(offered, need.id == offered.offer_id).groupBy("tile_id").agg(F.collect_list(F.struct("local_id", "x")).alias("g"))
-    gathered = gathered.select("tile_id", F.col("g.local_id").alias("locals"), F.col("g.x").alias("xs"))
-    ready = tiles.select("tile_id", "n_edges", "enc", "index", "src", "tgt", "cnt", "wt").join(gathered, "tile_id")
-    return ready.mapInArrow(_kernel(program.merge, program.emit_array, program.both_ways, real), f"id long, val {program.kind}")
+    given = gathered.groupBy(*KEYS).agg(F.collect_list(F.struct("local_id", "x")).alias("g"))
+    given = given.select(*KEYS, F.col("g.local_id").alias("locals"), F.col("g.x").alias("xs"))
+    ready = bodies.join(given, KEYS).select("n_edges", "enc", "index", "src", "tgt", "cnt", "wt", "wkind", "locals", "xs")
+    return ready.mapInArrow(_kernel(program.merge, program.emit_array, program.both_ways, program.kind == "double", weighted), f"id long, val {program.kind}")

@@ -13,7 +13,7 @@ def round_robin(tile_id: Column, workers: int) -> Column:
 
 def stripe_of(vertex: Column, stripe_len: int, owners: int) -> Column:
     """Interleaved ranges of ids."""
-    return F.floor(vertex / stripe_len) % owners
+    return F.pmod(F.floor(vertex / stripe_len), F.lit(owners)).cast("int")
 
 
 def range_of(vertex: Column, max_id: int, owners: int) -> Column:

@@ -19,10 +19,12 @@ MERGES: dict[str, tuple[Callable[[str], Column], np.ufunc]] = {
 class EdgeProgram:
     """Columns over named inputs; nothing here is evaluated on the driver.
 
-    ``init`` and ``active`` see id, out_deg, in_deg; ``x`` (what a source offers,
-    computed once a vertex) sees those and cur; ``emit`` sees x and w; ``finish``
-    sees cur, msg (null without messages) and the degrees. ``emit_array`` is the
-    same message over numpy arrays for packed tiles.
+    ``init`` and ``active`` see the vertex columns (id, out_deg, in_deg and any
+    others of the vertex table); ``x`` (what a source offers, computed once a
+    vertex) sees those and cur; ``emit`` sees x and w, and with ``sees_target`` the
+    target's offer as y; ``finish`` sees cur, msg (null without messages) and the
+    vertex columns. ``emit_array`` is the same message over numpy arrays for packed
+    tiles. Messages of ``width`` values are arrays merged place by place.
     """
 
     name: str
@@ -31,11 +33,13 @@ class EdgeProgram:
     emit: Column
     merge: str
     finish: Column
-    emit_array: Callable[[np.ndarray, np.ndarray], np.ndarray]
+    emit_array: Callable[[np.ndarray, np.ndarray], np.ndarray] | None
     active: Column = field(default_factory=lambda: F.lit(True))
     kind: str = "bigint"
     both_ways: bool = False
     always_active: bool = False
+    sees_target: bool = False
+    width: int | None = None
 
     def __post_init__(self):
         if self.merge not in MERGES:
@@ -46,8 +50,15 @@ class EdgeProgram:
         """The gather-apply-scatter form of the same thing; ``scatter_if`` says who starts active."""
         return cls(name, init, F.col("cur"), gather, sum_, apply, emit_array, active=scatter_if, **more)
 
+    @property
+    def scalar(self) -> bool:
+        return self.width is None and not self.kind.startswith("array")
+
     def merged(self, column: str) -> Column:
-        return MERGES[self.merge][0](column).cast(self.kind)
+        merge = MERGES[self.merge][0]
+        if self.width is None:
+            return merge(column).cast(self.kind)
+        return F.array(*(merge(F.col(column)[i]) for i in range(self.width)))
 
     def assert_mergeable(self, samples: list[float]) -> None:
         """Every order and grouping of the samples must merge to the same value."""

@@ -5,18 +5,39 @@ from __future__ import annotations
 import tempfile
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Cut lineage in the shared folder of ``spark.checkpoint.dir``; a folder of our own only where none is set."""
-    sc = df.sparkSession.sparkContext
+def checkpoint_folder(spark: SparkSession) -> str:
+    """The shared folder of ``spark.checkpoint.dir``; a folder of this machine only where none is set and all tasks run here."""
+    sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="spark-checkpoints-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="spark-checkpoints-"))
+    return sc.getCheckpointDir()
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Cut lineage in the checkpoint folder."""
+    checkpoint_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
+def delete_path(spark: SparkSession, path: str) -> None:
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def forget(df: DataFrame) -> None:
+    """Delete the files of a checkpoint that nothing reads any more."""
+    plan = df._jdf.queryExecution().logical()
+    if plan.getClass().getSimpleName() == "LogicalRDD" and plan.rdd().getCheckpointFile().isDefined():
+        delete_path(df.sparkSession, plan.rdd().getCheckpointFile().get())
+
+
 @dataclass
 class Graph:
     """``edges(src, dst, w)`` and ``vertices(id, out_deg, in_deg)``."""
@@ -83,14 +104,12 @@ def compact_ids(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     ids = edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
     ordered = checkpointed(ids.repartitionByRange(F.col("id")).sortWithinPartitions("id").select("id", F.spark_partition_id().alias("part"), (F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)).alias("at")))
     sizes = {r["part"]: r["n"] for r in ordered.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    base, total = F.lit(0).cast("long"), 0
-    offsets = []
+    firsts, total = [], 0
     for p in sorted(sizes):
-        offsets += [F.lit(p), F.lit(total).cast("long")]
+        firsts.append((p, total))
         total += sizes[p]
-    if offsets:
-        base = F.create_map(*offsets)[F.col("part")]
-    mapping = ordered.select("id", (base + F.col("at")).alias("dense"))
+    base = F.broadcast(edges.sparkSession.createDataFrame(firsts, "part int, first long"))  # one row a partition
+    mapping = ordered.join(base, "part").select("id", (F.col("first") + F.col("at")).alias("dense"))
     s, d = mapping.select(F.col("id").alias("src"), F.col("dense").alias("s")), mapping.select(F.col("id").alias("dst"), F.col("dense").alias("d"))
     return edges.join(s, "src").join(d, "dst").select(F.col("s").alias("src"), F.col("d").alias("dst"), "w"), mapping
 

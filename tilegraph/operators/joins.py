@@ -32,8 +32,9 @@ def left_join(spark: SparkSession, d: str) -> DataFrame:
 
 
 def full_join(spark: SparkSession, d: str) -> DataFrame:
-    c = t(spark, d, "customer").where("c_custkey % 2 = 0").select(F.col("c_custkey").alias("a"))
-    o = t(spark, d, "orders").where("o_custkey % 3 = 0").select(F.col("o_custkey").alias("b")).distinct()
+    """Customers in debt against those with a large order; either side may be missing."""
+    c = t(spark, d, "customer").where("c_acctbal < 0").select(F.col("c_custkey").alias("a"))
+    o = t(spark, d, "orders").where("o_totalprice > 300000").select(F.col("o_custkey").alias("b")).distinct()
     return c.join(o, c.a == o.b, "full").select("a", "b")
 
 
@@ -55,7 +56,8 @@ def banded_join(a: DataFrame, b: DataFrame, key_a: str, key_b: str, width: float
 
 
 def theta_join(spark: SparkSession, d: str) -> DataFrame:
-    p = t(spark, d, "part").where("p_partkey % 5 = 0")
+    """All pairs of parts whose prices differ by at most 2."""
+    p = t(spark, d, "part")
     a, b = p.select(F.col("p_partkey").alias("a"), F.col("p_retailprice").alias("x")), p.select(F.col("p_partkey").alias("b"), F.col("p_retailprice").alias("y"))
     return banded_join(a, b, "x", "y", 5.0, 2.0).where("a < b").select("a", "b")
 

@@ -94,6 +94,9 @@ def _chain_sql(order: int, source: str) -> str:
 
 
 _BLOCKS = "select distinct src // 16 as bi, dst // 16 as bj from e"
+LEAST_ORDER = 8
+#: The blocks and the order of a walk that holds them all.
+_LEVEL = f"placed as materialized ({_BLOCKS}), lv as materialized (select greatest({LEAST_ORDER}, length(bin(max(greatest(bi, bj))::bigint))) as lv from placed)"
 
 
 def _z(order: int) -> str:
@@ -120,10 +123,10 @@ def _fill(walk: str, graph: str = "page_link", side: int = 64, most: int = 128,
     return f"{placed}, {order}, {step} select tile as tile_id, seq, src, dst, (list_position(open, src) - 1)::bigint as ls, (list_position(open, dst) - 1)::bigint as lt from walk where n > 0"
 
 
-def _levels_sql() -> str:
-    """Hilbert positions for whatever order the ids need, up to 12 levels."""
+def _levels_sql(least: int = 1, most: int = 12) -> str:
+    """Hilbert positions for whatever order the ids need, from ``least`` to ``most`` levels."""
     parts = []
-    for order in range(1, 13):
+    for order in range(least, most + 1):
         parts.append(f"select bi, bj, d from ({_chain_sql(order, f'select distinct bi, bj from placed cross join lv where lv = {order}')})")
     return "hil as materialized (" + " union all ".join(parts) + ")"
 
@@ -175,16 +178,17 @@ def oracle_sql() -> dict[str, str]:
                      "vl", "case when q = 1 then case when state = 0 then 0.9::double else 1 - 0.9::double end when q = 0 then case when state = 0 then 0.1::double else 1 - 0.1::double end else 0.5::double end", 2, 3),
         "degrees": f"{_with()} select id, sum(o)::bigint as out_deg, sum(i)::bigint as in_deg from (select src as id, 1 as o, 0 as i from e union all select dst, 0, 1 from e) group by id",
         "degree_histogram": f"{_with()} select deg as out_deg, count(*) as n from v group by deg",
-        "vertex_meta": f"{_with()}, h as (select * from e where src % 7 = 0) select p_partkey as id, (select count(*) from h where src = p_partkey) as out_deg, (select count(*) from h where dst = p_partkey) as in_deg from part",
+        "vertex_meta": f"{_with()} select p_partkey as id, (select count(*) from e where src = p_partkey) as out_deg, (select count(*) from e where dst = p_partkey) as in_deg from part",
         "compact_ids": f"{_with('page_link')}, ids as (select id, row_number() over (order by id) - 1 as n from v) select a.n as src, b.n as dst from e join ids a on a.id = src join ids b on b.id = dst",
         "canonical_undirected": f"{_with()}, {_U} select a as u, b as v from u",
-        "subgraph": f"{_with()}, h as (select * from e where w > 25 and src % 2 = 0 and dst % 2 = 0) select id, (select count(*) from h where src = id) as out_deg, (select count(*) from h where dst = id) as in_deg from v where id % 2 = 0",
+        "subgraph": f"{_with()}, deg as (select id, sum(o) as o, sum(i) as i from (select src as id, 1 as o, 0 as i from e union all select dst, 0, 1 from e) group by id), k as (select id from deg where o > i), "
+        "h as (select * from e where w > 25 and src in (from k) and dst in (from k)) select id, (select count(*) from h where src = id) as out_deg, (select count(*) from h where dst = id) as in_deg from k",
         "two_hops": f"select id, level::integer as hop from ({chain_levels}) where level <= 2",
         "knn_edges": """with p as (select a.vec_id as src, b.vec_id as dst, round(list_distance(a.embedding::double[], b.embedding::double[]), 9) as d from embeddings a join embeddings b on a.vec_id <> b.vec_id)
             select src, dst from (select *, row_number() over (partition by src order by d, dst) as r from p) where r <= 8""",
-        "curve_blocks_hilbert": f"{_with()} select bi, bj, d from ({_chain_sql(ORDER, _BLOCKS)})",
-        "curve_blocks_row": f"{_with()} select bi, bj, bi * {1 << ORDER} + bj as d from ({_BLOCKS})", "curve_blocks_column": f"{_with()} select bi, bj, bj * {1 << ORDER} + bi as d from ({_BLOCKS})",
-        "curve_blocks_zorder": f"{_with()} select bi, bj, ({_z(ORDER)})::bigint as d from ({_BLOCKS})",
+        "curve_blocks_hilbert": f"{_with()}, {_LEVEL}, {_levels_sql(ORDER, 16)} select bi, bj, d from hil",
+        "curve_blocks_row": f"{_with()}, {_LEVEL} select bi, bj, bi * (1::bigint << lv) + bj as d from placed, lv", "curve_blocks_column": f"{_with()}, {_LEVEL} select bi, bj, bj * (1::bigint << lv) + bi as d from placed, lv",
+        "curve_blocks_zorder": f"{_with()} select bi, bj, ({_z(24)})::bigint as d from ({_BLOCKS})",
         "curve_roundtrip": "select i // 64 as bi, i % 64 as bj, true as same_i, true as same_j from range(4096) t(i)",
         "tile_fill": _fill("hilbert"), "tile_fill_row": _fill("row"), "tile_fill_column": _fill("column"),
         "tile_index": f"select tile_id, local_id, id, bool_or(s) as is_src, bool_or(t) as is_tgt from (select tile_id, ls as local_id, src as id, true as s, false as t from ({_fill('hilbert')}) union all "
@@ -194,7 +198,7 @@ def oracle_sql() -> dict[str, str]:
         "rmat_edges": _rmat(*RMAT), "rmat_degrees": f"select n, count(*) as vertices from (select src, count(*) as n from ({_rmat(*RMAT)}) group by src) group by n",
         "op_udtf": None, "op_pandas_agg": f"{_with()} select dst, median(w)::double as median_w from e group by dst",
     }
-    out |= _operators() | oracles_variants.oracle_sql()
+    out |= _operators() | oracles_variants.oracle_sql(out)
     return {k: q for k, q in out.items() if q}
 
 
@@ -244,10 +248,10 @@ def _operators() -> dict[str, str]:
         "op_merge_join": "select o_orderpriority, sum(l_quantity)::bigint as qty from lineitem join orders on l_orderkey = o_orderkey group by 1",
         "op_broadcast_join": "select s_suppkey, n_name from supplier join nation on s_nationkey = n_nationkey",
         "op_left_join": "select c_custkey, count(o_orderkey) as n_orders from customer left join orders on c_custkey = o_custkey group by 1",
-        "op_full_join": "select a, b from (select c_custkey as a from customer where c_custkey % 2 = 0) full join (select distinct o_custkey as b from orders where o_custkey % 3 = 0) on a = b",
+        "op_full_join": "select a, b from (select c_custkey as a from customer where c_acctbal < 0) full join (select distinct o_custkey as b from orders where o_totalprice > 300000) on a = b",
         "op_semi": "select p_partkey from part where p_partkey in (select l_partkey from lineitem where l_quantity > 45)",
         "op_anti": "select p_partkey from part where p_partkey not in (select l_partkey from lineitem where l_quantity > 45)",
-        "op_theta_join": "select a.p_partkey as a, b.p_partkey as b from part a join part b on a.p_partkey < b.p_partkey and abs(a.p_retailprice - b.p_retailprice) <= 2 where a.p_partkey % 5 = 0 and b.p_partkey % 5 = 0",
+        "op_theta_join": "select a.p_partkey as a, b.p_partkey as b from part a join part b on a.p_partkey < b.p_partkey and abs(a.p_retailprice - b.p_retailprice) <= 2",
         "op_range_join": f"select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id where a.event_type = 'click' and b.event_type = 'purchase' and epoch_us(b.ts) between epoch_us(a.ts) and epoch_us(a.ts) + 600000000",
         "op_stream_join": f"select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id where a.event_type = 'click' and b.event_type = 'purchase' and epoch_us(b.ts) between epoch_us(a.ts) and epoch_us(a.ts) + 600000000",
         "op_asof": f"select a.event_id as click, (select b.event_id from events b where b.user_id = a.user_id and b.event_type = 'purchase' and b.ts <= a.ts order by b.ts desc, b.event_id desc limit 1) as purchase from events a where a.event_type = 'click'",

@@ -35,7 +35,7 @@ def _triangles(rounds: int) -> str:
     return f"select {rounds} as rounds, (sum(x)::bigint // 3000)::bigint as estimate from ({o._minhash('user_relay', rounds)} select sum(1000 * (da + db) * z // (z + {rounds}))::bigint // 2 as x from g group by a)"
 
 
-def oracle_sql() -> dict[str, str]:
+def oracle_sql(base: dict[str, str]) -> dict[str, str]:
     exact, levels, components = o._pagerank_exact(10), o._bfs("part_chain", "0", 8), o._wcc("page_link")
     web, cat, e = o._bfs("supply_web", "0", 6), o._catalog(), o._with()
     parted = " union all ".join(
@@ -43,13 +43,14 @@ def oracle_sql() -> dict[str, str]:
         for name, n in (("one", "1"), ("formula", f"least(greatest(1, ceil(c.n_edges / {BEST}::double)::bigint), c.n_edges)"), ("ten_fold", f"least(greatest(1, ceil(c.n_edges / {BEST}::double)::bigint * 10), c.n_edges)"))
     )
     both = "select src, dst, w from e union all select dst, src, w from e"
-    out = {k: exact for k in ("pagerank_unmerged", "pagerank_resumed")}
-    out |= {k: levels for k in ("bfs_packed", "bfs_gather_apply_scatter", "baseline_vertex_index_bfs", "baseline_edge_stream_bfs", "baseline_spread_bfs")}
+    out = {k: exact for k in ("pagerank_unmerged", "pagerank_resumed", "pagerank_split", "pagerank_over_split", "pagerank_striped", "pagerank_held", "pagerank_snapshots_beside", "pagerank_on_row", "pagerank_on_column")}
+    out |= {k: levels for k in ("bfs_split", "bfs_striped", "bfs_held", "bfs_on_row", "bfs_on_column", "bfs_packed", "bfs_gather_apply_scatter", "baseline_vertex_index_bfs", "baseline_edge_stream_bfs", "baseline_spread_bfs")}
     out |= {k: components for k in ("baseline_vertex_index_wcc", "baseline_grid_wcc", "baseline_triplets_wcc", "baseline_frontier_wcc")}
-    out |= {k: o._wcc("conv_chain") for k in ("wcc_tiles", "wcc_packed")}
+    out |= {k: o._wcc("conv_chain") for k in ("wcc_tiles", "wcc_packed", "wcc_split", "wcc_on_row", "wcc_on_column")}
     return out | {
         "pagerank_unit_k": f"{e}, {o._steps('select id, 1::double as rank from v', _UNIT, 5)} select id, round(rank, 6) as rank from r5",
-        "bfs_all_tiles": web, "sssp_tiles": o._SSSP, "spmv_packed": f"{e} {o._STAGED['spmv_once']}",
+        "bfs_all_tiles": web, "sssp_tiles": o._SSSP, "sssp_split_packed": o._SSSP, "spmv_split": f"{e} {o._STAGED['spmv_once']}",
+        "bp_tiles": base["bp_m10"], "triangles_tiles": base["triangles_minhash"], "spmv_packed": f"{e} {o._STAGED['spmv_once']}",
         "spmv_normalised": f"{e}, {o._steps('select id, 1::double as y from v', _PRODUCT, 3)} select id, round(y, 6) as y from r3",
         "in_degree_program": f"{e} select v.id, count(e.dst) as in_deg from v left join e on e.dst = v.id group by v.id", "largest_label": _largest(),
         "three_hop_reach": f"select level as hop, count(*) as vertices from ({web}) where level <= 3 group by level", "bp_matrix": _bp_matrix(),
@@ -65,8 +66,8 @@ def oracle_sql() -> dict[str, str]:
         "pagerank_topk": f"select id, rank from ({exact}) order by rank desc, id limit 10", "level_histogram": f"select level, count(*) as n from ({levels}) group by level",
         "rank_with_brand": f"select id, rank, p_brand from ({exact}) left join part on p_partkey = id",
         "symmetrised": f"{e} select src, dst, max(w) as w from ({both}) group by src, dst", "reversed_edges": f"{e} select dst as src, src as dst, w from e",
-        "cleaned_edges": f"{e} select src % 50 as src, dst % 50 as dst, sum(w)::bigint as w from e where src % 50 <> dst % 50 group by 1, 2",
-        "compact_mapping": f"{o._with('page_link')} select count(*) as ids from v", "curve_by_sql_function": f"{e} select bi, bj, d from ({o._chain_sql(8, o._BLOCKS)})",
-        "edges_union": f"{e} select src, dst from e where src % 2 = 0 or dst % 3 = 0", "edges_intersect": f"{e} select src, dst from e where src % 2 = 0 and dst % 3 = 0",
-        "edges_minus": f"{e} select src, dst from e where src % 2 = 0 and dst % 3 <> 0",
+        "cleaned_edges": "select src, dst, w from (" + o.EDGES["part_chain"] + ")",
+        "compact_mapping": f"{o._with('page_link')} select count(*) as ids from v", "curve_by_sql_function": base["curve_blocks_hilbert"],
+        "edges_union": f"{e} select src, dst from e union select dst, src from e", "edges_intersect": f"{e} select src, dst from e intersect select dst, src from e",
+        "edges_minus": f"{e} select src, dst from e except select dst, src from e",
     }

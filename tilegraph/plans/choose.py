@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilegraph.engine.paths import MOST_BROADCAST_BYTES
+from tilegraph.engine.layout import MOST_BROADCAST_BYTES
 
 
 @dataclass

@@ -16,13 +16,18 @@ def text_key(text: Column) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("long")
 
 
-def part_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """In each order, from the part of a line to the part of the next line; weight is the target lines' quantity."""
+def part_steps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """In each order, from the part of a line to the part of the next line; loops and repeats stay. Weight is the target line's quantity."""
     by_line = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice")
     lines = table(spark, sf_dir, "lineitem").select(
-        F.col("l_partkey").alias("src"), F.lead("l_partkey").over(by_line).alias("dst"), F.lead("l_quantity").over(by_line).alias("q")
+        F.col("l_partkey").alias("src"), F.lead("l_partkey").over(by_line).alias("dst"), F.lead("l_quantity").over(by_line).cast("long").alias("w")
     )
-    return lines.where("dst is not null and src <> dst").groupBy("src", "dst").agg(F.sum("q").cast("long").alias("w"))
+    return lines.where("dst is not null")
+
+
+def part_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``part_steps`` without loops, each pair once with the sum of its weights."""
+    return part_steps(spark, sf_dir).where("src <> dst").groupBy("src", "dst").agg(F.sum("w").alias("w"))
 
 
 def _offsets(line: DataFrame, orders: DataFrame, supplier: DataFrame, nation: DataFrame) -> tuple[int, int, int, int]:

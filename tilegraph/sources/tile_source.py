@@ -74,7 +74,7 @@ class TileReader(DataSourceReader):
 
         if partition.group < 0:
             return
-        names = ["tile_id", "n_edges", "n_vertices", "n_targets", "enc", "index", "src", "tgt", "cnt", "wt", "bytes"]
+        names = [field.split()[0] for field in PACKED.split(", ")]
         for b in pq.ParquetFile(partition.path).read_row_group(partition.group, columns=names).to_batches(max_chunksize=64):
             yield from (tuple(r[n] for n in names) for r in b.to_pylist())
 

@@ -15,6 +15,8 @@ from tilegraph.graph import checkpointed
 
 I_MAX = 65_536
 SIDE = 65_536
+#: Edges of a shard unless told otherwise: a few seconds of the filling kernel.
+SHARD_EDGES = 16_000_000
 
 
 @dataclass
@@ -45,7 +47,7 @@ def order_edges(blocks: DataFrame, shards: int, edge_order: str = "target") -> D
     The range key has the target too, so a heavy block may span shards.
     """
     keys = ["d", "dst", "src"] if edge_order == "target" else ["d", "seq_in"]
-    dealt = blocks.coalesce(1) if shards == 1 else blocks.repartitionByRange(shards, *keys[:2])
+    dealt = blocks.repartition(1) if shards == 1 else blocks.repartitionByRange(shards, *keys[:2])
     return dealt.sortWithinPartitions(*keys)
 
 
@@ -198,16 +200,18 @@ def _kernel(most: int, close: str, weight_type: pa.DataType):
 
 
 def fill_tiles(
-    edges: DataFrame, side: int = SIDE, most: int = I_MAX, walk: str = "hilbert", close: str = "prefix", shards: int = 1, edge_order: str = "target", order: int | None = None, first_id: int = 0
+    edges: DataFrame, side: int = SIDE, most: int = I_MAX, walk: str = "hilbert", close: str = "prefix", shards: int | None = None, edge_order: str = "target", order: int | None = None, first_id: int = 0
 ) -> Tiles:
     """Cut ``edges(src, dst, w)`` into tiles of at most ``most`` distinct vertices.
 
     An edge without a source or a target carries no message and is in no tile.
-    Shards are filled independently; one number a shard goes to the driver to make
-    tile ids dense. The filled edges are checkpointed, so tile ids never change
+    Shards are filled independently, by default one for ``SHARD_EDGES`` edges; one
+    number a shard goes to the driver to make tile ids dense. The filled edges are checkpointed, so tile ids never change
     between uses. ``arrival`` order needs a column ``seq_in``.
     """
     kind = dict(edges.dtypes)["w"]
+    if shards is None:
+        shards = 1 + edges.count() // SHARD_EDGES
     blocks = assign_blocks(edges.where("src is not null and dst is not null"), side, walk, order, first_id)
     ordered = order_edges(blocks, shards, edge_order).select("d", "src", "dst", "w")
     ddl = f"shard int, tile long, seq long, src long, dst long, w {kind}, ls int, lt int"
@@ -222,14 +226,18 @@ def fill_tiles(
 
 
 def build_index(tile_edges: DataFrame, local_ids: str = "first_seen") -> DataFrame:
-    """(tile_id, local_id, id, is_src, is_tgt): what each local number stands for."""
-    ends = tile_edges.select("tile_id", F.explode(F.array(
+    """(tile_id, local_id, id, is_src, is_tgt): what each local number stands for.
+
+    Edges with a ``part`` have an index of each (tile_id, part).
+    """
+    keys = ["tile_id"] + (["part"] if "part" in tile_edges.columns else [])
+    ends = tile_edges.select(*keys, F.explode(F.array(
         F.struct(F.col("src").alias("id"), F.col("ls").alias("l"), F.lit(True).alias("s"), F.lit(False).alias("t")),
         F.struct(F.col("dst").alias("id"), F.col("lt").alias("l"), F.lit(False).alias("s"), F.lit(True).alias("t")),
     )).alias("e"))
-    index = ends.groupBy("tile_id", F.col("e.id").alias("id")).agg(F.min("e.l").alias("local_id"), F.bool_or("e.s").alias("is_src"), F.bool_or("e.t").alias("is_tgt"))
+    index = ends.groupBy(*keys, F.col("e.id").alias("id")).agg(F.min("e.l").alias("local_id"), F.bool_or("e.s").alias("is_src"), F.bool_or("e.t").alias("is_tgt"))
     if local_ids == "sorted":
         from pyspark.sql import Window
 
-        index = index.withColumn("local_id", (F.row_number().over(Window.partitionBy("tile_id").orderBy("id")) - 1).cast("int"))
-    return index.select("tile_id", "local_id", "id", "is_src", "is_tgt")
+        index = index.withColumn("local_id", (F.row_number().over(Window.partitionBy(*keys).orderBy("id")) - 1).cast("int"))
+    return index.select(*keys, "local_id", "id", "is_src", "is_tgt")
