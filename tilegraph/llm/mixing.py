@@ -14,10 +14,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tilegraph.llm.common import checkpointed
+
 #: Leaves up to this number are broadcast to the documents; beyond it they are joined.
 MOST_BROADCAST_LEAVES = 20_000
 
 LEVELS = ("__domain", "__lang", "__source")
+#: Steps of two hexadecimal digits by which the end of a leaf's prefix is narrowed down.
+DIGITS = 2
 
 
 def default_domain() -> Column:
@@ -69,8 +73,13 @@ def water_fill(children: DataFrame, parents: list[str], order: list[str]) -> Dat
 
 
 def leaf_grants(leaves: DataFrame, weights: dict[str, dict[str, int]], budget_percent: int, max_epochs: int) -> DataFrame:
-    """(domain, lang, source, tokens, grant) from (.., tokens): three rounds of ``water_fill``."""
-    capped = leaves.withColumn("cap", F.col("tokens") * max_epochs)
+    """(domain, lang, source, tokens, grant) from (.., tokens): three rounds of ``water_fill``.
+
+    A leaf with a weight of 0 on its way to the root can take nothing, so nothing
+    of it counts as capacity of its ancestors.
+    """
+    open_way = [_weight(level, weights.get(level.strip("_"), {})) > 0 for level in LEVELS]
+    capped = leaves.withColumn("cap", F.when(open_way[0] & open_way[1] & open_way[2], F.col("tokens") * max_epochs).otherwise(0))
     total = leaves.agg(F.expr(f"cast(coalesce(sum(tokens), 0) * {budget_percent} div 100 as bigint)").alias("budget"))
     budgets, parents = total, []
     for level in LEVELS:
@@ -84,60 +93,83 @@ def leaf_grants(leaves: DataFrame, weights: dict[str, dict[str, int]], budget_pe
 
 
 def _order_key(seed: int, epoch: Column) -> Column:
-    return F.md5(F.concat_ws(":", F.lit(seed), epoch, F.coalesce(F.col("__doc").cast("string"), F.lit("null"))))
+    """Place in the order of an epoch: rows of one doc_id follow each other by text."""
+    drawn = F.md5(F.concat_ws(":", F.lit(seed), epoch, F.coalesce(F.col("__doc").cast("string"), F.lit("null"))))
+    return F.concat(drawn, F.col("__digest"))
+
+
+def _cut(narrow: DataFrame) -> DataFrame:
+    """(levels, __below, __upto): the part of an epoch a leaf takes ends in the range ``__below`` at the key ``__upto``.
+
+    The running sum of tokens is walked digit by digit: a leaf has at most 256
+    partial sums a step, and only the rows of its last range are sorted.
+    """
+    at, found = narrow.where("__part > 0").withColumns({"__below": F.lit(""), "__before": F.lit(0).cast("long")}), None
+    edge = [F.col(k) == F.col(f"e{k}") for k in LEVELS]
+    for digits in range(1, DIGITS + 1):
+        sums = at.groupBy(*LEVELS, "__part", "__before", F.substring("__key", 1, 2 * digits).alias("__range")).agg(F.sum("__tokens").alias("t"))
+        run = Window.partitionBy(*LEVELS).orderBy("__range").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+        over = sums.withColumn("upto", F.col("__before") + F.sum("t").over(run)).where("upto > __part")
+        found = over.groupBy(*LEVELS).agg(F.min_by(F.struct("__range", (F.col("upto") - F.col("t")).alias("before")), "__range").alias("e"))
+        found = checkpointed(found.select(*(F.col(k).alias(f"e{k}") for k in LEVELS), F.col("e.__range").alias("__edge"), F.col("e.before").alias("__start")))
+        at = narrow.where("__part > 0").join(found, [*edge, F.col("__key").startswith(F.col("__edge"))]).withColumnRenamed("__start", "__before").drop(*(f"e{k}" for k in LEVELS))
+    peers = Window.partitionBy(*LEVELS).orderBy("__key").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    fits = at.withColumn("__sum", F.col("__before") + F.sum("__tokens").over(peers)).where("__sum <= __part")
+    last = fits.groupBy(*LEVELS).agg(F.max("__key").alias("__upto"))
+    named = found.select(*(F.col(f"e{k}").alias(k) for k in LEVELS), F.col("__edge").alias("__below"))
+    return named.join(last, list(LEVELS), "left")
+
+
+def _free(name: str, taken: list[str]) -> str:
+    while name.lower() in {t.lower() for t in taken}:
+        name += "_"
+    return name
 
 
 def mixed(
     docs: DataFrame, weights: dict[str, dict[str, int]] | None = None, budget_percent: int = 60, max_epochs: int = 2, seed: int = 7,
     domain: Column | None = None, tokens: Column | None = None,
 ) -> DataFrame:
-    """Rows of ``docs`` repeated by epoch, all columns as they were, plus __epoch and __tokens.
+    """Rows of ``docs`` repeated by epoch, all columns as they were, plus __epoch, __tokens and the three levels.
 
     ``weights`` has integers (0 to 1,000,000) by key for "domain", "lang" and
-    "source"; "*" is the default, 1 unless given. The budget is ``budget_percent``
-    of all tokens. A leaf takes grant div tokens whole epochs, then documents of
-    the next epoch while their running sum fits in the remainder. Null keys form
-    the leaf "none"; a null or empty text has no tokens and is taken with every
-    epoch begun before the prefix ends. Ties in the seeded order fall to doc_id and
-    text, and repeated rows count each. An empty table gives an empty result.
-    Sums are merged before they shuffle and the running sum uses 4096 ranges of
-    the seeded order, so only one range of each leaf is ever sorted.
+    "source"; "*" is the default, 1 unless given; 0 shuts a subtree out. The budget
+    is ``budget_percent`` of all tokens. A leaf takes grant div tokens whole epochs,
+    then documents of the next epoch while their running sum fits in the remainder.
+    Null keys form the leaf "none"; a null or empty text has no tokens and is taken
+    with every epoch begun before the prefix ends. Rows equal in doc_id and text
+    are taken together or not at all, and count each. An added column whose name
+    ``docs`` has already gets an underscore behind it. An empty table gives an empty
+    result. Passes after the first read a narrow table of keys and token counts.
     """
-    rows = docs.withColumns(
-        {
-            "__domain": F.coalesce(domain if domain is not None else default_domain(), F.lit("none")),
-            "__lang": F.coalesce("lang", F.lit("none")), "__source": F.coalesce("source", F.lit("none")),
-            "__tokens": tokens if tokens is not None else default_tokens(), "__doc": F.col("doc_id").cast("long"),
-        }
-    )
-    leaves = rows.groupBy(*LEVELS).agg(F.sum("__tokens").alias("tokens"))
-    granted = leaf_grants(leaves, weights or {}, budget_percent, max_epochs)
-    whole = F.when(F.col("tokens") > 0, F.expr("grant div tokens")).otherwise(F.lit(max_epochs)).cast("long")
+    keys = {
+        "__domain": F.coalesce(domain if domain is not None else default_domain(), F.lit("none")),
+        "__lang": F.coalesce("lang", F.lit("none")), "__source": F.coalesce("source", F.lit("none")),
+        "__tokens": (tokens if tokens is not None else default_tokens()).cast("long"), "__doc": F.col("doc_id").cast("long"), "__digest": F.md5(F.coalesce("text", F.lit(""))),
+    }
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("__row"), *(v.alias(k) for k, v in keys.items()))
+    narrow = checkpointed(rows.drop("__row"))
+    leaves = narrow.groupBy(*LEVELS).agg(F.sum("__tokens").alias("tokens"))
+    granted = checkpointed(leaf_grants(leaves, weights or {}, budget_percent, max_epochs))
+    shut = _weight("__domain", (weights or {}).get("domain", {})) * _weight("__lang", (weights or {}).get("lang", {})) * _weight("__source", (weights or {}).get("source", {})) == 0
+    whole = F.when(shut, 0).when(F.col("tokens") > 0, F.expr("grant div tokens")).otherwise(F.lit(max_epochs)).cast("long")
     plan = granted.select(*(F.col(k).alias(f"p{k}") for k in LEVELS), whole.alias("__whole"), F.when(F.col("tokens") > 0, F.col("grant") % F.col("tokens")).otherwise(0).alias("__part"))
     on_plan = [F.col(k) == F.col(f"p{k}") for k in LEVELS]
-    small = plan.count() <= MOST_BROADCAST_LEAVES
-    near = (lambda d: F.broadcast(d)) if small else (lambda d: d)
-
-    keyed = rows.join(near(plan), on_plan).drop(*(f"p{k}" for k in LEVELS)).withColumn("__key", _order_key(seed, F.col("__whole")))
-    keyed = keyed.withColumn("__range", F.substring("__key", 1, 3))
-    sums = keyed.where("__part > 0").groupBy(*LEVELS, "__part", "__range").agg(F.sum("__tokens").alias("t"))
-    run = Window.partitionBy(*LEVELS).orderBy("__range").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    edge = sums.withColumn("upto", F.sum("t").over(run)).where("upto > __part").groupBy(*LEVELS).agg(
-        F.min_by(F.struct(F.col("__range").alias("edge"), (F.col("upto") - F.col("t")).alias("before")), "__range").alias("e")
-    )
-    edge = edge.select(*(F.col(k).alias(f"e{k}") for k in LEVELS), F.col("e.edge").alias("__edge"), F.col("e.before").alias("__before"))
-    on_edge = [F.col(k) == F.col(f"e{k}") for k in LEVELS]
-    met = keyed.join(near(edge), on_edge, "left").drop(*(f"e{k}" for k in LEVELS))
-    below = (F.col("__part") > 0) & (F.col("__range") < F.coalesce("__edge", F.lit("g")))
+    near = (lambda d: F.broadcast(d)) if granted.count() <= MOST_BROADCAST_LEAVES else (lambda d: d)
 
-    at_edge = met.where((F.col("__part") > 0) & (F.col("__range") == F.col("__edge")))
-    within = Window.partitionBy(*LEVELS).orderBy("__key", "__doc", "text").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    prefix = at_edge.withColumn("__sum", F.col("__before") + F.sum("__tokens").over(within)).where("__sum <= __part").drop("__sum")
+    def placed(df: DataFrame) -> DataFrame:
+        return df.join(near(plan), on_plan).drop(*(f"p{k}" for k in LEVELS)).withColumn("__key", _order_key(seed, F.col("__whole")))
 
-    copies = met.withColumn("__n", F.col("__whole") + F.when(below, 1).otherwise(0)).where("__n > 0")
-    copies = copies.withColumn("__epoch", F.explode(F.sequence(F.lit(0).cast("long"), F.col("__n") - 1))).drop("__n")
-    out = copies.unionByName(prefix.withColumn("__epoch", F.col("__whole")))
-    return out.select(*docs.columns, "__epoch", "__tokens", *LEVELS)
+    cut = checkpointed(_cut(placed(narrow))).select(*(F.col(k).alias(f"c{k}") for k in LEVELS), "__below", "__upto")
+    met = placed(rows).join(near(cut), [F.col(k) == F.col(f"c{k}") for k in LEVELS], "left")
+    begun = (F.col("__part") > 0) & ((F.col("__key") < F.col("__below")) | (F.col("__key") <= F.col("__upto")))
+    copies = met.withColumn("__n", F.col("__whole") + F.when(begun, 1).otherwise(0)).where("__n > 0")
+    copies = copies.withColumn("__epoch", F.explode(F.sequence(F.lit(0).cast("long"), F.col("__n") - 1)))
+    out, added = [F.col("__row").getField(c).alias(c) for c in docs.columns], []
+    for name in ("__epoch", "__tokens", *LEVELS):
+        added.append(_free(name, [*docs.columns, *added]))
+        out.append(F.col(name).alias(added[-1]))
+    return copies.select(*out)
 
 
 #: The production mix of the query.
@@ -152,45 +184,52 @@ def op5_mixing(spark, sf_dir: str) -> DataFrame:
     )
 
 
-def _level_sql(level: str, keys: list[str], parents: list[str], budgets: str) -> str:
+def _case(level: str, weights: dict[str, dict[str, int]]) -> str:
+    given = weights.get(level, {})
+    whens = " ".join(f"when '{k}' then {w}" for k, w in given.items() if k != "*")
+    return f"(case {level} {whens} else {given.get('*', 1)} end)" if whens else f"({given.get('*', 1)})"
+
+
+def _level_sql(level: str, keys: list[str], parents: list[str], budgets: str, weights: dict[str, dict[str, int]]) -> str:
     by = f"partition by {', '.join(parents)}" if parents else ""
     order = f"order by cap::double / greatest(w, 1), {level}"
     join = f"join {budgets} using ({', '.join(parents)})" if parents else f"cross join {budgets}"
     k = ", ".join(keys)
-    weight = {
-        "domain": "case domain when 'd0' then 4 when 'd1' then 3 when 'd2' then 2 when 'd3' then 1 else 1 end",
-        "lang": "case lang when 'en' then 5 when 'de' then 2 when 'fr' then 2 when 'es' then 1 else 1 end",
-        "source": "1",
-    }[level]
     return f"""
-{level}_sums as (select {k}, sum(cap)::hugeint as cap, sum(tokens)::hugeint as tokens, ({weight})::hugeint as w from leaves group by {k}),
+{level}_sums as (select {k}, sum(cap)::hugeint as cap, sum(tokens)::hugeint as tokens, {_case(level, weights)}::hugeint as w from leaves group by {k}),
 {level}_ranked as (select *, coalesce(sum(cap) over ({by} {order} rows between unbounded preceding and 1 preceding), 0) as before,
   sum(w) over ({by} {order} rows between current row and unbounded following) as w_left,
   row_number() over ({by} {order}) as n from {level}_sums {join}),
-{level}_open as (select *, min(case when greatest(budget - before, 0) * w < cap * w_left then n end) over ({by}) as first from {level}_ranked),
-{level}_fill as (select {k}, cap, tokens, case when first is null or n < first then cap
-  else least(cap, max(case when n = first then greatest(budget - before, 0) end) over ({by}) * w // max(case when n = first then w_left end) over ({by})) end as budget
+{level}_open as (select *, min(case when w > 0 and greatest(budget - before, 0) * w < cap * w_left then n end) over ({by}) as first from {level}_ranked),
+{level}_fill as (select {k}, cap, tokens, case when w = 0 then 0 when first is null or n < first then cap
+  else least(cap, max(case when n = first then greatest(budget - before, 0) end) over ({by}) * w // greatest(max(case when n = first then w_left end) over ({by}), 1)) end as budget
   from {level}_open)"""
 
 
-OP5_SQL = f"""
+def mixing_sql(weights: dict[str, dict[str, int]], percent: int = 60, epochs: int = 2) -> str:
+    """The registered query with other weights, for DuckDB."""
+    open_way = " and ".join(f"{_case(level, weights)} > 0" for level in ("domain", "lang", "source"))
+    return f"""
 with d as (select doc_id, coalesce(case when regexp_extract(source, '([0-9]{{1,9}})$', 1) <> ''
     then 'd' || (cast(regexp_extract(source, '([0-9]{{1,9}})$', 1) as bigint) % 4) else 'none' end, 'none') as domain,
   coalesce(lang, 'none') as lang, coalesce(source, 'none') as source, text,
   cast(ceil(coalesce(length(text), 0) / 4) as bigint) as n_tokens from documents),
-leaves as (select domain, lang, source, sum(n_tokens)::hugeint as tokens, 2 * sum(n_tokens)::hugeint as cap from d group by all),
-root as (select coalesce(sum(tokens), 0) * 60 // 100 as budget from leaves),
-{_level_sql("domain", ["domain"], [], "root")},
+leaves as (select *, case when {open_way} then {epochs} * tokens else 0 end as cap from (select domain, lang, source, sum(n_tokens)::hugeint as tokens from d group by all)),
+root as (select coalesce(sum(tokens), 0) * {percent} // 100 as budget from leaves),
+{_level_sql("domain", ["domain"], [], "root", weights)},
 domain_budget as (select domain, budget from domain_fill),
-{_level_sql("lang", ["domain", "lang"], ["domain"], "domain_budget")},
+{_level_sql("lang", ["domain", "lang"], ["domain"], "domain_budget", weights)},
 lang_budget as (select domain, lang, budget from lang_fill),
-{_level_sql("source", ["domain", "lang", "source"], ["domain", "lang"], "lang_budget")},
-plan as (select domain, lang, source, case when tokens > 0 then budget // tokens else 2 end as whole,
+{_level_sql("source", ["domain", "lang", "source"], ["domain", "lang"], "lang_budget", weights)},
+plan as (select domain, lang, source, case when not ({open_way}) then 0 when tokens > 0 then budget // tokens else {epochs} end as whole,
   case when tokens > 0 then budget % tokens else 0 end as part from source_fill),
 keyed as (select d.*, whole, part, sum(n_tokens) over (partition by domain, lang, source
-  order by md5('7:' || whole || ':' || coalesce(doc_id::varchar, 'null')), doc_id, text rows unbounded preceding) as upto
+  order by md5('7:' || whole || ':' || coalesce(doc_id::varchar, 'null')) || md5(coalesce(text, '')) range unbounded preceding) as upto
   from d join plan using (domain, lang, source)),
 copies as (select doc_id, domain, lang, source, n_tokens, whole + case when part > 0 and upto <= part then 1 else 0 end as n from keyed)
 select doc_id, domain, lang, source, e.epoch::bigint as epoch, n_tokens
 from copies, lateral (select unnest(range(0, n::bigint)) as epoch) e
 """
+
+
+OP5_SQL = mixing_sql(WEIGHTS)
