@@ -187,6 +187,36 @@ def test_mix_prefix_and_epochs(spark):
     assert mixing.mixed(df.limit(0)).count() == 0
 
 
+def test_mix_with_closed_subtrees_equals_its_sql(spark):
+    """Weights of 0 shut leaves, languages and domains out; what they cannot take goes to the others."""
+    import duckdb
+
+    rng = random.Random(11)
+    rows = [(i, f"site{rng.randint(0, 7)}", rng.choice(["en", "de", "fr", None]), "x" * rng.randint(0, 400)) for i in range(300)] + [(7, "site1", "en", "again")] * 3
+    df = spark.createDataFrame(rows, "doc_id long, source string, lang string, text string")
+    con = duckdb.connect()
+    con.execute("create table documents (doc_id bigint, source varchar, lang varchar, text varchar)")
+    con.executemany("insert into documents values (?, ?, ?, ?)", rows)
+    for weights in (
+        {"domain": {"d0": 0, "d1": 3}, "lang": {"de": 0}, "source": {"site2": 0, "site6": 5}},
+        {"domain": {"d2": 2, "*": 0}, "lang": {"en": 1, "*": 0}},
+        {"source": {"*": 0}},
+    ):
+        got = [(r["doc_id"], r["__source"], r["__epoch"]) for r in mixing.mixed(df, weights, 60, 2).collect()]
+        want = [(r[0], r[3], r[4]) for r in con.execute(mixing.mixing_sql(weights, 60, 2)).fetchall()]
+        assert sorted(got) == sorted(want)
+    least = sum(-(-len(r[3]) // 4) for r in rows)
+    open_tokens = sum(-(-len(r[3]) // 4) for r in rows if r[1] in ("site2", "site6") and r[2] == "en")
+    taken = mixing.mixed(df, {"domain": {"d2": 2, "*": 0}, "lang": {"en": 1, "*": 0}}, 100, 2).agg({"__tokens": "sum"}).first()[0]
+    assert abs(taken - min(least, 2 * open_tokens)) <= 200  # the budget goes as far as open leaves reach, but for a document a leaf
+
+
+def test_mix_keeps_columns_of_the_same_names(spark):
+    df = spark.createDataFrame([(1, "site1", "en", "some text", 5, "mine", 9)], "doc_id long, source string, lang string, text string, __tokens long, __domain string, __epoch int")
+    r = mixing.mixed(df, None, 100, 1).first().asDict()
+    assert (r["__tokens"], r["__domain"], r["__epoch"]) == (5, "mine", 9) and (r["__tokens_"], r["__domain_"], r["__epoch_"]) == (3, "d1", 0)
+
+
 def test_mixing_runs_no_python(spark):
     plan = mixing.mixed(docs_of(spark, AWKWARD), mixing.WEIGHTS)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", plan)
@@ -339,3 +369,33 @@ def test_typed_subscripted_and_parenthesised_literals():
 def test_all_literals_are_carried_through_names():
     text = "v0 = 'abcdefg'\n" + "".join(f"v{i} = v{i - 1} + 'abcdefg'\n" for i in range(1, 3000)) + "".join(f"pwd{i}_token = v2999\n" for i in range(3000))
     assert len(literals(text)) == 3000
+
+
+@pytest.mark.parametrize(
+    "text, literal",
+    [
+        ("pwd = `abcdefgh`", "abcdefgh"), ('pwd = """abc\ndefgh"""', "abc\ndefgh"), ('<add key="ClientPwd" value="abcdefgh"/>', "abcdefgh"), ("<password> abcdefgh </password>", "abcdefgh"),
+        ("db_pwd: |\n  line one\n  line two\nnext: 1", "line one\n  line two"), ("a" * 200 + '_pwd = "abcdefgh"', "abcdefgh"), ("--password=hunter2abc", "hunter2abc"),
+        ("DB_PWD=p@ss!word9", "p@ss!word9"), ("export CLIENT_KEY=abcXYZ12345", "abcXYZ12345"),
+    ],
+)
+def test_syntax_of_assigned_literals(text, literal):
+    assert literals(text) == [literal]
+
+
+def test_all_literals_of_a_long_concatenation():
+    text = "db_pwd = (" + " + ".join(f'"part{i:03d}"' for i in range(100)) + ")"
+    assert literals(text) == [f"part{i:03d}" for i in range(100)]
+
+
+@pytest.mark.parametrize("unit", ["a.-", '"', '= """ ', "pwd= ", "<a ", 'key="x" ', "a=(", "a=`b ", "b+", "a: b.", "a: |\n", "x-"])
+def test_scanning_is_linear(unit):
+    import time
+
+    began = time.perf_counter()
+    secrets.assigned_literals("a=" + unit * (200_000 // len(unit)))
+    assert time.perf_counter() - began < 10
+
+
+def test_contract_columns_come_first(spark):
+    assert secrets.secret_spans(docs_of(spark, [(1, "x")])).columns[:6] == ["doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans"]

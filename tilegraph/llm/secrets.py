@@ -1,8 +1,8 @@
 """Secret scan by assignment-aware lexing.
 
 Three base patterns are matched as stated by their kinds. On top of them every
-line that assigns is lexed into (name, value) pairs as in source code, JSON, YAML
-and ini files; names bound to a literal are remembered, so a later assignment
+line that assigns is lexed into (name, value) pairs as in source code (block and
+back-quoted strings too), JSON, YAML with block scalars, ini files and XML; names bound to a literal are remembered, so a later assignment
 from such a name, or a concatenation of names and literals, carries the literal
 on (a constant, propagated in text order). A literal is reported when the name
 it is finally bound to scores as sensitive.
@@ -23,19 +23,22 @@ _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{24,}")
 
-_STRING = r"""(?:[bBfFrRuU]{1,2}(?=["']))?(?:"(?:[^"\\\n]|\\.)*+"|'(?:[^'\\\n]|\\.)*+')"""
+_BLOCKS = r"""\"{3}((?:[^"\\]|\\.|"(?!""))*+)\"{3}|'{3}((?:[^'\\]|\\.|'(?!''))*+)'{3}"""
+_LINES = r""""((?:[^"\\\n]|\\.)*+)"|'((?:[^'\\\n]|\\.)*+)'|`((?:[^`\\\n]|\\.)*+)`"""
+_PREFIX = r"""(?:[bBfFrRuU]{1,2}(?=["']))?"""
+_STRING = _PREFIX + "(?:" + re.sub(r"\((?!\?)", "(?:", f"{_BLOCKS}|{_LINES}") + ")"
 _NAME = r"""[A-Za-z_$][\w$.]*+(?:\[["'][^"'\]\n]*+["']\])?"""
 _VALUE = rf"""(?:{_STRING}|{_NAME}|[0-9][\w.-]*+)"""
 _TYPE = r"""[A-Za-z_&*][\w.&*]*+(?:\[[^\]\n=]*+\]|<[^>\n=]*+>+)?(?:[ \t]*\|[ \t]*[\w.]++)*+\??"""
+#: A run of name characters is tried from its start only, so a text is read in one pass however long its names are.
 _PAIR = re.compile(
-    r"""(?:(?P<base>[A-Za-z_$][\w$.]{0,80}+)\[)?(?P<q>["']?)(?P<name>[A-Za-z_$][\w$.-]{0,80})(?P=q)[ \t]*+(?:\][ \t]*+)?"""
-    rf"""(?P<op>\??:[ \t]*(?P<type>{_TYPE})(?:[ \t]+=(?![=>])|=(?=["']))|=>|:=|=(?!=)|:(?![:/]))[ \t]*"""
+    r"""(?:(?<![\w$.])(?P<base>[A-Za-z_$][\w$.]*+)\[)?(?:(?P<q>["'])|(?<![\w$.-])[\d.-]*+)(?P<name>[A-Za-z_$][\w$.-]*+)(?(q)(?P=q))[ \t]*+(?:\][ \t]*+)?"""
+    rf"""(?P<op>\??:[ \t]*(?P<type>{_TYPE})(?:[ \t]+=(?![=>])|=(?=["'`]))|=>|:=|=(?!=)|:(?![:/]))[ \t]*"""
     rf"""(?P<value>(?:\(\s*)++{_VALUE}(?:\s*+(?:\+\s*+)?{_VALUE})*+|{_VALUE}(?:[ \t]*\+[ \t]*{_VALUE})*+)?""",
-    re.A,
-)
-_TERM = re.compile(
-    r"""(?:[bBfFrRuU]{1,2}(?=["']))?(?:"((?:[^"\\\n]|\\.)*)"|'((?:[^'\\\n]|\\.)*)')|([A-Za-z_$][\w$.]*)(?:\[["']([^"'\]\n]*)["']\])?|([0-9][\w.-]*)""", re.A
+    re.A | re.S,
 )
+_TERM = re.compile(rf"""{_PREFIX}(?:{_BLOCKS}|{_LINES})|([A-Za-z_$][\w$.]*+)(?:\[["']([^"'\]\n]*)["']\])?|([0-9][\w.-]*+)""", re.A | re.S)
+_NAME_AT, _KEY_AT, _NUMBER_AT = 6, 7, 8
 #: What may stand before a name on a line of a configuration file.
 _LEAD = re.compile(r"[ \t]*(?:[-*][ \t]+)?(?:(?:export|set|env|arg)[ \t]+)?", re.I)
 _COMMENT = re.compile(r"[ \t][#;].*|[ \t]//.*")
@@ -111,6 +114,51 @@ def _unquoted(text: str, m: re.Match) -> tuple[int, int] | None:
     return (start, start + len(value)) if value and not _CODE.fullmatch(value) and not _REFERENCE.fullmatch(value) else None
 
 
+#: A tag ends before the next bracket, so unclosed ones cost nothing.
+_TAG = re.compile(r"<([A-Za-z_][\w.:-]*+)([^<>]*+)>(?:([^<>]++)</([A-Za-z_][\w.:-]*+)\s*>)?")
+_ATTRIBUTE = re.compile(r"""([A-Za-z_][\w.:-]*+)\s*+=\s*+(?:"([^"]*+)"|'([^']*+)')""")
+#: Attributes that name the value of their element.
+_NAMING = ("key", "name", "id", "property")
+_SCALAR = re.compile(r"^([ \t]*+)(?:-[ \t]+)?[\"']?([A-Za-z_][\w.-]*+)[\"']?[ \t]*+:[ \t]*+[|>][-+0-9]*+[ \t]*+\n", re.M)
+
+
+def _tagged(text: str) -> Iterator[tuple[str, int, int]]:
+    """(name, start, end) of ``<name>value</name>`` and ``<.. key="name" value="value">``."""
+    if "<" not in text:
+        return
+    for m in _TAG.finditer(text):
+        if m[3] is not None and m[4] == m[1]:
+            start, end = m.start(3) + len(m[3]) - len(m[3].lstrip()), m.start(3) + len(m[3].rstrip())
+            yield m[1], start, max(start, end)
+        if "=" in m[2]:
+            given = {a[1].lower(): a for a in _ATTRIBUTE.finditer(m[2])}
+            named = next((given[n] for n in _NAMING if n in given), None)
+            if named is not None and "value" in given:
+                v = given["value"]
+                a, b = v.span(2 if v[2] is not None else 3)
+                yield named[2] if named[2] is not None else named[3], m.start(2) + a, m.start(2) + b
+
+
+def _block_scalars(text: str, least_score: int) -> Iterator[tuple[str, int, int]]:
+    """(name, start, end) of YAML block scalars: the lines indented deeper than their key."""
+    for m in _SCALAR.finditer(text) if "|" in text or ">" in text else ():
+        if name_score(m[2]) < least_score:
+            continue
+        at, first, last, deep = m.end(), None, None, len(m[1])
+        while at < len(text):
+            end = text.find("\n", at)
+            end = len(text) if end < 0 else end
+            line = text[at:end]
+            if line.strip():
+                if len(line) - len(line.lstrip(" \t")) <= deep:
+                    break
+                first = at + len(line) - len(line.lstrip()) if first is None else first
+                last = at + len(line.rstrip())
+            at = end + 1
+        if first is not None:
+            yield m[2], first, last
+
+
 def assigned_literals(text: str, least_score: int = 2, least_length: int = 6) -> list[tuple[str, int, int]]:
     """Spans of literals that end up bound to a sensitive name, as ("literal", start, end).
 
@@ -123,13 +171,13 @@ def assigned_literals(text: str, least_score: int = 2, least_length: int = 6) ->
     while m := _PAIR.search(text, at):
         spans, parts, names, quoted = [], [], 0, False
         for t in _TERM.finditer(text, *m.span("value")) if m["value"] else ():
-            for g in (1, 2, 5):
+            for g in (1, 2, 3, 4, 5, _NUMBER_AT):
                 if t.group(g) is not None:
                     spans.append(t.span(g))
-                    quoted |= g < 5
-            if t.group(3) is not None:
+                    quoted |= g < _NAME_AT
+            if t.group(_NAME_AT) is not None:
                 names += 1
-                held = bound.get(t[3] if t[4] is None else f"{t[3]}[{t[4]}")
+                held = bound.get(t[_NAME_AT] if t[_KEY_AT] is None else f"{t[_NAME_AT]}[{t[_KEY_AT]}")
                 parts += [held] if held else []
         at = m.end() if quoted else m.end("op")
         if not quoted and not parts and names < 2 and (raw := _unquoted(text, m)):
@@ -141,6 +189,7 @@ def assigned_literals(text: str, least_score: int = 2, least_length: int = 6) ->
         bound[f"{m['base']}[{m['name']}" if m["base"] else m["name"]] = held
         if max(name_score(m["name"]), name_score(m["type"] or "")) >= least_score and held.reaches(least_length):
             found.update(("literal", a, b) for a, b in held.report())
+    found.update(("literal", a, b) for name, a, b in (*_tagged(text), *_block_scalars(text, least_score)) if name_score(name) >= least_score and b - a >= least_length)
     return sorted(found, key=lambda s: (s[1], s[2]))
 
 
@@ -157,7 +206,7 @@ def _joined(spans: list[tuple[str, int, int]]) -> str:
 
 
 _SCHEMA = pa.schema(
-    [("doc_id", pa.int64()), *((f"n_{k}", pa.int64()) for k in KINDS), ("n_literal", pa.int64()), ("base_sha256", pa.string()), ("spans", pa.string())]
+    [("doc_id", pa.int64()), *((f"n_{k}", pa.int64()) for k in KINDS), ("base_sha256", pa.string()), ("spans", pa.string()), ("n_literal", pa.int64())]
 )
 
 
@@ -166,22 +215,22 @@ def _scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = []
         for i, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             base = base_spans(text) if text else []
-            more = assigned_literals(text) if text and ("=" in text or ":" in text) else []
+            more = assigned_literals(text) if text and ("=" in text or ":" in text or "</" in text) else []
             kinds = [s[0] for s in base]
-            rows.append((i, *(kinds.count(k) for k in KINDS), len(more), hashlib.sha256(_joined(base).encode()).hexdigest(), _joined(base + more)))
+            rows.append((i, *(kinds.count(k) for k in KINDS), hashlib.sha256(_joined(base).encode()).hexdigest(), _joined(base + more), len(more)))
         if rows:
             yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*rows, strict=True), _SCHEMA, strict=True)], schema=_SCHEMA)
 
 
 def secret_spans(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_assign, n_access, n_hex, n_literal, base_sha256, spans) per row.
+    """(doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_literal) per row.
 
     Spans are kind:start:end in code points, end exclusive, by start and kind. A
     null or empty text has no spans; repeated rows are each reported; further
     columns are ignored.
     """
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(
-        _scan, "doc_id long, n_assign long, n_access long, n_hex long, n_literal long, base_sha256 string, spans string"
+        _scan, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_literal long"
     )
 
 
