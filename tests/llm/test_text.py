@@ -126,7 +126,7 @@ def test_counting_finds_the_aligned_constants():
     pages = [page.format(f"story {i} " * 20, f"more {i} " * 20) for i in range(4)]
     shared = set.intersection(*(set(html_text.profile(p)[2]) for p in pages))
     fixed = html_text.induce(pages)["constant"]
-    keys = dict(zip(html_text._keyed(html_text.slots(html_text.parse(pages[0]), ())), html_text.blocks(html_text.parse(pages[0])), strict=True))
+    keys = dict(zip(html_text._keyed(html_text.slots(html_text.parse(pages[0]), 0)), html_text.blocks(html_text.parse(pages[0])), strict=True))
     assert set(fixed) == {keys[k] for k in shared}
     assert html_text.read_page(pages[2], {None: (frozenset(shared), frozenset())}) == html_text.extract(pages[2], html_text.induce(pages))
 
@@ -139,6 +139,67 @@ def test_pages_table(spark):
     assert html_text.main_texts(df).count() == 6 and html_text.main_texts(df.limit(0)).count() == 0
 
 
+def naive_matching(a, b):
+    if a.tag != b.tag:
+        return 0
+    x, y = ([] if n.tag in html_text.LEAF else html_text.elements(n) for n in (a, b))
+    m = [[0] * (len(y) + 1) for _ in range(len(x) + 1)]
+    for i in range(len(x)):
+        for j in range(len(y)):
+            m[i + 1][j + 1] = max(m[i][j + 1], m[i + 1][j], m[i][j] + naive_matching(x[i], y[j]))
+    return m[len(x)][len(y)] + 1
+
+
+def random_tree(rng, depth=3):
+    tag = rng.choice(["div", "section", "p", "ul", "h2"])
+    if depth == 0 or tag in html_text.LEAF:
+        return f"<{tag}>t{rng.randint(0, 3)}</{tag}>"
+    return f"<{tag}>" + "".join(random_tree(rng, depth - 1) for _ in range(rng.randint(0, 4))) + f"</{tag}>"
+
+
+def test_matching_equals_the_recursive_definition():
+    rng = random.Random(4)
+    for _ in range(60):
+        a, b = (html_text.parse(random_tree(rng) + random_tree(rng)) for _ in range(2))
+        size, pairs = html_text.tree_matching(a, b)
+        assert size == naive_matching(a, b) == len(pairs)
+        assert len({id(p) for p, _ in pairs}) == len({id(q) for _, q in pairs}) == size
+        assert all(p.tag == q.tag for p, q in pairs)
+
+
+def test_constants_of_several_hosts_equal_alignment_of_all_pairs(spark):
+    """Texts at the same place of half the pages of a host go, wherever the pages put them; the rest stays."""
+    rng, rows, own = random.Random(8), [], {}
+    for h in range(4):
+        common = [f"Host {h} line {k}" for k in range(rng.randint(1, 120))] + ["Sign up " * 40 + str(h)]
+        for p in range(6):
+            story = [f"story {h} {p} {k} " * 12 for k in range(rng.randint(2, 5))]
+            rng.shuffle(common)
+            at = rng.randint(0, len(common))
+            body = "".join(f"<div>{t}</div>" for t in common[:at]) + "".join(f"<p>{t}</p>" for t in story) + "".join(f"<div>{t}</div>" for t in common[at:])
+            rows.append((10 * h + p, f"http://h{h}.example/{p}", f"<html><body><article>{body}</article></body></html>"))
+            own[10 * h + p] = "\n".join(t.strip() for t in story)
+    got = {r["page_id"]: r["text"] for r in html_text.main_texts(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == own
+    assert all(html_text.extract(page) != own[i] for i, _, page in rows)  # without the host the template stays
+
+
+@pytest.mark.parametrize(
+    "page, text",
+    [
+        ("<div>" * 100_000 + "x", "x"), ("<span>" * 100_000 + "x", "x"), ("<a " * 200_000, ("<a " * 200_000).strip()), ('<a b="' * 30_000, None), ("<i>" * 50_000 + "</b>" * 50_000 + "x", "x"),
+        ("<script>" * 50_000, ""), ("<table><tr><td>" * 5_000 + "x", "x"), ("<p title=don't>one</p><p>it's</p>", "one\nit's"), ("<!--" * 50_000, ""),
+    ],
+)
+def test_deep_and_broken_pages_are_read_in_linear_time(page, text):
+    import time
+
+    began = time.perf_counter()
+    got = html_text.read_page(page, {None: (frozenset([1]), frozenset([2]))})
+    html_text.profile(page)
+    assert time.perf_counter() - began < 40 and (text is None or got == text)
+
+
 # --- mixing -----------------------------------------------------------------------
 
 

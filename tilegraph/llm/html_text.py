@@ -15,6 +15,7 @@ from __future__ import annotations
 import html
 import re
 from collections.abc import Iterator
+from functools import lru_cache
 from hashlib import blake2b
 
 import pyarrow as pa
@@ -23,7 +24,8 @@ from pyspark.sql import functions as F
 
 MOST_BROADCAST_SLOTS = 200_000
 
-_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>", re.S)
+#: A quote opens a value only behind an equals sign, and a bracket outside a value ends the attempt, so no text is scanned again and again.
+_TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/<>"']*+)((?:[^<>=]++|=\s*+"[^"]*+"|=\s*+'[^']*+'|=)*+)>""", re.S)
 _ATTR = re.compile(r"""(?:^|\s)(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
 _WORD = re.compile(r"[a-z]+")
 
@@ -45,10 +47,10 @@ OUT_NAMES = frozenset(
 
 
 class Node:
-    __slots__ = ("tag", "names", "kids", "_text")
+    __slots__ = ("tag", "names", "kids", "_text", "_elements")
 
     def __init__(self, tag: str, names: frozenset[str] = frozenset()):
-        self.tag, self.names, self.kids, self._text = tag, names, [], None
+        self.tag, self.names, self.kids, self._text, self._elements = tag, names, [], None, None
 
     @property
     def out(self) -> bool:
@@ -56,36 +58,70 @@ class Node:
         return self.tag in OUT_TAGS or (self.tag not in ("html", "body", "article", "main") and bool(self.names & OUT_NAMES))
 
 
+class _Open:
+    """The open elements of a page, with the places of each tag and of block elements among them."""
+
+    def __init__(self, root: Node):
+        self.stack, self.at, self.blocks = [root], {root.tag: [0]}, [0]
+
+    def push(self, node: Node):
+        self.at.setdefault(node.tag, []).append(len(self.stack))
+        if node.tag in BLOCK:
+            self.blocks.append(len(self.stack))
+        self.stack.append(node)
+
+    def last(self, tags) -> int:
+        return max((self.at[t][-1] for t in tags if self.at.get(t)), default=0)
+
+    def cut(self, place: int):
+        while len(self.stack) > place:
+            node = self.stack.pop()
+            self.at[node.tag].pop()
+            if node.tag in BLOCK:
+                self.blocks.pop()
+
+    def end(self, tag: str):
+        """Close the last element of the tag; an inline one only inside its block."""
+        place = self.last((tag,))
+        if place and (tag in BLOCK or place > self.blocks[-1]):
+            self.cut(place)
+
+    def close_to(self, tags, stop):
+        place = self.last(tags)
+        if place and place >= self.last(stop):
+            self.cut(place)
+
+
 def parse(page: str | None) -> Node:
     """A forgiving tree: unclosed elements end with their parent, stray ends are ignored."""
     root = Node("html")
-    stack, at, n = [root], 0, len(page or "")
+    opened, at, n = _Open(root), 0, len(page or "")
     while at < n:
         m = _TAG.search(page, at)
         if m is None:
-            _add_text(stack[-1], page[at:])
+            _add_text(opened.stack[-1], page[at:])
             break
         if m.start() > at:
-            _add_text(stack[-1], page[at : m.start()])
+            _add_text(opened.stack[-1], page[at : m.start()])
         at = m.end()
         if m[2] is None:
             continue
         tag = m[2].lower()
         if m[1]:
-            _end(stack, tag)
+            opened.end(tag)
             continue
-        if tag in ("html", "body") and any(x.tag == tag for x in stack):
+        if tag in ("html", "body") and opened.at.get(tag):
             continue
-        _imply_ends(stack, tag)
+        _imply_ends(opened, tag)
         node = Node(tag, _names(m[3]) if m[3] else frozenset())
-        stack[-1].kids.append(node)
+        opened.stack[-1].kids.append(node)
         if tag in VOID or m[3].endswith("/") and tag not in BLOCK:
             continue
         if tag in RAW:
-            close = re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I).search(page, at)
+            close = re.compile(rf"</{tag}(?=[\s/>])[^<>]*+>?", re.I).search(page, at)
             at = close.end() if close else n
             continue
-        stack.append(node)
+        opened.push(node)
     return root
 
 
@@ -97,51 +133,40 @@ def _add_text(node: Node, raw: str):
     node.kids.append(html.unescape(raw) if "&" in raw else raw)
 
 
-def _end(stack: list[Node], tag: str):
-    for i in range(len(stack) - 1, 0, -1):
-        if stack[i].tag == tag:
-            del stack[i:]
-            return
-        if tag not in BLOCK and stack[i].tag in BLOCK:
-            return
-
-
-def _imply_ends(stack: list[Node], tag: str):
-    def close_to(tags, stop):
-        for i in range(len(stack) - 1, 0, -1):
-            if stack[i].tag in tags:
-                del stack[i:]
-                return
-            if stack[i].tag in stop:
-                return
-
+def _imply_ends(opened: _Open, tag: str):
     if tag in CLOSES_P:
-        close_to(("p",), ("div", "li", "td", "th", "article", "section", "main", "blockquote", "body", "table"))
+        opened.close_to(("p",), ("div", "li", "td", "th", "article", "section", "main", "blockquote", "body", "table"))
     if tag == "li":
-        close_to(("li",), ("ul", "ol"))
+        opened.close_to(("li",), ("ul", "ol"))
     elif tag in ("dt", "dd"):
-        close_to(("dt", "dd"), ("dl",))
+        opened.close_to(("dt", "dd"), ("dl",))
     elif tag in ("td", "th"):
-        close_to(("td", "th"), ("tr", "table"))
+        opened.close_to(("td", "th"), ("tr", "table"))
     elif tag == "tr":
-        close_to(("tr",), ("table", "tbody", "thead", "tfoot"))
+        opened.close_to(("tr",), ("table", "tbody", "thead", "tfoot"))
     elif tag == "body":
-        close_to(("head",), ())
+        opened.close_to(("head",), ())
 
 
 def blocks(node: Node, skip=lambda n: n.out) -> list[str]:
     """Texts of the blocks below ``node`` in page order, white space made single."""
-    return [text for _, text in slots(node, (), skip)]
+    return [text for _, text in slots(node, 0, skip)]
+
 
+@lru_cache(maxsize=1 << 16)
+def below(path: int, tag: str) -> int:
+    """Path of a block element inside a block of the given path; the root's path is 0."""
+    return _hash(f"{path} {tag}")
 
-def slots(node: Node, above: tuple[str, ...], skip=lambda n: n.out) -> list[tuple[tuple[str, ...], str]]:
+
+def slots(node: Node, above: int, skip=lambda n: n.out) -> list[tuple[int, str]]:
     """(path of block tags, text) of the blocks below ``node``, whose own path is ``above``."""
-    done, run, path = [], [], list(above)
+    done, run, path = [], [], [above]
 
     def flush():
         text = " ".join("".join(run).split())
         if text:
-            done.append((tuple(path), text))
+            done.append((path[-1], text))
         run.clear()
 
     todo = [iter(node.kids)]
@@ -163,7 +188,7 @@ def slots(node: Node, above: tuple[str, ...], skip=lambda n: n.out) -> list[tupl
         else:
             if kid.tag in BLOCK:
                 flush()
-                path.append(kid.tag)
+                path.append(below(path[-1], kid.tag))
             todo.append(iter(kid.kids))
             ends.append(kid.tag in BLOCK)
     flush()
@@ -172,11 +197,19 @@ def slots(node: Node, above: tuple[str, ...], skip=lambda n: n.out) -> list[tupl
 
 def elements(node: Node) -> list[Node]:
     """Block elements nearest below ``node``, inline ones looked through."""
-    found = []
-    for kid in node.kids:
-        if isinstance(kid, Node):
-            found += [kid] if kid.tag in BLOCK or kid.out else elements(kid)
-    return found
+    if node._elements is None:
+        found, todo = [], [iter(node.kids)]
+        while todo:
+            kid = next(todo[-1], None)
+            if kid is None:
+                todo.pop()
+            elif isinstance(kid, Node):
+                if kid.tag in BLOCK or kid.out:
+                    found.append(kid)
+                else:
+                    todo.append(iter(kid.kids))
+        node._elements = found
+    return node._elements
 
 
 def text_of(node: Node) -> str:
@@ -185,54 +218,95 @@ def text_of(node: Node) -> str:
     return node._text
 
 
+def _kids(node: Node) -> list[Node]:
+    return [] if node.tag in LEAF else elements(node)
+
+
 def tree_matching(a: Node, b: Node) -> tuple[int, list[tuple[Node, Node]]]:
-    """Size of the largest order-keeping matching of two trees, and its node pairs."""
+    """Size of the largest order-keeping matching of two trees, and its node pairs.
+
+    Pairs of children are met before their parents, with a stack of their own, so
+    the depth of a page is no limit.
+    """
     if a.tag != b.tag:
         return 0, []
-    x, y = elements(a), elements(b)
-    if a.tag in LEAF or not x or not y:
-        return 1, [(a, b)]
-    pairs = [[tree_matching(p, q) for q in y] for p in x]
-    best = [[0] * (len(y) + 1) for _ in range(len(x) + 1)]
-    for i in range(1, len(x) + 1):
-        for j in range(1, len(y) + 1):
-            best[i][j] = max(best[i - 1][j], best[i][j - 1], best[i - 1][j - 1] + pairs[i - 1][j - 1][0])
-    i, j, chosen = len(x), len(y), []
-    while i and j:
-        if best[i][j] == best[i - 1][j - 1] + pairs[i - 1][j - 1][0] and pairs[i - 1][j - 1][0]:
-            i, j = i - 1, j - 1
-            chosen.append(pairs[i][j][1])
-        elif best[i][j] == best[i - 1][j]:
-            i -= 1
-        else:
-            j -= 1
-    return best[len(x)][len(y)] + 1, [(a, b), *(p for part in reversed(chosen) for p in part)]
+    size: dict[tuple[int, int], int] = {}
+    chosen: dict[tuple[int, int], list[tuple[Node, Node]]] = {}
+    todo = [(a, b, False)]
+    while todo:
+        p, q, ready = todo.pop()
+        x, y = _kids(p), _kids(q)
+        if not ready:
+            todo.append((p, q, True))
+            todo += [(u, v, False) for u in x for v in y if u.tag == v.tag]
+            continue
+        best = [[0] * (len(y) + 1) for _ in range(len(x) + 1)]
+        for i, u in enumerate(x, 1):
+            for j, v in enumerate(y, 1):
+                best[i][j] = max(best[i - 1][j], best[i][j - 1], best[i - 1][j - 1] + size.get((id(u), id(v)), 0))
+        size[id(p), id(q)] = best[len(x)][len(y)] + 1
+        i, j, pairs = len(x), len(y), []
+        while i and j:
+            inner = size.get((id(x[i - 1]), id(y[j - 1])), 0)
+            if inner and best[i][j] == best[i - 1][j - 1] + inner:
+                i, j = i - 1, j - 1
+                pairs.append((x[i], y[j]))
+            elif best[i][j] == best[i - 1][j]:
+                i -= 1
+            else:
+                j -= 1
+        chosen[id(p), id(q)] = pairs[::-1]
+    out, todo = [], [(a, b)]
+    while todo:
+        p, q = todo.pop()
+        out.append((p, q))
+        todo += chosen[id(p), id(q)][::-1]
+    return size[id(a), id(b)], out
 
 
-def content_path(root: Node, constant=frozenset()) -> list[tuple[str, list[str]]]:
-    """Steps (tag, names) to the container of the text that is neither out nor constant."""
-    path, at = [], root
+def _masses(root: Node, constant=frozenset()) -> dict[int, int]:
+    """Characters of each element that are neither out nor constant, children before parents."""
+    mass: dict[int, int] = {}
+    todo = [(root, False)]
+    while todo:
+        n, ready = todo.pop()
+        if n.out or id(n) in constant:
+            mass[id(n)] = 0
+        elif n.tag in LEAF:
+            mass[id(n)] = sum(map(len, blocks(n)))
+        elif ready:
+            mass[id(n)] = sum(mass[id(k)] for k in elements(n)) + sum(len(k.strip()) for k in n.kids if isinstance(k, str))
+        else:
+            todo.append((n, True))
+            todo += [(k, False) for k in elements(n)]
+    return mass
 
-    def mass(n: Node) -> int:
-        return 0 if n.out or id(n) in constant else sum(map(len, blocks(n))) if n.tag in LEAF else sum(map(mass, elements(n))) + sum(
-            len(k.strip()) for k in n.kids if isinstance(k, str)
-        )
 
+def container(root: Node, constant=frozenset()) -> Node:
+    """The element around the text that is neither out nor constant."""
     article = _landmark(root)
     if article is not None:
-        return [("landmark", [])]
+        return article
+    mass, at = _masses(root, constant), root
     while True:
         kids = [k for k in elements(at) if not k.out and k.tag not in LEAF]
-        total = mass(at)
-        top = max(kids, key=mass, default=None)
-        if top is None or mass(top) < 0.9 * total or not total:
-            return path
+        total = mass[id(at)]
+        top = max(kids, key=lambda k: mass[id(k)], default=None)
+        if top is None or mass[id(top)] < 0.9 * total or not total:
+            return at
         if any(k.tag in ("h1", "h2") for k in elements(at)) and not any(k.tag in ("h1", "h2") for k in elements(top)):
-            return path
-        path.append((top.tag, sorted(top.names)))
+            return at
         at = top
 
 
+def content_path(root: Node, constant=frozenset()) -> list[tuple[str, list[str]]]:
+    """Steps (tag, names) to the container."""
+    node = container(root, constant)
+    if node is not root and node is _landmark(root):
+        return [("landmark", [])]
+    return [(n.tag, sorted(n.names)) for n in _way(root, node)]
+
+
 def _landmark(root: Node) -> Node | None:
     """The article or main element with the most text, outermost first."""
     best, size = None, 0
@@ -274,7 +348,7 @@ def extract(page: str | None, wrapper: dict | None = None) -> str:
     if wrapper is not None:
         node, constant = _follow(root, wrapper["path"]) if wrapper["path"] else None, set(wrapper["constant"])
     if node is None:
-        node = _follow(root, content_path(root))
+        node = container(root)
     return "\n".join(b for b in blocks(node, _left_out(node)) if b not in constant)
 
 
@@ -303,21 +377,25 @@ def _way(root: Node, node: Node) -> list[Node]:
     return []
 
 
-def _tags(way: list[Node]) -> tuple[str, ...]:
-    return tuple(n.tag for n in way if n.tag in BLOCK)
+def _path(way: list[Node]) -> int:
+    path = 0
+    for n in way:
+        if n.tag in BLOCK:
+            path = below(path, n.tag)
+    return path
 
 
 def _keyed(found) -> list[int]:
-    return [_hash(*path, text) for path, text in found]
+    return [_hash(str(path), text) for path, text in found]
 
 
 def profile(page: str | None) -> tuple[int, int, list[int]] | None:
     """(layout, key of the page's own text, distinct keys of its slots); None where the page has no text."""
     root = parse(page)
-    node = _follow(root, content_path(root))
+    node = container(root)
     way = _way(root, node)
-    inside = slots(node, _tags(way), _left_out(node))
-    keys = set(_keyed(inside)) | set(_keyed(slots(root, ())))
+    inside = slots(node, _path(way), _left_out(node))
+    keys = set(_keyed(inside)) | set(_keyed(slots(root, 0)))
     if not keys:
         return None
     return layout_of(way), _hash(*(text for _, text in inside)), sorted(keys)
@@ -329,17 +407,17 @@ def layout_of(way: list[Node]) -> int:
 
 def _constant_nodes(root: Node, template) -> set[int]:
     """Elements without elements in them, all of whose blocks are template."""
-    found, todo = set(), [(root, ())]
+    found, todo = set(), [(root, 0)]
     while todo:
         at, path = todo.pop()
         for k in elements(at):
-            below = (*path, k.tag) if k.tag in BLOCK else path
+            own = below(path, k.tag) if k.tag in BLOCK else path
             if k.tag in LEAF or not elements(k):
-                keys = _keyed(slots(k, below))
+                keys = _keyed(slots(k, own))
                 if keys and all(x in template for x in keys):
                     found.add(id(k))
             else:
-                todo.append((k, below))
+                todo.append((k, own))
     return found
 
 
@@ -353,13 +431,13 @@ def read_page(page: str | None, learnt: dict[int | None, tuple[frozenset[int], f
     if not learnt:
         return extract(page)
     root = parse(page)
-    own = layout_of(_way(root, _follow(root, content_path(root))))
+    own = layout_of(_way(root, container(root)))
     groups = [learnt[x] for x in (None, own) if x in learnt]
     strong = frozenset().union(*(g[0] for g in groups))
     weak = frozenset().union(*(g[1] for g in groups)) - strong
     constant = _constant_nodes(root, strong | weak) if strong or weak else frozenset()
-    node = _follow(root, content_path(root, constant))
-    found = slots(node, _tags(_way(root, node)), _left_out(node))
+    node = container(root, constant)
+    found = slots(node, _path(_way(root, node)), _left_out(node))
     kept = [(k, text) for k, (_, text) in zip(_keyed(found), found, strict=True) if k not in strong]
     without = [text for k, text in kept if k not in weak]
     if 2 * sum(map(len, without)) < sum(len(text) for _, text in kept):
@@ -368,14 +446,17 @@ def read_page(page: str | None, learnt: dict[int | None, tuple[frozenset[int], f
 
 
 def _follow(root: Node, path) -> Node | None:
-    at = root
+    at, mass = root, None
     for tag, names in path:
         if tag == "landmark":
             return _landmark(root)
         fits = [k for k in elements(at) if k.tag == tag and not k.out]
         if not fits:
             return None
-        at = max(fits, key=lambda k: (len(k.names & set(names)) - len(k.names ^ set(names)), sum(map(len, blocks(k)))))
+        if len(fits) > 1:
+            mass = mass or _masses(root)
+            fits = [max(fits, key=lambda k: (len(k.names & set(names)) - len(k.names ^ set(names)), mass[id(k)]))]
+        at = fits[0]
     return at
 
 
@@ -431,8 +512,9 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def main_texts(pages: DataFrame) -> DataFrame:
     """(page_id, url, text, n_chars) of every row of ``pages(page_id, url, html)``.
 
-    Null or empty html gives an empty text. A null url, or one without a host,
-    belongs to the host "". Repeated rows are read each; further columns are
+    Null or empty html gives an empty text. Pages of any depth and length, with
+    unclosed elements, tags or quotes, are read in time that grows with their
+    length. A null url, or one without a host, belongs to the host "". Repeated rows are read each; further columns are
     ignored; an empty table gives an empty result.
     """
     learnt = templates(pages).withColumnRenamed("host", "of").persist()
