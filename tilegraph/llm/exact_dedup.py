@@ -1,10 +1,11 @@
 """Exact deduplication by distributed most-significant-digit radix partitioning.
 
 The first digit is the byte length, the next digits are runs of successive text
-bytes. A group whose key is shared by too many rows is split by a longer run
-(16, 128, 1024, 8192 bytes) before the texts travel; inside a task the recursion
-goes on byte run by byte run until a group is a single text or its texts have
-ended. Equality comes from the bytes themselves; the SHA-256 is output only.
+bytes. A group whose different texts are more than a task should hold is split by
+a run eight times as long, again and again until none is left or its texts have
+ended, before the texts travel; inside a task the recursion goes on byte run by
+byte run until a group is a single text or its texts have ended. Equality comes
+from the bytes themselves; the SHA-256 is output only.
 """
 
 from __future__ import annotations
@@ -19,7 +20,11 @@ from pyspark.sql import functions as F
 
 from tilegraph.llm.common import checkpointed, shuffle_parts, text_bytes
 
-RUNS = (16, 128, 1024, 8192)
+FIRST_RUN, LONGER = 16, 8
+#: Bytes of different texts a group may have, whatever the size of the corpus.
+GROUP_BYTES = 64 << 20
+#: Heavy groups, of which there are at most one for GROUP_BYTES of input, are broadcast up to this number.
+MOST_BROADCAST_GROUPS = 1_000_000
 
 _OUT = pa.schema(
     [
@@ -90,64 +95,110 @@ def _combine(buffer_bytes: int):
     return run
 
 
-def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Reduce side: rows come sorted by (n_bytes, lead); equal texts get one (keep_id, size)."""
-    schema = pa.schema([("id", pa.int64()), ("sha", pa.string()), ("rep", pa.int64()), ("keep_id", pa.int64()), ("size", pa.int64()), ("is_rep", pa.bool_())])
-    run, key, out = [], None, []
+def _merge(group_bytes: int):
+    """Reduce side: rows come sorted by (n_bytes, lead); equal texts get one (keep_id, size).
 
-    def close():
-        for members in radix_groups([r[5] for r in run]):
-            keep, size = _top([run[i][3] for i in members]), sum(run[i][4] for i in members)
-            out.extend((run[i][0], run[i][1], run[i][2], keep, size, True) for i in members)
+    A group that grows beyond ``group_bytes`` is compacted: of equal texts one goes
+    on for all, and the others name it as their chief.
+    """
+    schema = pa.schema(
+        [("id", pa.int64()), ("sha", pa.string()), ("rep", pa.int64()), ("keep_id", pa.int64()), ("size", pa.int64()), ("is_rep", pa.bool_()), ("chief", pa.int64())]
+    )
 
-    def drain():
-        return pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        group, key, held, bound, out = [], None, 0, group_bytes, []
+
+        def compact():
+            nonlocal group, held, bound
+            kept = []
+            for members in radix_groups([r[5] for r in group]):
+                chief = group[members[0]]
+                out.extend((*group[i][:3], None, 0, True, chief[2]) for i in members[1:])
+                kept.append((*chief[:3], _top([group[i][3] for i in members]), sum(group[i][4] for i in members), chief[5]))
+            group, held = kept, sum(len(r[5]) + 64 for r in kept)
+            bound = max(group_bytes, 2 * held)
+
+        def close():
+            nonlocal group, held, bound
+            for members in radix_groups([r[5] for r in group]):
+                keep, size = _top([group[i][3] for i in members]), sum(group[i][4] for i in members)
+                out.extend((*group[i][:3], keep, size, True, None) for i in members)
+            group, held, bound = [], 0, group_bytes
+
+        def drain():
+            return pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
 
-    for batch in batches:
-        for row in zip(*(batch.column(k).to_pylist() for k in range(8)), strict=True):
-            if row[5] is None:
-                out.append((row[0], row[1], row[2], None, 0, False))
-            else:
-                if key != (row[6], row[7]):
-                    close()
-                    run, key = [], (row[6], row[7])
-                run.append(row)
-            if len(out) >= 4096:
-                yield drain()
-                out = []
-    close()
-    if out:
-        yield drain()
-
-
-def _with_lead(docs: DataFrame, heavy_rows: int | None) -> DataFrame:
-    """Add n_bytes and the leading byte run, longer where a (length, run) key is heavy.
-
-    Only heavy keys come to the driver: at most rows / heavy_rows of them a level.
+        for batch in batches:
+            for row in zip(*(batch.column(k).to_pylist() for k in range(8)), strict=True):
+                if row[5] is None:
+                    out.append((row[0], row[1], row[2], None, 0, False, None))
+                else:
+                    if key != (row[6], row[7]):
+                        close()
+                        key = (row[6], row[7])
+                    group.append(row[:6])
+                    held += len(row[5]) + 64
+                    if held > bound:
+                        compact()
+                if len(out) >= 4096:
+                    yield drain()
+                    out = []
+        close()
+        if out:
+            yield drain()
+
+    return run
+
+
+def _with_lead(docs: DataFrame, group_bytes: int) -> DataFrame:
+    """Add n_bytes and the leading byte run, longer where the different texts of a (length, run) are too many.
+
+    Copies do not make a group heavy: texts are counted by a sketch, which decides
+    about partitions only. Heavy groups stay a table; nothing of them is gathered
+    on the driver but their number.
     """
     base = docs.select(F.col("doc_id").cast("long").alias("id"), text_bytes().alias("body"))
     base = base.withColumn("n_bytes", F.octet_length("body").cast("long"))
-    lead = F.substring("body", 1, RUNS[0])
-    if heavy_rows is None:
-        heavy_rows = max(4096, docs.count() // 1024)
-    narrow = base
-    for short, longer in zip(RUNS, RUNS[1:], strict=False):
-        keyed = narrow.where(F.col("n_bytes") > short).select("n_bytes", F.substring("body", 1, short).alias("run"))
-        heavy = [tuple(r) for r in keyed.groupBy("n_bytes", "run").count().where(F.col("count") > heavy_rows).select("n_bytes", "run").collect()]
-        if not heavy:
-            break
-        sizes = [n for n, _ in heavy]
-        hit = F.lit(False)
-        for n, run in heavy[:64]:
-            hit = hit | ((F.col("n_bytes") == n) & (F.substring("body", 1, short) == F.lit(bytes(run))))
-        if len(heavy) > 64:  # too many to test one by one: split every row of those lengths
-            hit = F.col("n_bytes").isin(sorted(set(sizes)))
-        lead = F.when(hit, F.substring("body", 1, longer)).otherwise(lead)
-        narrow = base.where(hit)
-    return base.select("id", "body", lead.alias("lead"))
-
-
-def exact_copies(docs: DataFrame, buffer_bytes: int = 32 << 20, heavy_rows: int | None = None) -> DataFrame:
+    out, run = base.withColumn("lead", F.substring("body", 1, FIRST_RUN)), FIRST_RUN
+    while True:
+        open_rows = out.where((F.col("n_bytes") > run) & (F.octet_length("lead") == run))
+        many = open_rows.groupBy("n_bytes", "lead").count().where(F.col("count") * F.col("n_bytes") > group_bytes)
+        many = checkpointed(many.select(F.col("n_bytes").alias("of_bytes"), F.col("lead").alias("of_lead")))
+        n = many.count()
+        if not n:
+            return out.select("id", "body", "lead")
+
+        def met(table: DataFrame, count: int):
+            near = F.broadcast(table) if count <= MOST_BROADCAST_GROUPS else table
+            return near, (F.col("n_bytes") == F.col("of_bytes")) & (F.col("lead") == F.col("of_lead"))
+
+        near, on = met(many, n)
+        texts = F.approx_count_distinct(F.xxhash64("body"))
+        heavy = open_rows.join(near, on).groupBy("of_bytes", "of_lead").agg(texts.alias("texts")).where(F.col("texts") * F.col("of_bytes") > group_bytes)
+        heavy = checkpointed(heavy.select("of_bytes", "of_lead"))
+        n = heavy.count()
+        if not n:
+            return out.select("id", "body", "lead")
+        near, on = met(heavy, n)
+        longer = F.when(F.col("of_bytes").isNotNull(), F.substring("body", 1, run * LONGER)).otherwise(F.col("lead"))
+        out = out.join(near, on, "left").withColumn("lead", longer).drop("of_bytes", "of_lead")
+        run *= LONGER
+
+
+def _resolved(led_on: DataFrame, reps: DataFrame) -> DataFrame:
+    """What the chiefs hold, for those that named them; a chief may itself have been led on later."""
+    todo, done = led_on.select("id", "sha", "rep", "chief"), None
+    further = led_on.select(F.col("rep").alias("was"), F.col("chief").alias("now"))
+    ends = reps.select(F.col("rep").alias("chief"), "k", "s")
+    while True:
+        got = todo.join(ends, "chief").select("id", "sha", "rep", "k", "s")
+        done = got if done is None else done.unionByName(got)
+        todo = checkpointed(todo.join(further, F.col("chief") == F.col("was")).select("id", "sha", "rep", F.col("now").alias("chief")))
+        if not todo.limit(1).count():
+            return done
+
+
+def exact_copies(docs: DataFrame, buffer_bytes: int = 32 << 20, group_bytes: int = GROUP_BYTES) -> DataFrame:
     """(doc_id, keep_id, group_size, kept, text_sha256), one row per row of ``docs``.
 
     ``docs`` needs doc_id and text; further columns are ignored. Null texts count
@@ -156,13 +207,17 @@ def exact_copies(docs: DataFrame, buffer_bytes: int = 32 << 20, heavy_rows: int
     repeated with the same doc_id and text, each repetition has kept = true (use
     ``drop_copies`` to keep one). Empty tables give an empty result.
     """
-    led = _with_lead(docs, heavy_rows)
+    led = _with_lead(docs, group_bytes)
     local = led.mapInArrow(_combine(buffer_bytes), _DDL)
     dealt = local.repartition(shuffle_parts(docs), "n_bytes", "lead").sortWithinPartitions("n_bytes", "lead")
-    merged = checkpointed(dealt.mapInArrow(_merge, "id long, sha string, rep long, keep_id long, size long, is_rep boolean"))
-    known = merged.where("is_rep").select("rep", F.col("keep_id").alias("k"), F.col("size").alias("s"))
+    merged = checkpointed(dealt.mapInArrow(_merge(group_bytes), "id long, sha string, rep long, keep_id long, size long, is_rep boolean, chief long"))
+    reps = merged.where("is_rep and chief is null").select("id", "sha", "rep", F.col("keep_id").alias("k"), F.col("size").alias("s"))
+    led_on = merged.where("is_rep and chief is not null")
+    if led_on.limit(1).count():
+        reps = checkpointed(reps.unionByName(_resolved(led_on, reps)))
+    known = reps.select("rep", "k", "s")
     rest = merged.where("not is_rep").select("id", "sha", "rep").join(known, "rep").select("id", "sha", "k", "s")
-    whole = merged.where("is_rep").select("id", "sha", F.col("keep_id").alias("k"), F.col("size").alias("s")).union(rest)
+    whole = reps.select("id", "sha", "k", "s").union(rest)
     return whole.select(
         F.col("id").alias("doc_id"), F.col("k").alias("keep_id"), F.col("s").alias("group_size"),
         F.col("id").eqNullSafe(F.col("k")).alias("kept"), F.col("sha").alias("text_sha256"),
