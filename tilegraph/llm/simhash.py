@@ -21,8 +21,9 @@ from pyspark.sql import functions as F
 from tilegraph.llm.common import ascii_words, checkpointed, shuffle_parts
 from tilegraph.llm.components import components, link_forest
 
-FAN = 32
-LEAF = 16
+FAN = 16
+#: Pairs of queries and nodes looked at together.
+WORKING_PAIRS = 1 << 20
 
 
 def fingerprint(text: str | None, width: int = 3) -> int:
@@ -70,36 +71,47 @@ def _gray_column():
     return rank.bitwiseXOR(F.lit(-(1 << 63)))  # signed order as unsigned order
 
 
-class _Nodes:
-    """Shared-bit patterns of consecutive groups: ``pattern`` where ``mask`` is set."""
+class _Tree:
+    """Shared-bit patterns of consecutive groups of groups, down to the members.
 
-    def __init__(self, all_and: np.ndarray, all_or: np.ndarray):
-        self.all_and, self.all_or = all_and, all_or
-        self.mask = ~(all_and ^ all_or)
-
-    @classmethod
-    def over(cls, all_and: np.ndarray, all_or: np.ndarray, fan: int) -> _Nodes:
-        cuts = np.arange(0, len(all_and), fan)
-        return cls(np.bitwise_and.reduceat(all_and, cuts), np.bitwise_or.reduceat(all_or, cuts))
-
-    def hits(self, q: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-        """(query, node) positions whose differences on shared bits stay within ``radius``."""
-        return np.nonzero(np.bitwise_count((q[:, None] ^ self.all_and[None, :]) & self.mask[None, :]) <= radius)
+    A node has the AND and the OR of its members; where those agree is what they
+    share. The top level has at most ``FAN`` nodes.
+    """
 
-    def hits_below(self, q: np.ndarray, qi: np.ndarray, up: np.ndarray, fan: int, radius: int) -> tuple[np.ndarray, np.ndarray]:
-        """The same for children ``up * fan ...`` of surviving (query, parent) pairs."""
-        node = (up[:, None] * fan + np.arange(fan)[None, :]).ravel()
-        who = np.repeat(qi, fan)
-        inside = node < len(self.all_and)
-        node, who = node[inside], who[inside]
-        ok = np.bitwise_count((q[who] ^ self.all_and[node]) & self.mask[node]) <= radius
-        return who[ok], node[ok]
+    def __init__(self, all_and: np.ndarray, all_or: np.ndarray):
+        self.levels = [(all_and, ~(all_and ^ all_or))]
+        while len(all_and) > FAN:
+            cuts = np.arange(0, len(all_and), FAN)
+            all_and, all_or = np.bitwise_and.reduceat(all_and, cuts), np.bitwise_or.reduceat(all_or, cuts)
+            self.levels.append((all_and, ~(all_and ^ all_or)))
+
+    def within(self, q: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """(query, lowest node) positions whose differences on shared bits stay within ``radius``, in bounded pieces."""
+        top = len(self.levels[-1][0])
+        todo = [(len(self.levels) - 1, np.repeat(np.arange(len(q)), top), np.tile(np.arange(top), len(q)))] if top else []
+        while todo:
+            level, who, node = todo.pop()
+            if len(who) > WORKING_PAIRS:
+                todo += [(level, who[at : at + WORKING_PAIRS], node[at : at + WORKING_PAIRS]) for at in range(0, len(who), WORKING_PAIRS)]
+                continue
+            pattern, mask = self.levels[level]
+            near = np.bitwise_count((q[who] ^ pattern[node]) & mask[node]) <= radius
+            who, node = who[near], node[near]
+            if not len(who):
+                continue
+            if not level:
+                yield who, node
+                continue
+            under = len(self.levels[level - 1][0])
+            child = (node[:, None] * FAN + np.arange(FAN)[None, :]).ravel()
+            who = np.repeat(who, FAN)
+            inside = child < under
+            todo.append((level - 1, who[inside], child[inside]))
 
 
 def _route(bounds: np.ndarray, ands: np.ndarray, ors: np.ndarray, radius: int):
     """Send each fingerprint to its own range and to later ranges it can reach."""
-    low = _Nodes(ands, ors)
-    top = _Nodes.over(ands, ors, FAN)
+    tree = _Tree(ands, ors)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -107,8 +119,8 @@ def _route(bounds: np.ndarray, ands: np.ndarray, ors: np.ndarray, radius: int):
             for lo in range(0, len(fp_all), 2048):
                 fp, rep = fp_all[lo : lo + 2048], rep_all[lo : lo + 2048]
                 own = np.searchsorted(bounds, gray_rank(fp), side="right")
-                qi, up = top.hits(fp, radius)
-                who, node = low.hits_below(fp, qi, up, FAN, radius)
+                met = list(tree.within(fp, radius))
+                who, node = (np.concatenate([m[k] for m in met] or [np.zeros(0, np.int64)]) for k in (0, 1))
                 later = node > own[who]
                 who, node = who[later], node[later]
                 yield pa.RecordBatch.from_arrays(
@@ -126,29 +138,25 @@ def _route(bounds: np.ndarray, ands: np.ndarray, ors: np.ndarray, radius: int):
 def _range_search(radius: int):
     """Rows come sorted by (block, asks): first a range's members, then its visitors."""
 
-    def pairs(members, m_rep, nodes, fp, rep):
-        qi, up = nodes.hits(fp, radius)
-        who, at = _Nodes(members, members).hits_below(fp, qi, up, LEAF, radius)
-        a, b = rep[who], m_rep[at]
-        differ = a != b
-        return link_forest(a[differ], b[differ])
-
-    def star(a, b):
-        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block, held_fp, held_rep, nodes = None, [], [], None
-
-        def index():
-            fp, rep = np.concatenate(held_fp), np.concatenate(held_rep)
+        block, held, index = None, [], None
+
+        def asked(fp, rep):
+            members, tree = index
+            for lo in range(0, len(fp), 1024):
+                for who, at in tree.within(fp[lo : lo + 1024], radius):
+                    a, b = rep[lo + who], members[at]
+                    differ = a != b
+                    if differ.any():
+                        a, b = link_forest(a[differ], b[differ])
+                        yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+
+        def opened():
+            nonlocal index
+            fp, rep = (np.concatenate([h[k] for h in held]) for k in (0, 1))
             order = np.argsort(gray_rank(fp), kind="stable")
-            fp, rep = fp[order], rep[order]
-            return fp, rep, _Nodes.over(fp, fp, LEAF)
-
-        def own_pairs():
-            members, m_rep, up = nodes
-            for lo in range(0, len(members), 1024):
-                yield star(*pairs(members, m_rep, up, members[lo : lo + 1024], m_rep[lo : lo + 1024]))
+            index = rep[order], _Tree(fp[order], fp[order])
+            yield from asked(fp[order], rep[order])
 
         for batch in batches:
             blocks, asks = batch.column(0).to_numpy(), batch.column(1).to_numpy()
@@ -158,22 +166,17 @@ def _range_search(radius: int):
                 if lo == hi:
                     continue
                 if blocks[lo] != block:
-                    if held_fp and nodes is None:
-                        nodes = index()
-                        yield from own_pairs()
-                    block, held_fp, held_rep, nodes = blocks[lo], [], [], None
+                    if held and index is None:
+                        yield from opened()
+                    block, held, index = blocks[lo], [], None
                 if not asks[lo]:
-                    held_fp.append(fp[lo:hi])
-                    held_rep.append(rep[lo:hi])
+                    held.append((fp[lo:hi], rep[lo:hi]))
                     continue
-                if nodes is None:
-                    nodes = index()
-                    yield from own_pairs()
-                for at in range(lo, hi, 1024):
-                    yield star(*pairs(*nodes, fp[at : min(at + 1024, hi)], rep[at : min(at + 1024, hi)]))
-        if held_fp and nodes is None:
-            nodes = index()
-            yield from own_pairs()
+                if index is None:
+                    yield from opened()
+                yield from asked(fp[lo:hi], rep[lo:hi])
+        if held and index is None:
+            yield from opened()
 
     return run
 
@@ -183,13 +186,23 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_fingerprints, "doc_id long, fp long")
 
 
-def near_copies(docs: DataFrame, radius: int = 2, range_size: int = 512, most_ranges: int = 4096) -> DataFrame:
+def ranges_of(count: int, range_size: int = 65_536, least: int = 64, most: int = 4096) -> int:
+    """Ranges for ``count`` fingerprints: ``least`` of them while they are small, at most ``most``.
+
+    A fingerprint reaches about half of the ranges whose leading bits differ from
+    its own in two or fewer places, a number that grows with the square of the
+    logarithm of the ranges.
+    """
+    return max(1, min(most, count // 512, max(least, count // range_size)))
+
+
+def near_copies(docs: DataFrame, radius: int = 2, n_ranges: int | None = None) -> DataFrame:
     """(doc_id, fingerprint, component_id), one row per row of ``docs``.
 
     Fingerprints differing in at most ``radius`` bits link; component_id is the
-    smallest doc_id reachable. Ranges hold about ``range_size`` fingerprints, more
-    where that would make over ``most_ranges`` of them, since the shared bits of
-    all ranges are the only thing gathered and broadcast (16 bytes a range).
+    smallest doc_id reachable. There are at most 4,096 ranges, since the shared bits
+    of all ranges are the only thing gathered and broadcast (16 bytes a range); a
+    task holds one range's fingerprints (16 bytes each) and walks them as a tree.
     Equal fingerprints are one node, whatever their number. Rows with a null
     doc_id get the component of their fingerprint (null if nobody else has an
     id). Further columns are ignored; empty tables give empty results.
@@ -201,7 +214,7 @@ def near_copies(docs: DataFrame, radius: int = 2, range_size: int = 512, most_ra
     count = known.count()
     parts = shuffle_parts(docs)
     if count:
-        n_ranges = max(1, min(most_ranges, count // range_size))
+        n_ranges = n_ranges or ranges_of(count)
         bounds = np.zeros(0, np.uint64)
         if n_ranges > 1:
             cuts = [i / n_ranges for i in range(1, n_ranges)]
