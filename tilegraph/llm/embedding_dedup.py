@@ -23,6 +23,8 @@ from tilegraph.llm.components import components, link_forest
 
 FIT_ROWS, FIT_BYTES = 8192, 16 << 20
 SLACK = 1e-6
+#: Lists of all labels whose sizes travel with the task rather than with the rows.
+MOST_KNOWN = 100_000
 
 
 def _nearest(x: np.ndarray, centres: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -104,8 +106,17 @@ def _index(q: Quantiser, width: int, radius: float):
     return run
 
 
-def _route(q: Quantiser, width: int, radius: float):
-    """Each class goes to its own block and to the later blocks it has to probe."""
+def _visits(mine, other):
+    """Which of two lists, or blocks of a list, asks the other: one way for each pair, and about half of the others for each."""
+    return (mine < other) == ((mine + other) % 2 == 0)
+
+
+def _route(q: Quantiser, width: int, radius: float, known: dict[tuple[str, int], str] | None):
+    """Each class goes to its own block and to the blocks it has to probe.
+
+    ``known`` has the blocks of the lists by (label, dim), where they are few;
+    elsewhere each row brings those of its label.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -114,7 +125,7 @@ def _route(q: Quantiser, width: int, radius: float):
             x = _matrix(b.column(8), width)
             to_centre = np.sqrt(np.maximum(1 - 2 * x @ q.centres.T + (q.centres * q.centres).sum(1)[None, :] + ((x * x).sum(1) - 1)[:, None], 0))
             lists, reps = b.column(4).to_numpy(), b.column(2).to_numpy()
-            plans = b.column(9).to_pylist()
+            plans = b.column(9).to_pylist() if known is None else [known[k] for k in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)]
             pick, out = [], {k: [] for k in ("list", "block", "asks", "far")}
             parsed: dict[str, tuple] = {}
             for i in range(b.num_rows):
@@ -125,11 +136,13 @@ def _route(q: Quantiser, width: int, radius: float):
                 of, n_blocks, reach = plan
                 mine = lists[i]
                 own_block = int(reps[i]) % int(n_blocks[of == mine][0])
-                need = (of >= mine) & (to_centre[i, of] - reach <= radius + SLACK)
+                need = ((of == mine) | _visits(mine, of)) & (to_centre[i, of] - reach <= radius + SLACK)
                 out["list"].append(mine), out["block"].append(own_block), out["asks"].append(0), out["far"].append(to_centre[i, mine])
                 pick.append(i)
                 for l, n in zip(of[need], n_blocks[need], strict=True):
-                    for k in range(own_block + 1 if l == mine else 0, n):
+                    for k in range(n):
+                        if l == mine and (k == own_block or not _visits(own_block, k)):
+                            continue
                         out["list"].append(l), out["block"].append(k), out["asks"].append(1), out["far"].append(to_centre[i, l])
                         pick.append(i)
             take = b.take(pa.array(pick, pa.int64()))
@@ -239,40 +252,48 @@ def near_vectors(
     component. Equal vectors of a label are one class: they count as links of each
     other without being paired. The quantiser is fitted on at most ``fit_rows``
     classes (and 16 MB of them), those with the smallest hash; every vector is
-    indexed. Repeated rows count each; further columns are ignored.
+    indexed. Repeated rows count each, also where a vec_id is used by several
+    vectors; further columns are ignored.
     """
-    base = rows.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<float>").alias("vec"), F.col("label").cast("string").alias("label"))
+    kind = "array<double>" if dict(rows.dtypes)["embedding"] == "array<double>" else "array<float>"
+    base = rows.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast(kind).alias("vec"), F.col("label").cast("string").alias("label"))
     finite = F.forall("vec", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf")))
     fit = F.coalesce(finite & F.exists("vec", lambda v: v != 0) & F.col("vec_id").isNotNull() & F.col("label").isNotNull(), F.lit(False))
     sound = base.where(fit)
-    classes = checkpointed(sound.groupBy("label", "vec").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n")).withColumn("dim", F.size("vec")))
+    classes = sound.groupBy("label", "vec").agg(F.min("vec_id").alias("low"), F.count("*").alias("n"))
+    classes = checkpointed(classes.withColumns({"dim": F.size("vec"), "rep": F.monotonically_increasing_id()}))  # stored, so the numbers never change
     total, width, labels = classes.agg(F.count("*"), F.max("dim"), F.count_distinct("label", "dim")).first()
     empty = rows.sparkSession.createDataFrame([], "id long, links long, component_id long")
     found = empty
     if total:
         radius = float(np.sqrt(max(0.0, 2 - 2 * threshold)))
         bound = max(256, min(fit_rows, FIT_BYTES // (4 * width)))
-        sample = classes.orderBy(F.xxhash64("rep"), "label").limit(bound).select("vec").toArrow().column(0).combine_chunks()
+        sample = classes.orderBy(F.xxhash64("low"), "label").limit(bound).select("vec").toArrow().column(0).combine_chunks()
         n_lists = int(max(1, min(most_lists, total // (list_size * labels), len(sample) // 8)))
         q = Quantiser(_matrix(sample, width), n_lists)
         coded = classes.select("label", "dim", "rep", "n", "vec").mapInArrow(
-            _index(q, width, radius), "label string, dim int, rep long, n long, list int, far double, error double, codes binary, vec array<float>"
+            _index(q, width, radius), "label string, dim int, rep long, n long, list int, far double, error double, codes binary, vec " + kind
         )
         shape = coded.groupBy("label", "dim", "list").agg(F.count("*").alias("m"), F.max("far").alias("reach"))
         entry = F.concat_ws(":", "list", F.ceil(F.col("m") / block_size).cast("string"), F.col("reach").cast("string"))
         plan = shape.groupBy(F.col("label").alias("l2"), F.col("dim").alias("d2")).agg(F.array_join(F.sort_array(F.collect_list(entry)), ",").alias("plan"))
-        plan = F.broadcast(plan) if labels * n_lists <= 100_000 else plan
-        planned = coded.join(plan, (coded.label == plan.l2) & (coded.dim == plan.d2)).drop("l2", "d2")
-        ddl = "label string, dim int, list int, block int, asks int, rep long, n long, far double, error double, codes binary, vec array<float>"
-        routed = planned.mapInArrow(_route(q, width, radius), ddl)
+        known, planned = None, coded
+        if labels * n_lists <= MOST_KNOWN:
+            known = {(r["l2"], r["d2"]): r["plan"] for r in plan.collect()}
+        else:
+            planned = coded.join(plan, (coded.label == plan.l2) & (coded.dim == plan.d2)).drop("l2", "d2")
+        ddl = "label string, dim int, list int, block int, asks int, rep long, n long, far double, error double, codes binary, vec " + kind
+        routed = planned.mapInArrow(_route(q, width, radius, known), ddl)
         dealt = routed.repartition(shuffle_parts(rows), "label", "dim", "list", "block").sortWithinPartitions("label", "dim", "list", "block", "asks")
         out = checkpointed(dealt.mapInArrow(_search(q, width, threshold, radius), "id long, links long, root long"))
         links = out.where("root is null").groupBy("id").agg(F.sum("links").alias("links"))
         joined = components(out.where("root is not null").select(F.col("id").alias("a"), F.col("root").alias("b")))
-        found = links.join(joined.withColumnRenamed("id", "of"), F.col("id") == F.col("of"), "left").select("id", "links", "component_id")
-    named = classes.select("label", "vec", "rep", "n").join(found, F.col("rep") == F.col("id"), "left").select(
+        members = joined.select(F.col("id").alias("of"), F.col("component_id").alias("root")).join(classes.select("rep", "low"), F.col("of") == F.col("rep"))
+        smallest = members.groupBy("root").agg(F.min("low").alias("component_id"))
+        found = links.join(members.join(smallest, "root").select("of", "component_id"), F.col("id") == F.col("of"), "left").select("id", "links", "component_id")
+    named = classes.select("label", "vec", "rep", "low", "n").join(found, F.col("rep") == F.col("id"), "left").select(
         F.col("label").alias("of_label"), F.col("vec").alias("of_vec"), (F.col("n") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"),
-        F.coalesce("component_id", "rep").alias("component_id"),
+        F.coalesce("component_id", "low").alias("component_id"),
     )
     linked = sound.join(named, (F.col("label") == F.col("of_label")) & (F.col("vec") == F.col("of_vec"))).select("vec_id", "n_links", "component_id")
     alone = base.where(~fit).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
