@@ -18,6 +18,7 @@ entry a block.
 from __future__ import annotations
 
 import hashlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -33,16 +34,31 @@ BLOCK_BYTES, SHARD_BYTES, MOST_SHARDS = 4 << 20, 16 << 20, 16_384
 _ODD = [int(xxhash.xxh64_intdigest(b"multiplier %d" % i)) | 1 for i in range(64)]
 
 
-class _WordHashes(dict):
+class _Words(dict):
+    """Numbers of words, with two independent 64-bit hashes of each."""
+
+    def __init__(self):
+        super().__init__()
+        self.low, self.high = array("Q"), array("Q")
+
     def __missing__(self, word: bytes) -> int:
-        h = xxhash.xxh64_intdigest(word, 1)
-        if len(self) > 400_000:
+        h = xxhash.xxh3_128_intdigest(word, 1)
+        self.low.append(h & 0xFFFF_FFFF_FFFF_FFFF)
+        self.high.append(h >> 64)
+        self[word] = n = len(self.low) - 1
+        return n
+
+    def hashed(self, texts: list[list[bytes]], n: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(self) > MOST_WORDS:
+            self.__init__()
             self.clear()
-        self[word] = h
-        return h
+        at = np.fromiter((i for w in texts for i in map(self.__getitem__, w)), np.int64, n)
+        low, high = np.array(self.low, np.uint64), np.array(self.high, np.uint64)
+        return low[at], high[at]
 
 
-_HASHES = _WordHashes()
+MOST_WORDS = 400_000
+_WORDS = _Words()
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -65,7 +81,7 @@ class Block:
         self.ids, self.window = ids, window
         self.words = [ascii_words(t) for t in texts]
         sizes = np.array([len(w) for w in self.words], np.int64)
-        hashes = np.fromiter((h for w in self.words for h in map(_HASHES.__getitem__, w)), np.uint64, int(sizes.sum()))
+        hashes, others = _WORDS.hashed(self.words, int(sizes.sum()))
         self.starts = np.cumsum(sizes) - sizes
         gram, n = min(GRAM, window), len(hashes) - window + 1
         self.at = self.doc = np.zeros(0, np.int64)
@@ -82,7 +98,7 @@ class Block:
         self.doc = value[owner[self.at]]
         self.anchor = lowest[self.at]
         self.print_a = _gram_hash(hashes, window, 8)[self.at]
-        self.print_b = _gram_hash(hashes, window, 32)[self.at] >> np.uint64(32)
+        self.print_b = _gram_hash(others, window, 32)[self.at] >> np.uint64(32)
 
     def anchors(self) -> tuple[np.ndarray, np.ndarray]:
         """Distinct anchors in order, and whether several documents of the block have each."""
@@ -279,7 +295,8 @@ def duplicate_spans(docs: DataFrame, window: int = WINDOW, block_bytes: int = BL
     The texts are shuffled once and read by all three passes. A block has about
     ``block_bytes`` of text, an index shard about ``shard_bytes``; beyond
     ``MOST_SHARDS`` shards both grow, so that the pieces exchanged stay large.
-    Fingerprints have 96 bits.
+    Fingerprints have 96 bits, 64 and 32 of them from independent hashes of the
+    words, so windows that differ anywhere are told apart by all of them.
     """
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     total = base.agg(F.sum(F.octet_length("text"))).first()[0] or 0
