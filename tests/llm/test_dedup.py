@@ -44,7 +44,7 @@ def test_radix_groups_match_equality():
 
 
 def test_exact_copies(spark):
-    for buffer, heavy in ((32 << 20, None), (100, 1)):
+    for buffer, heavy in ((32 << 20, 64 << 20), (100, 1)):
         got = exact_dedup.exact_copies(docs_of(spark, AWKWARD).repartition(3), buffer, heavy).collect()
         want = []
         for i, t in AWKWARD:
@@ -54,6 +54,50 @@ def test_exact_copies(spark):
         assert sorted(map(str, map(tuple, got))) == sorted(map(str, want))
 
 
+def test_exact_copies_of_hot_groups_and_long_shared_beginnings(spark):
+    """A third of the rows is one text, and a thousand texts share length and the first 10,000 bytes."""
+    head = "same beginning " * 700
+    rows = [(i, "the hot text") for i in range(1500)] + [(2000 + i, f"{head}{i % 1000:04d}") for i in range(1100)] + [(9000 + i, f"{i:04d}") for i in range(300)]
+    want = {}
+    for i, t in rows:
+        want.setdefault(t, []).append(i)
+    for buffer, group in ((4000, 3000), (200_000, 100_000)):
+        got = exact_dedup.exact_copies(spark.createDataFrame(rows, "doc_id long, text string").repartition(6), buffer, group).collect()
+        assert sorted((r["doc_id"], r["keep_id"], r["group_size"]) for r in got) == sorted((i, max(want[t]), len(want[t])) for i, t in rows)
+    led = exact_dedup._with_lead(spark.createDataFrame(rows, "doc_id long, text string"), 100_000)
+    sizes = led.selectExpr("octet_length(lead) as n", "octet_length(body) as b").distinct().collect()
+    assert max(r["n"] for r in sizes) > 10_000  # split until the texts differ
+    assert {r["n"] for r in sizes if r["b"] == 12} == {12}  # copies alone split nothing
+
+
+def test_tree_of_shared_bits_finds_all_within_the_radius():
+    rng = np.random.default_rng(7)
+    members = rng.integers(0, 1 << 63, 3000, dtype=np.uint64)
+    members[1000:2000] = members[:1000] ^ (np.uint64(1) << rng.integers(0, 64, 1000, dtype=np.uint64))
+    members = members[np.argsort(simhash.gray_rank(members))]
+    tree = simhash._Tree(members, members)
+    assert len(tree.levels) == 3 and len(tree.levels[-1][0]) <= simhash.FAN
+    for radius in (0, 2, 5):
+        got = {(a, b) for who, at in tree.within(members[:200], radius) for a, b in zip(who.tolist(), at.tolist(), strict=True)}
+        assert got == {(a, b) for a in range(200) for b in np.flatnonzero(np.bitwise_count(members[a] ^ members) <= radius).tolist()}
+    assert simhash.ranges_of(0) == 1 and simhash.ranges_of(250_000) == 64 and simhash.ranges_of(10**7) == 152 and simhash.ranges_of(10**12) == 4096
+
+
+def test_each_pair_of_blocks_meets_once_and_no_block_meets_all():
+    n = 41
+    asks = [[b for b in range(n) if a != b and embedding_dedup._visits(a, b)] for a in range(n)]
+    assert all((b in asks[a]) != (a in asks[b]) for a in range(n) for b in range(a))
+    assert max(sum(b in x for x in asks) for b in range(n)) <= n // 2 + 1
+
+
+def test_repeated_vector_ids_and_double_vectors(spark):
+    v = [1.0, 0.0, 0.0]
+    rows = [(1, v, 1), (1, v, 1), (1, [0.0, 1.0, 0.0], 1), (2, [1.0, 1e-9, 0.0], 1), (3, [0.0, 0.0, 1.0], 1)]
+    out = embedding_dedup.near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"))
+    got = sorted((r["vec_id"], r["n_links"], r["component_id"]) for r in out.collect())
+    assert got == [(1, 0, 1), (1, 2, 1), (1, 2, 1), (2, 2, 1), (3, 0, 3)]
+
+
 def test_drop_copies_keeps_one_row_of_each_text_and_all_columns(spark):
     docs = docs_of(spark, AWKWARD)
     out = exact_dedup.drop_copies(docs)
@@ -103,7 +147,7 @@ def test_near_copies_against_all_pairs(spark):
             words[rng.randrange(len(words))] = f"v{rng.randint(0, 9)}"
         rows.append((i, " ".join(words)))
     rows += [(1000 + i, t) for i, (_, t) in enumerate(AWKWARD)]
-    got = {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in simhash.near_copies(docs_of(spark, rows), range_size=16).collect()}
+    got = {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in simhash.near_copies(docs_of(spark, rows), n_ranges=8).collect()}
     prints = {i: slow_fingerprint(t) for i, t in rows}
     ids = list(prints)
     links = [(a, b) for x, a in enumerate(ids) for b in ids[:x] if (prints[a] ^ prints[b]).bit_count() <= 2]
