@@ -98,11 +98,12 @@ def _order_key(seed: int, epoch: Column) -> Column:
     return F.concat(drawn, F.col("__digest"))
 
 
-def _cut(narrow: DataFrame) -> DataFrame:
+def _cut(narrow: DataFrame, near) -> DataFrame:
     """(levels, __below, __upto): the part of an epoch a leaf takes ends in the range ``__below`` at the key ``__upto``.
 
     The running sum of tokens is walked digit by digit: a leaf has at most 256
-    partial sums a step, and only the rows of its last range are sorted.
+    partial sums a step, and only the rows of its last range are sorted. ``near``
+    marks tables of one row a leaf, which stay small, for a broadcast.
     """
     at, found = narrow.where("__part > 0").withColumns({"__below": F.lit(""), "__before": F.lit(0).cast("long")}), None
     edge = [F.col(k) == F.col(f"e{k}") for k in LEVELS]
@@ -112,12 +113,12 @@ def _cut(narrow: DataFrame) -> DataFrame:
         over = sums.withColumn("upto", F.col("__before") + F.sum("t").over(run)).where("upto > __part")
         found = over.groupBy(*LEVELS).agg(F.min_by(F.struct("__range", (F.col("upto") - F.col("t")).alias("before")), "__range").alias("e"))
         found = checkpointed(found.select(*(F.col(k).alias(f"e{k}") for k in LEVELS), F.col("e.__range").alias("__edge"), F.col("e.before").alias("__start")))
-        at = narrow.where("__part > 0").join(found, [*edge, F.col("__key").startswith(F.col("__edge"))]).withColumnRenamed("__start", "__before").drop(*(f"e{k}" for k in LEVELS))
+        at = narrow.where("__part > 0").join(near(found), [*edge, F.col("__key").startswith(F.col("__edge"))]).withColumnRenamed("__start", "__before").drop(*(f"e{k}" for k in LEVELS))
     peers = Window.partitionBy(*LEVELS).orderBy("__key").rangeBetween(Window.unboundedPreceding, Window.currentRow)
     fits = at.withColumn("__sum", F.col("__before") + F.sum("__tokens").over(peers)).where("__sum <= __part")
     last = fits.groupBy(*LEVELS).agg(F.max("__key").alias("__upto"))
     named = found.select(*(F.col(f"e{k}").alias(k) for k in LEVELS), F.col("__edge").alias("__below"))
-    return named.join(last, list(LEVELS), "left")
+    return named.join(near(last), list(LEVELS), "left")
 
 
 def _free(name: str, taken: list[str]) -> str:
@@ -160,7 +161,7 @@ def mixed(
     def placed(df: DataFrame) -> DataFrame:
         return df.join(near(plan), on_plan).drop(*(f"p{k}" for k in LEVELS)).withColumn("__key", _order_key(seed, F.col("__whole")))
 
-    cut = checkpointed(_cut(placed(narrow))).select(*(F.col(k).alias(f"c{k}") for k in LEVELS), "__below", "__upto")
+    cut = checkpointed(_cut(placed(narrow), near)).select(*(F.col(k).alias(f"c{k}") for k in LEVELS), "__below", "__upto")
     met = placed(rows).join(near(cut), [F.col(k) == F.col(f"c{k}") for k in LEVELS], "left")
     begun = (F.col("__part") > 0) & ((F.col("__key") < F.col("__below")) | (F.col("__key") <= F.col("__upto")))
     copies = met.withColumn("__n", F.col("__whole") + F.when(begun, 1).otherwise(0)).where("__n > 0")
