@@ -262,6 +262,9 @@ def near_vectors(
     sound = base.where(fit)
     classes = sound.groupBy("label", "vec").agg(F.min("vec_id").alias("low"), F.count("*").alias("n"))
     classes = checkpointed(classes.withColumns({"dim": F.size("vec"), "rep": F.monotonically_increasing_id()}))  # stored, so the numbers never change
+    repeated = classes.groupBy("low").count().where("count > 1").limit(1).count()
+    if not repeated:
+        classes = classes.withColumn("rep", F.col("low"))
     total, width, labels = classes.agg(F.count("*"), F.max("dim"), F.count_distinct("label", "dim")).first()
     empty = rows.sparkSession.createDataFrame([], "id long, links long, component_id long")
     found = empty
@@ -288,9 +291,11 @@ def near_vectors(
         out = checkpointed(dealt.mapInArrow(_search(q, width, threshold, radius), "id long, links long, root long"))
         links = out.where("root is null").groupBy("id").agg(F.sum("links").alias("links"))
         joined = components(out.where("root is not null").select(F.col("id").alias("a"), F.col("root").alias("b")))
-        members = joined.select(F.col("id").alias("of"), F.col("component_id").alias("root")).join(classes.select("rep", "low"), F.col("of") == F.col("rep"))
-        smallest = members.groupBy("root").agg(F.min("low").alias("component_id"))
-        found = links.join(members.join(smallest, "root").select("of", "component_id"), F.col("id") == F.col("of"), "left").select("id", "links", "component_id")
+        joined = joined.withColumnRenamed("id", "of")
+        if repeated:  # a vec_id names several classes, so they were numbered
+            members = joined.withColumnRenamed("component_id", "root").join(classes.select("rep", "low"), F.col("of") == F.col("rep"))
+            joined = members.join(members.groupBy("root").agg(F.min("low").alias("component_id")), "root").select("of", "component_id")
+        found = links.join(joined, F.col("id") == F.col("of"), "left").select("id", "links", "component_id")
     named = classes.select("label", "vec", "rep", "low", "n").join(found, F.col("rep") == F.col("id"), "left").select(
         F.col("label").alias("of_label"), F.col("vec").alias("of_vec"), (F.col("n") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"),
         F.coalesce("component_id", "low").alias("component_id"),
