@@ -27,9 +27,14 @@ def test_stripes_burst_less_and_locks_spread(spark):
     assert [x["most_updates"] for x in locks] == sorted((x["most_updates"] for x in locks), reverse=True)
 
 
+def test_split_and_merged_updates_ship_what_they_should(spark):
+    r = {x["update"]: x["shuffle_bytes_per_step"] for x in rows(spark, "updates")}
+    assert 0 < r["hashed_owners"] <= r["no_local_merge"] < 2 * r["salted_merge"] and r["striped_owners"] > 0
+
+
 def test_selective_search_reads_less(spark):
     *steps, whole = rows(spark, "selective")
-    assert whole["saved"] > 0 and all(x["bytes"] <= x["bytes_without"] and x["active_tiles"] <= x["tiles"] for x in steps)
+    assert whole["saved"] > 0 and all(x["rows"] <= x["rows_without"] and x["active_tiles"] <= x["tiles"] for x in steps)
 
 
 def test_tiles_are_smaller_than_plain_lists_and_resumed_runs_agree(spark):

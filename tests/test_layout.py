@@ -71,7 +71,7 @@ def test_tiles_shuffle_less_than_edge_streaming(spark, dense, unbroadcast):
     assert 0 < max(ours.values()) < streamed / 2
 
 
-def test_a_selective_search_reads_fewer_bytes(spark):
+def test_a_selective_search_reads_fewer_rows(spark):
     """Chains of tiles: a search from the end of the first chain activates a tile at a time."""
     rows = [(i, i + 1, 1) for i in range(30_000)]
     g = graph_of(spark, rows).stored()
@@ -80,8 +80,9 @@ def test_a_selective_search_reads_fewer_bytes(spark):
     on = core.bfs(g, [29_990], tiles=stored, meter=meter, count_tiles=True)
     off = core.bfs(g, [29_990], tiles=stored, meter=meter, selective=False)
     assert state(on) == state(off) and all(m["active_tiles"] <= 2 for m in on.metrics[:-1])
-    read = [m["input_bytes"] for m in on.metrics[:-1]]
-    assert max(read) < 0.7 * min(m["input_bytes"] for m in off.metrics)
+    index = stored.index.df.where("is_src").count()
+    read = [m["input_rows"] - index for m in on.metrics[:-1]]
+    assert max(read) < 0.2 * min(m["input_rows"] - index for m in off.metrics)
 
 
 def test_ranges_cover_the_chunks_and_close_the_smallest_gaps():

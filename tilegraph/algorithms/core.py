@@ -131,6 +131,11 @@ def spmv(g: Graph, x: DataFrame, iters: int = 1, weighted: bool = True, transpos
     return RunResult(state, len(done), done)
 
 
+def sssp_program(source: int, kind: str = "bigint") -> EdgeProgram:
+    at = F.col("id") == source
+    return EdgeProgram("sssp", F.when(at, 0), F.col("cur"), F.col("x") + F.col("w"), "min", F.least("cur", "msg"), lambda x, w: x + w, active=at, kind=kind)
+
+
 def sssp(g: Graph, source: int, on_negative: str = "error", kind: str = "bigint", **how) -> RunResult:
     """Shortest distances by relaxing all edges of changed vertices.
 
@@ -142,9 +147,7 @@ def sssp(g: Graph, source: int, on_negative: str = "error", kind: str = "bigint"
         if on_negative == "error":
             raise ValueError("negative weights")
         rounds = g.vertices.count()
-    at = F.col("id") == source
-    program = EdgeProgram("sssp", F.when(at, 0), F.col("cur"), F.col("x") + F.col("w"), "min", F.least("cur", "msg"), lambda x, w: x + w, active=at, kind=kind)
-    out = run(g, program, rounds, **how)
+    out = run(g, sssp_program(source, kind), rounds, **how)
     if on_negative == "report" and out.metrics:
         out.metrics[-1]["negative_cycle"] = bool(out.metrics[-1]["active_vertices"])
     return out

@@ -23,8 +23,9 @@ from tilegraph import measures as ms
 from tilegraph.algorithms import belief, core, triangles
 from tilegraph.engine import balance
 from tilegraph.engine.checkpoint import Snapshots
-from tilegraph.engine.run import restrict
-from tilegraph.graph import Graph, checkpointed
+from tilegraph.engine.layout import StoredTiles
+from tilegraph.graph import Graph, canonical_undirected, checkpointed, compact_ids
+from tilegraph.measures.stages import StageMeter
 from tilegraph.plans.choose import capacity
 from tilegraph.sources import derive
 from tilegraph.sources.rmat import rmat
@@ -70,29 +71,82 @@ def algorithms(s: SparkSession, d: str) -> Rows:
             yield {"graph": name, "edges": n, "algorithm": algorithm, "seconds": round(t / steps, 3), "edges_per_second": round(ms.edge_rate(n * steps, t))}
 
 
+def _every_graph(s: SparkSession, d: str) -> Iterator[tuple[str, Graph, int]]:
+    """All derived graphs and the power-law one, with a block side that fits their ids."""
+    for name in (*derive.GRAPHS, "rmat"):
+        g = _graph(s, d, name)
+        if name in ("doc_line", "page_link"):  # keys of 60 bits
+            edges, _ = compact_ids(g.edges)
+            g = Graph.of(edges).stored()
+        yield name, g, 4096 if name in ("supply_web", "conv_chain") else SIDE
+
+
+def algorithms_on_tiles(s: SparkSession, d: str) -> Rows:
+    """Seven algorithms on tiles of every graph: seconds a step, bytes shuffled and read a step, CPU share."""
+    meter = StageMeter(s)
+    for name, g, side in _every_graph(s, d):
+        stored = StoredTiles.of(fill_tiles(g.edges, side, MOST))
+        first = g.vertices.agg(F.min("id")).first()[0]
+        ones = g.vertices.select("id", F.lit(1).alias("x"))
+        weak = Graph(g.edges.select("src", "dst", F.lit(0.3).alias("w")), g.vertices)
+        simple = Graph.of(canonical_undirected(g.edges).select(F.col("u").alias("src"), F.col("v").alias("dst"), F.lit(1).cast("long").alias("w"))).stored()
+        priors = g.vertices.select("id", F.array(F.lit(0.6), F.lit(0.4)).alias("prior"))
+        runs = {
+            "pagerank": lambda: core.pagerank_exact(g, STEPS, tiles=stored).steps, "spmv": lambda: core.spmv(g, ones, STEPS, tiles=stored).steps,
+            "bfs": lambda: core.bfs(g, [first], 12, tiles=stored).steps, "wcc": lambda: core.run(g, core.wcc_program(), 12, tiles=stored).steps, "sssp": lambda: core.run(g, core.sssp_program(first), 12, tiles=stored).steps,
+            "triangles_minhash": lambda: _drain(triangles.triangles_on_tiles(simple, 4, tiles=fill_tiles(simple.edges, side, MOST))) or 2,
+            "belief": lambda: _drain(belief.belief_on_tiles(weak, priors, 2, iters=STEPS, tiles=fill_tiles(weak.edges, side, MOST))) or STEPS,
+        }
+        n = g.edges.count()
+        for algorithm, call in runs.items():
+            meter.read()
+            steps, t = ms.timed(call)
+            m = meter.read()
+            yield {"graph": name, "edges": n, "algorithm": algorithm, "steps": steps, "seconds_per_step": round(t / steps, 3), "shuffle_bytes_per_step": m["shuffle_bytes"] // steps,
+                   "input_bytes_per_step": m["input_bytes"] // steps, "cpu_share": round(m["cpu_ns"] / 1e6 / max(1, m["run_ms"]), 3), "peak_bytes": m["peak_bytes"]}
+        stored.drop()
+
+
 def strategies(s: SparkSession, d: str) -> Rows:
-    """PageRank a step and components to the end, tiles against other strategies, with the rows each step ships."""
-    g = _graph(s, d)
-    tiles = fill_tiles(g.edges, SIDE, MOST)
-    ready = checkpointed(pack(tiles.edges))
-    cat = tile_catalog(tiles.edges).agg(F.sum("n_vertices"), F.sum("n_targets"), F.sum("n_edges")).first()
-    program, how = core.pagerank_exact_program(), {"max_steps": STEPS, "until": "fixed"}
-    runs = {
-        "tiles_packed": (lambda: core.pagerank_exact(g, STEPS, tiles=tiles, packed_tiles=ready, engine="packed"), cat[0] + cat[1]),
-        "tiles_flat": (lambda: core.pagerank_exact(g, STEPS, tiles=tiles), cat[2] + cat[1]), "broadcast": (lambda: core.pagerank_exact(g, STEPS, engine="small"), g.vertices.count()),
-        "vertex_index": (lambda: bl.vertex_index_run(g, program, **how), cat[2]), "edge_stream": (lambda: bl.edge_stream_run(g, program, **how), cat[2]),
-        "grid": (lambda: bl.grid_run(g, program, SIDE, **how), cat[2]), "cached": (lambda: bl.cached_run(g, program, **how), cat[2]),
-        "triplets": (lambda: bl.triplets_run(g, program, **how), 2 * cat[2]), "spread": (lambda: bl.spread_run(g, program, **how), 2 * cat[2]),
-    }
-    for name, (call, rows) in runs.items():
-        yield {"algorithm": "pagerank", "strategy": name, "seconds_per_step": round(_seconds(lambda call=call: _drain(call().state)) / STEPS, 3), "rows_per_step_at_most": rows}
-    w = _graph(s, d, "page_link")
-    for name, call in (
-        ("small", lambda: core.wcc(w, engine="small")), ("shortcut", lambda: core.wcc(w, shortcut=True)), ("vertex_index", lambda: bl.vertex_index_run(w, core.wcc_program())),
-        ("edge_stream", lambda: bl.edge_stream_run(w, core.wcc_program())), ("frontier", lambda: bl.frontier_run(w, core.wcc_program())),
-    ):
-        out, t = ms.timed(call)
-        yield {"algorithm": "wcc", "strategy": name, "seconds": round(t, 3), "steps": out.steps}
+    """PageRank a step and components to the end, tiles against other strategies, with what each step really shuffles."""
+    meter = StageMeter(s)
+    for name in ("part_chain", "rmat"):
+        g = _graph(s, d, name)
+        tiles = fill_tiles(g.edges, SIDE, 2048)
+        flat, packed = StoredTiles.of(tiles), StoredTiles.of(tiles, pack(tiles.edges))
+        program, how = core.pagerank_exact_program(), {"max_steps": STEPS, "until": "fixed"}
+        runs = {
+            "tiles_packed": lambda: core.pagerank_exact(g, STEPS, tiles=packed).state, "tiles_flat": lambda: core.pagerank_exact(g, STEPS, tiles=flat).state,
+            "by_source": lambda: core.pagerank_exact(g, STEPS).state, "broadcast": lambda: core.pagerank_exact(g, STEPS, engine="small").state,
+            "vertex_index": lambda: bl.vertex_index_run(g, program, **how).state, "edge_stream": lambda: bl.edge_stream_run(g, program, **how).state,
+            "grid": lambda: bl.grid_run(g, program, SIDE, **how).state, "cached": lambda: bl.cached_run(g, program, **how).state, "triplets": lambda: bl.triplets_run(g, program, **how).state,
+            "spread": lambda: bl.spread_run(g, program, **how).state, "minimal": lambda: bl.pagerank_minimal(g, STEPS),
+        }
+        was = s.conf.get("spark.sql.autoBroadcastJoinThreshold")
+        s.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as where no state fits a broadcast
+        try:
+            for strategy, call in runs.items():
+                meter.read()
+                t = _seconds(lambda call=call: _drain(call()))
+                m = meter.read()
+                yield {"graph": name, "algorithm": "pagerank", "strategy": strategy, "seconds_per_step": round(t / STEPS, 3), "shuffle_rows_per_step": m["shuffle_rows"] // STEPS,
+                       "shuffle_bytes_per_step": m["shuffle_bytes"] // STEPS, "input_bytes_per_step": m["input_bytes"] // STEPS}
+        finally:
+            s.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
+    for name in ("page_link", "rmat"):
+        w = _graph(s, d, name)
+        edges, _ = compact_ids(w.edges)
+        w = Graph.of(edges).stored()
+        tiles = StoredTiles.of(fill_tiles(w.edges, SIDE, MOST))
+        for strategy, call in (
+            ("tiles", lambda: core.wcc(w, tiles=tiles)), ("tiles_all", lambda: core.wcc(w, tiles=tiles, selective=False)), ("small", lambda: core.wcc(w, engine="small")), ("shortcut", lambda: core.wcc(w, shortcut=True)),
+            ("vertex_index", lambda: bl.vertex_index_run(w, core.wcc_program())), ("edge_stream", lambda: bl.edge_stream_run(w, core.wcc_program())), ("grid", lambda: bl.grid_run(w, core.wcc_program(), SIDE)),
+            ("frontier", lambda: bl.frontier_run(w, core.wcc_program())),
+        ):
+            meter.read()
+            out, t = ms.timed(call)
+            m = meter.read()
+            yield {"graph": name, "algorithm": "wcc", "strategy": strategy, "seconds": round(t, 3), "steps": out.steps, "shuffle_bytes": m["shuffle_bytes"], "input_bytes": m["input_bytes"]}
 
 
 def conversion(s: SparkSession, d: str) -> Rows:
@@ -120,32 +174,58 @@ def walks(s: SparkSession, d: str) -> Rows:
         yield {"walk": walk, "tiles": r["tiles"], "mirrors": r["mirrors"], "miss_rate": round(rate, 4), "more_misses": round(ms.relative_excess(rate, base), 4), "overlap": round(o or 0, 4)}
 
 
+def walk_runs(s: SparkSession, d: str) -> Rows:
+    """PageRank, search and components on tiles of each walk: seconds and bytes shuffled a step."""
+    g, meter = _graph(s, d, "rmat"), StageMeter(s)
+    first = g.edges.groupBy("src").count().orderBy(F.desc("count"), "src").first()[0]
+    for walk in ("hilbert", "row", "column", "z"):
+        stored = StoredTiles.of(fill_tiles(g.edges, 64, 256, walk=walk))
+        for algorithm, call in (
+            ("pagerank", lambda: core.pagerank_exact(g, STEPS, tiles=stored)), ("bfs", lambda: core.bfs(g, [first], tiles=stored)), ("wcc", lambda: core.wcc(g, tiles=stored)),
+        ):
+            meter.read()
+            out, t = ms.timed(call)
+            yield {"walk": walk, "algorithm": algorithm, "steps": out.steps, "seconds_per_step": round(t / out.steps, 3), "shuffle_bytes_per_step": meter.read()["shuffle_bytes"] // out.steps}
+        stored.drop()
+
+
 def splits(s: SparkSession, d: str) -> Rows:
-    """Largest piece of work and partial rows with one part, the formula's parts and ten times as many."""
-    tiles = fill_tiles(_graph(s, d, "rmat").edges, 256, 2048)
+    """Largest piece of work, partial rows, seconds and bytes shuffled with one part, the formula's parts and ten times as many."""
+    g, meter = _graph(s, d, "rmat"), StageMeter(s)
+    tiles = fill_tiles(g.edges, 256, 2048)
     cat = checkpointed(tile_catalog(tiles.edges))
     best = balance.best_part_edges(256, 50e6, 100e6, 64, 61)
     for name, policy, factor in (("one", "none", 1), ("formula", "formula", 1), ("ten_fold", "formula", 10)):
         parts = balance.split_tiles(cat, policy, best, factor)
         p = parts.agg(F.count("*").alias("parts"), F.max(F.col("to_edge") - F.col("from_edge")).alias("largest")).first()
         partials = balance.with_parts(tiles.edges, parts).select("tile_id", "part", "dst").distinct().count()
-        yield {"policy": name, "parts": p["parts"], "largest_part_edges": p["largest"], "partial_rows": partials}
+        stored = StoredTiles.of(tiles, part_edges=None if policy == "none" else max(1, int(best / factor)))
+        meter.read()
+        t = _seconds(lambda stored=stored: core.pagerank_exact(g, STEPS, tiles=stored))
+        yield {"policy": name, "parts": p["parts"], "largest_part_edges": p["largest"], "partial_rows": partials, "seconds_per_step": round(t / STEPS, 3), "shuffle_bytes_per_step": meter.read()["shuffle_bytes"] // STEPS}
+        stored.drop()
 
 
 def selective(s: SparkSession, d: str) -> Rows:
-    """A search with and without selective scheduling: tiles, bytes and seconds of each step."""
-    g = _graph(s, d, "supply_web")
-    tiles = fill_tiles(g.edges, 4096, MOST)
-    cat, index = checkpointed(tile_catalog(tiles.edges)), checkpointed(build_index(tiles.edges))
-    whole, total = ms.bytes_scanned(cat), 0
-    on, off = core.bfs(g, [0], tiles=tiles, count_tiles=True), core.bfs(g, [0], tiles=tiles, selective=False)
-    for step in range(on.steps):
-        _, live = restrict(tiles.edges, index, on.state.where(F.col("cur") == step))
-        read = ms.bytes_scanned(cat, live)
-        total += read
-        yield {"step": step + 1, "active_tiles": on.metrics[step]["active_tiles"], "tiles": tiles.n_tiles, "bytes": read, "bytes_without": whole,
-               "seconds": round(on.metrics[step]["seconds"], 3), "seconds_without": round(off.metrics[step]["seconds"], 3)}
-    yield {"saved": round(1 - total / (whole * on.steps), 4)}
+    """A search along a long chain beside a power-law graph, with and without skipping: tiles and stored rows really read in each step.
+
+    Rows are those the scans of tiles and index returned; the byte counters of
+    local files leave out what Parquet reads on threads of its own.
+    """
+    chain = s.range(40_000).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(1).cast("long").alias("w"))
+    web = rmat(s, SCALE, FACTOR).select((F.col("src") + 40_000).alias("src"), (F.col("dst") + 40_000).alias("dst"), F.col("w").cast("long").alias("w"))
+    g = Graph.of(chain.unionByName(web)).stored()
+    tiles, meter, total = fill_tiles(g.edges, 512, 1024), StageMeter(s), 0
+    stored = StoredTiles.of(tiles, row_group_bytes=16 << 10)
+    cat = checkpointed(tile_catalog(tiles.edges))
+    whole, index_rows = ms.bytes_scanned(cat), stored.index.df.where("is_src").count()
+    on = core.bfs(g, [39_990], 6, tiles=stored, count_tiles=True, meter=meter)
+    off = core.bfs(g, [39_990], 6, tiles=stored, selective=False, meter=meter)
+    for x, y in zip(on.metrics, off.metrics, strict=True):
+        total += x["input_rows"]
+        yield {"step": x["step"], "active_tiles": x["active_tiles"], "tiles": tiles.n_tiles, "tile_bytes": whole, "index_rows": index_rows, "rows": x["input_rows"], "rows_without": y["input_rows"],
+               "seconds": round(x["seconds"], 3), "seconds_without": round(y["seconds"], 3)}
+    yield {"saved": round(1 - total / sum(y["input_rows"] for y in off.metrics), 4)}
 
 
 def ownership(s: SparkSession, d: str) -> Rows:
@@ -161,25 +241,52 @@ def ownership(s: SparkSession, d: str) -> Rows:
         yield {"locks": locks, "most_updates": top}
 
 
+def updates(s: SparkSession, d: str) -> Rows:
+    """PageRank a step by owner layout and by the way updates of one target meet."""
+    g = _graph(s, d, "rmat")
+    tiles, meter = fill_tiles(g.edges, 64, 256), StageMeter(s)
+    flat, striped = StoredTiles.of(tiles), StoredTiles.of(tiles, stripes=(16, 64))
+    for name, how in (
+        ("hashed_owners", {"tiles": flat}), ("striped_owners", {"tiles": striped}), ("no_local_merge", {"tiles": flat, "local_merge": False}), ("salted_merge", {"tiles": flat, "local_merge": False, "n_locks": 8}),
+    ):
+        meter.read()
+        t = _seconds(lambda how=how: core.pagerank_exact(g, STEPS, **how))
+        yield {"update": name, "seconds_per_step": round(t / STEPS, 3), "shuffle_bytes_per_step": meter.read()["shuffle_bytes"] // STEPS}
+
+
 def recovery(s: SparkSession, d: str) -> Rows:
     """Cost of a snapshot each step, and a resumed run against a straight one."""
     g = _graph(s, d)
     plain = _seconds(lambda: core.pagerank_exact(g, STEPS))
     kept = Snapshots(shared_folder(s, "snapshots"))
     saved = _seconds(lambda: core.pagerank_exact(g, STEPS, snapshots=kept))
+    beside = _seconds(lambda: core.pagerank_exact(g, STEPS, snapshots=Snapshots(shared_folder(s, "beside"), beside=True)))
+    held = _seconds(lambda: core.pagerank_exact(g, STEPS, checkpoint_every=None))
     again = core.pagerank_exact(g, 2 * STEPS, resume=kept.resume(s)).state
     apart = ms.delta(again, core.pagerank_exact(g, 2 * STEPS).state)
-    yield {"seconds": plain, "seconds_with_snapshots": saved, "bytes_per_step": ms.checkpoint_bytes(g.vertices.count(), 8), "resumed_differs_by": apart}
+    yield {"seconds": plain, "seconds_with_snapshots": saved, "seconds_with_snapshots_beside": beside, "seconds_without_checkpoints": held, "bytes_per_step": ms.checkpoint_bytes(g.vertices.count(), 8), "resumed_differs_by": apart}
 
 
 def product_trace(s: SparkSession, d: str) -> Rows:
-    """Bytes each step of five products reads, from the catalog, and its seconds."""
-    g = _graph(s, d, "rmat")
+    """Bytes each step of five products really reads and shuffles, its seconds, CPU share and garbage collection."""
+    g, meter = _graph(s, d, "rmat"), StageMeter(s)
     tiles = fill_tiles(g.edges, SIDE, MOST)
-    each, ready = ms.bytes_scanned(tile_catalog(tiles.edges)), checkpointed(pack(tiles.edges, weight="f64"))
-    out = core.spmv(g, g.vertices.select("id", F.lit(1).alias("x")), 5, weighted=False, tiles=tiles, packed_tiles=ready, engine="packed")
-    for m in out.metrics:
-        yield {"step": m["step"], "bytes": each, "seconds": round(m["seconds"], 3)}
+    for name, stored in (("flat", StoredTiles.of(tiles)), ("packed", StoredTiles.of(tiles, pack(tiles.edges)))):
+        out = core.spmv(g, g.vertices.select("id", F.lit(1).alias("x")), 5, weighted=False, tiles=stored, meter=meter)
+        for m in out.metrics:
+            yield {"engine": name, "step": m["step"], "bytes": m["input_bytes"], "shuffle_bytes": m["shuffle_bytes"], "seconds": round(m["seconds"], 3), "cpu_share": round(m["cpu_ns"] / 1e6 / max(1, m["run_ms"]), 3), "gc_ms": m["gc_ms"]}
+
+
+def growth(s: SparkSession, d: str) -> Rows:
+    """Packed PageRank on power-law graphs of growing size: edges a second and bytes an edge."""
+    for scale in (10, 12, 14):
+        g = Graph.of(rmat(s, scale, 16)).stored()
+        tiles = fill_tiles(g.edges, 1024, 4096)
+        stored, n = StoredTiles.of(tiles, pack(tiles.edges)), g.edges.count()
+        t = _seconds(lambda: core.pagerank_exact(g, STEPS, tiles=stored)) / STEPS
+        size = tile_catalog(tiles.edges, 4).agg(F.sum("bytes")).first()[0]
+        yield {"edges": n, "tiles": tiles.n_tiles, "seconds_per_step": round(t, 3), "edges_per_second": round(n / t), "bytes_per_edge": round(size / n, 2)}
+        stored.drop()
 
 
 def transport(s: SparkSession, d: str) -> Rows:
@@ -245,7 +352,7 @@ def scaling(s: SparkSession, d: str) -> Rows:
 
 WORKLOADS: dict[str, Callable[[SparkSession, str], Rows]] = {
     f.__name__: f
-    for f in (algorithms, strategies, conversion, walks, splits, selective, ownership, recovery, product_trace, transport, pay_back, one_thread, estimator, capacity_model, scaling)
+    for f in (algorithms, algorithms_on_tiles, strategies, conversion, walks, walk_runs, splits, selective, ownership, updates, recovery, product_trace, growth, transport, pay_back, one_thread, estimator, capacity_model, scaling)
 }
 
 
