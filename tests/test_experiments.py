@@ -29,7 +29,8 @@ def test_stripes_burst_less_and_locks_spread(spark):
 
 def test_split_and_merged_updates_ship_what_they_should(spark):
     r = {x["update"]: x["shuffle_bytes_per_step"] for x in rows(spark, "updates")}
-    assert 0 < r["hashed_owners"] <= r["no_local_merge"] < 2 * r["salted_merge"] and r["striped_owners"] > 0
+    assert abs(r["hashed_owners"] - r["no_local_merge"]) < 0.05 * r["hashed_owners"]  # map tasks merge by target anyway
+    assert r["salted_merge"] > r["hashed_owners"] and r["striped_owners"] > r["hashed_owners"]
 
 
 def test_selective_search_reads_less(spark):

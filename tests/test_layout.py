@@ -80,7 +80,7 @@ def test_a_selective_search_reads_fewer_rows(spark):
     on = core.bfs(g, [29_990], tiles=stored, meter=meter, count_tiles=True)
     off = core.bfs(g, [29_990], tiles=stored, meter=meter, selective=False)
     assert state(on) == state(off) and all(m["active_tiles"] <= 2 for m in on.metrics[:-1])
-    index = stored.index.df.where("is_src").count()
+    index = stored.index.df.count()
     read = [m["input_rows"] - index for m in on.metrics[:-1]]
     assert max(read) < 0.2 * min(m["input_rows"] - index for m in off.metrics)
 

@@ -29,9 +29,10 @@ ROWS_PER_PART = 50_000
 #: States up to this size are broadcast; the count is checked before the run.
 MOST_BROADCAST_BYTES = 200 << 20
 
-#: A fixed number of shuffle partitions, joins that reuse a partitioning by some of their keys, and scans that keep the order of their buckets.
+#: A fixed number of shuffle partitions, joins that reuse a partitioning by some of their keys, scans that keep the order of
+#: their buckets, and no broadcast but those a path asks for.
 _IN_PLACE = {
-    "spark.sql.adaptive.enabled": "false", "spark.sql.requireAllClusterKeysForCoPartition": "false", "spark.sql.legacy.bucketedTableScan.outputOrdering": "true",
+    "spark.sql.adaptive.enabled": "false", "spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.requireAllClusterKeysForCoPartition": "false", "spark.sql.legacy.bucketedTableScan.outputOrdering": "true",
 }
 
 

@@ -218,7 +218,7 @@ def selective(s: SparkSession, d: str) -> Rows:
     tiles, meter, total = fill_tiles(g.edges, 512, 1024), StageMeter(s), 0
     stored = StoredTiles.of(tiles, row_group_bytes=16 << 10)
     cat = checkpointed(tile_catalog(tiles.edges))
-    whole, index_rows = ms.bytes_scanned(cat), stored.index.df.where("is_src").count()
+    whole, index_rows = ms.bytes_scanned(cat), stored.index.df.count()
     on = core.bfs(g, [39_990], 6, tiles=stored, count_tiles=True, meter=meter)
     off = core.bfs(g, [39_990], 6, tiles=stored, selective=False, meter=meter)
     for x, y in zip(on.metrics, off.metrics, strict=True):
