@@ -40,9 +40,9 @@ def components(edges: DataFrame, max_rounds: int = 64) -> DataFrame:
     their lineage with checkpoint(). An empty edge table gives an empty result;
     loops and repeated edges do no harm.
     """
-    both = checkpointed(
-        edges.where("a <> b").select("a", "b").union(edges.where("a <> b").select(F.col("b"), F.col("a"))).distinct()
-    )
+    # both directions of a link from one pass: a union would run the search that finds the links twice
+    ways = F.array(F.struct("a", "b"), F.struct(F.col("b").alias("a"), F.col("a").alias("b")))
+    both = checkpointed(edges.where("a <> b").select(F.inline(ways)).distinct())
     label = both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("low"))
     label = label.select("id", F.least("id", "low").alias("label"))
     label = checkpointed(label)
