@@ -2,6 +2,7 @@
 
 import pyarrow as pa
 import pyarrow.parquet as pq
+from pyspark.sql import functions as F
 
 INF = float("inf")
 
@@ -16,3 +17,12 @@ def test_theta_join_on_hot_prices_and_prices_without_a_distance(spark, tmp_path)
     assert sorted(map(tuple, joins.theta_join(spark, str(tmp_path)).collect())) == want
     small_cells = joins.pairs_within(spark.read.parquet(f"{tmp_path}/part.parquet"), "p_partkey", "p_retailprice", 2.0, cell=7)
     assert sorted(map(tuple, small_cells.collect())) == want
+
+
+def test_array_functions_multiply_floats_and_skip_missing_elements(spark, tmp_path):
+    from tilegraph.operators import scalars
+
+    vectors = [[0.3195, 0.0], [0.001, None], [], None]  # 0.3195F * 1000F is 319.5, though 0.3195F is less than 0.3195
+    pq.write_table(pa.table({"vec_id": pa.array(range(4), pa.int64()), "embedding": pa.array(vectors, pa.list_(pa.float32()))}), f"{tmp_path}/embeddings.parquet")
+    found = scalars.array_funcs(spark, str(tmp_path)).orderBy("vec_id").select(F.struct("total", "top", "positive")).collect()
+    assert [tuple(r[0]) for r in found] == [(320, 320, 1), (1, 1, 1), (None, None, 0), (None, None, None)]
