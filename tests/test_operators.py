@@ -19,6 +19,16 @@ def test_theta_join_on_hot_prices_and_prices_without_a_distance(spark, tmp_path)
     assert sorted(map(tuple, small_cells.collect())) == want
 
 
+def test_lateral_topk_keeps_customers_that_only_orders_name(spark, tmp_path):
+    from tilegraph.operators import joins
+
+    pq.write_table(pa.table({"c_custkey": pa.array([7, 7, 8], pa.int64())}), f"{tmp_path}/customer.parquet")
+    rows = [(1, 7, 1), (2, 7, 2), (3, 7, None), (4, 7, 2), (5, 9, 1), (6, None, 1)]
+    spark.createDataFrame(rows, "o_orderkey long, o_custkey long, o_orderdate int").write.parquet(f"{tmp_path}/orders.parquet")
+    found = {tuple(r) for r in joins.lateral_topk(spark, str(tmp_path)).collect()}
+    assert found == {(7, 4), (7, 2), (7, 1), (9, 5), (None, 6)}
+
+
 def test_array_functions_multiply_floats_and_skip_missing_elements(spark, tmp_path):
     from tilegraph.operators import scalars
 
