@@ -29,6 +29,15 @@ def test_lateral_topk_keeps_customers_that_only_orders_name(spark, tmp_path):
     assert found == {(7, 4), (7, 2), (7, 1), (9, 5), (None, 6)}
 
 
+def test_capitals_stay_one_letter(spark, tmp_path):
+    from tilegraph.operators import scalars
+
+    texts = ["erßie a", "\ufb01x", "\u1f80\u0149zzzz", "ab", "", None]
+    pq.write_table(pa.table({"item_id": pa.array(range(6), pa.int64()), "text": texts}), f"{tmp_path}/benchmark.parquet")
+    heads = [r["head"] for r in scalars.string_funcs(spark, str(tmp_path)).orderBy("item_id").collect()]
+    assert heads == ["ERẞIE", "\ufb01X", "\u1f88\u0149ZZZ", "AB", "", None]
+
+
 def test_array_functions_multiply_floats_and_skip_missing_elements(spark, tmp_path):
     from tilegraph.operators import scalars
 
