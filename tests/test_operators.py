@@ -45,3 +45,21 @@ def test_array_functions_multiply_floats_and_skip_missing_elements(spark, tmp_pa
     pq.write_table(pa.table({"vec_id": pa.array(range(4), pa.int64()), "embedding": pa.array(vectors, pa.list_(pa.float32()))}), f"{tmp_path}/embeddings.parquet")
     found = scalars.array_funcs(spark, str(tmp_path)).orderBy("vec_id").select(F.struct("total", "top", "positive")).collect()
     assert [tuple(r[0]) for r in found] == [(320, 320, 1), (1, 1, 1), (None, None, 0), (None, None, None)]
+
+
+def test_points_of_long_walks_come_back(spark):
+    from tilegraph.functions.curve import hilbert_index, hilbert_point
+
+    at = spark.range(400).selectExpr("id * 7919 % 131072 as i", "id * 104729 % 131072 as j").withColumn("p", hilbert_point(hilbert_index(F.col("i"), F.col("j"), 17), 17))
+    assert at.where("i <> p.bi or j <> p.bj or p.bi is null").count() == 0
+
+
+def test_curve_queries_read_the_part_chain(spark):
+    from tilegraph import catalog_queries as q
+
+    sf = "/root/testdata/sf0.001"
+    blocks = {tuple(r) for r in q.chain_blocks(spark, sf)[0].collect()}
+    for query in (q.curve_roundtrip,):
+        rows = query(spark, sf).collect()
+        assert {(r["bi"], r["bj"]) for r in rows} == blocks and len(rows) == len(blocks)
+        assert all(r[c] for r in rows for c in ("same_i", "same_j", "same") if c in r)
