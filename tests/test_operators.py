@@ -59,7 +59,7 @@ def test_curve_queries_read_the_part_chain(spark):
 
     sf = "/root/testdata/sf0.001"
     blocks = {tuple(r) for r in q.chain_blocks(spark, sf)[0].collect()}
-    for query in (q.curve_roundtrip,):
+    for query in (q.curve_roundtrip, q.queries()["op_udf"]):
         rows = query(spark, sf).collect()
         assert {(r["bi"], r["bj"]) for r in rows} == blocks and len(rows) == len(blocks)
         assert all(r[c] for r in rows for c in ("same_i", "same_j", "same") if c in r)
