@@ -47,6 +47,23 @@ def test_array_functions_multiply_floats_and_skip_missing_elements(spark, tmp_pa
     assert [tuple(r[0]) for r in found] == [(320, 320, 1), (1, 1, 1), (None, None, 0), (None, None, None)]
 
 
+def test_power_law_graph_is_drawn_from_the_orders(spark, tmp_path):
+    from hashlib import md5
+
+    from tilegraph import catalog_queries as q
+
+    keys = [*range(0, 9000, 3), None]
+    pq.write_table(pa.table({"o_orderkey": pa.array(keys, pa.int64())}), f"{tmp_path}/orders.parquet")
+    want = {}
+    for k in keys[:-1]:
+        draws = [int(md5(f"1:{k}:{i}".encode()).hexdigest()[:8], 16) % 100 for i in range(10)]
+        src, dst = sum((x >= 76) << i for i, x in enumerate(draws)), sum((57 <= x < 76 or x >= 95) << i for i, x in enumerate(draws))
+        if src != dst:
+            want[src, dst] = want.get((src, dst), 0) + 1
+    assert {(r["src"], r["dst"]): r["w"] for r in q.rmat_edges(spark, str(tmp_path)).collect()} == want
+    assert sum(r["n"] * r["vertices"] for r in q.rmat_degrees(spark, str(tmp_path)).collect()) == len(want)
+
+
 def test_points_of_long_walks_come_back(spark):
     from tilegraph.functions.curve import hilbert_index, hilbert_point
 
