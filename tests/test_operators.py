@@ -80,3 +80,21 @@ def test_curve_queries_read_the_part_chain(spark):
         rows = query(spark, sf).collect()
         assert {(r["bi"], r["bj"]) for r in rows} == blocks and len(rows) == len(blocks)
         assert all(r[c] for r in rows for c in ("same_i", "same_j", "same") if c in r)
+
+
+def test_cache_misses_of_the_whole_walk_in_chunks(spark):
+    from collections import OrderedDict
+
+    from tilegraph import measures as ms
+
+    rows = [(i // 3, i % 3, i * i % 97, i * 31 % 89) for i in range(600)]
+    cache, misses = OrderedDict(), 0
+    for line in (v // 4 for *_, s, t in rows for v in (s, t)):
+        misses += line not in cache
+        cache[line] = None
+        cache.move_to_end(line)
+        if len(cache) > 9:
+            cache.popitem(last=False)
+    walk = spark.createDataFrame(rows, "tile_id long, seq long, src long, dst long")
+    for chunk in (1, 7, 1000):
+        assert tuple(ms.lru_miss(walk, 9, 4, chunk=chunk).first()) == (1200, misses)
