@@ -154,6 +154,28 @@ def test_shards_walks_and_store(spark, tmp_path):
     assert source.count() == tiles.n_tiles and source.where("tile_id = 3").count() == 1
 
 
+@pytest.mark.parametrize("close", ["prefix", "block", "lookahead"])
+def test_tiles_of_any_number_of_shards_are_those_of_one_walk(spark, close):
+    rng = random.Random(2)
+    mixed = [(rng.randint(0, 90), rng.randint(0, 90)) for _ in range(900)]
+    apart = [(2 * k, 2 * k + 1) for k in range(300)]  # no vertex twice: walks from different starts never meet
+    hub = [(k, 7) for k in range(400)]
+    for pairs, most in ((mixed, 24), (apart, 7), (hub, 1000)):
+        df = spark.createDataFrame([(*p, k) for k, p in enumerate(sorted(set(pairs)))], "src long, dst long, w long")
+        want, *got = [fill_tiles(df, 16, most, close=close, shards=n) for n in (1, 3, 8)]
+        assert [t.n_tiles for t in got] == [want.n_tiles] * 2
+        assert all(sorted(t.edges.collect()) == sorted(want.edges.collect()) for t in got)
+
+
+def test_graphs_over_the_edges_of_a_shard_are_filled_as_one_walk(spark, monkeypatch):
+    rows = [(k * 37 % 401, k * 91 % 397, 1) for k in range(3000)]
+    df = spark.createDataFrame(rows, "src long, dst long, w long")
+    want = fill_tiles(df, 32, 40, shards=1)
+    monkeypatch.setattr("tilegraph.tiling.fill.SHARD_EDGES", 500)
+    monkeypatch.setattr("tilegraph.tiling.fill.EDGES_A_VERTEX", 1, raising=False)
+    assert sorted(fill_tiles(df, 32, 40).edges.collect()) == sorted(want.edges.collect())
+
+
 def test_empty_and_tiny_graphs(spark):
     none = spark.createDataFrame([], "src long, dst long, w long")
     assert fill_tiles(none, 4, 4).n_tiles == 0
